@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import mixing
+from . import decontaminate, media, mixing, secrets
 
-MODULES = (mixing,)
+MODULES = (mixing, secrets, decontaminate, media)
 
 
 def queries() -> dict:
