@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import decontaminate, media, mixing, secrets
+from . import decontaminate, media, mixing, secrets, suffix_dedup
 
-MODULES = (mixing, secrets, decontaminate, media)
+MODULES = (mixing, suffix_dedup, secrets, decontaminate, media)
 
 
 def queries() -> dict:
