@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import decontaminate, media, mixing, secrets, suffix_dedup
+from . import decontaminate, media, mixing, ngram_join, secrets, suffix_dedup
 
-MODULES = (mixing, suffix_dedup, secrets, decontaminate, media)
+MODULES = (mixing, suffix_dedup, secrets, ngram_join, decontaminate, media)
 
 
 def queries() -> dict:
