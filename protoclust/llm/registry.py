@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import decontaminate, media, mixing, ngram_join, secrets, suffix_dedup
+from . import decontaminate, language, licenses, media, mixing, ngram_join, quality, secrets, suffix_dedup, url_filter
 
-MODULES = (mixing, suffix_dedup, secrets, ngram_join, decontaminate, media)
+MODULES = (mixing, suffix_dedup, secrets, url_filter, ngram_join, licenses, quality, decontaminate, media, language)
 
 
 def queries() -> dict:
