@@ -38,6 +38,8 @@ WINDOW = 100
 GRAM = 48
 #: Windows of a piece at most; text bytes of a group of documents; pieces' hashes of a bucket.
 PIECE, GROUP_BYTES, BUCKET_HASHES = 100, 8 << 20, 1 << 20
+#: Times that a bucket's pieces are cut to what may repeat, before they are sorted.
+TRIMS = 4
 _NO_ID = -(1 << 63)
 
 _HASHES = T.StructType([T.StructField("bucket", T.IntegerType()), T.StructField("grp", T.LongType()), T.StructField("once", T.BinaryType()), T.StructField("more", T.BinaryType())])
@@ -227,6 +229,43 @@ def _gone(grp: np.ndarray, doc: np.ndarray, seq: np.ndarray, pos: np.ndarray, n:
     return out
 
 
+def _trim(k: np.ndarray, body: bytes, begin: np.ndarray, pos: np.ndarray, n: np.ndarray, owner: tuple, window: int) -> tuple[np.ndarray, np.ndarray]:
+    """Cut the pieces ``k`` (in place) to their first and last windows whose hash occurs again, and split off equal ones.
+
+    Equal windows have equal hashes, so none that repeats is cut off. Gives the first ones of equal pieces, and the others.
+    """
+    if not len(k):
+        return k, k
+    size = n[k] + window - 1
+    text = np.concatenate([np.frombuffer(body, np.uint8, e, begin[i]) for i, e in zip(k.tolist(), size.tolist(), strict=True)])
+    h = gram_hashes(text, window)
+    start = np.cumsum(size) - size
+    own = np.repeat(start - np.cumsum(n[k]) + n[k], n[k]) + np.arange(n[k].sum())
+    _, inverse, counts = np.unique(h[own], return_inverse=True, return_counts=True)
+    again = np.flatnonzero(counts[inverse] > 1)
+    piece = np.repeat(np.arange(len(k)), n[k])[again]
+    at = again - (np.cumsum(n[k]) - n[k])[piece]
+    first = np.full(len(k), 1 << 40)
+    last = np.full(len(k), -1)
+    np.minimum.at(first, piece, at)
+    np.maximum.at(last, piece, at)
+    live = last >= 0
+    k, first, last = k[live], first[live], last[live]
+    begin[k] += first
+    pos[k] += first
+    n[k] = last - first + 1
+    met: dict[bytes, None] = {}
+    stay, gone = [], []
+    for i in k[np.lexsort((pos[k], owner[1][k], owner[0][k]))].tolist():
+        piece_of = body[begin[i] : begin[i] + n[i] + window - 1]
+        if piece_of in met:
+            gone.append(i)
+        else:
+            met[piece_of] = None
+            stay.append(i)
+    return np.array(stay, np.int64), np.array(gone, np.int64)
+
+
 def _repeat_stage(window: int):
     def work(_key: tuple, rows: pa.Table) -> pa.Table:
         out, loaded = [], []
@@ -257,6 +296,11 @@ def _repeat_stage(window: int):
         k = np.array(stay)
         _, inverse, counts = np.unique(h[k], return_inverse=True, return_counts=True)
         k = k[(counts[inverse] > 1) | odd[k]]
+        for _ in range(TRIMS):
+            k, gone = _trim(k, body, begin, pos, n, (doc, seq), window)
+            if not len(gone):
+                break
+            out += _gone(grp[gone], doc[gone], seq[gone], pos[gone], n[gone])
         if len(k):
             text = np.concatenate([np.frombuffer(body, np.uint8, n[i] + window - 1, begin[i]) for i in k.tolist()])
             with tempfile.TemporaryDirectory() as folder:
