@@ -121,7 +121,8 @@ def plan(rows: DataFrame, weights=WEIGHTS, share: float = SHARE, cap: float = CA
 
 
 def _joined(rows: DataFrame, sources: DataFrame, n: int) -> DataFrame:
-    return rows.join(broadcast_if(sources, n), F.col("_mix_source").eqNullSafe(F.col("source"))).drop("source")
+    named = sources.withColumnRenamed("source", "_mix_name")
+    return rows.join(broadcast_if(named, n), F.col("_mix_source").eqNullSafe(F.col("_mix_name"))).drop("_mix_name")
 
 
 def _picked(passes: int):

@@ -8,13 +8,14 @@ signature. Empty segments would be shared by all: a set that has few of them (a
 their signatures, the rare others file them too. For each band m, a and t are those of least expected cost: signatures
 written and chance meetings of the sets that file empty segments, from the counts of all bands.
 
-Equal sets are one class. Sets that share a signature form a run; its members are checked against the run's least first,
-links are drawn together to components, and then only pairs of different components of a run are checked, so copies are not
-paired with each other and no link between components is missed. Checks compare the shingle sets themselves.
+Equal sets are one class. Sets that share a signature form a run; its members are checked against the run's largest set
+first and links are drawn together to components. Pairs of different components of a run that may still be linked are found
+from how each member differs from that largest set (see ``_across``), so copies are not paired with each other and no link
+between components is missed. Checks compare the shingle sets themselves.
 
 Defined results: null and empty texts and those without words have size 0 and are their own component; fewer words than a
 shingle make one shingle; repeated rows fall into their class and rows that share an id with other texts are judged one by
-one; a null id takes part and names a component only where no other id can; an empty table gives an empty result.
+one; a text that only rows of null id hold is linked with its equals alone; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -27,6 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.window import Window as W
 
 from .common import blocks, cut, mix64, mix64_int, shuffle_parts, table
 from .components import components
@@ -35,6 +37,8 @@ from .shingles import set_keys, shingle_sets
 WORDS, PERCENT = 4, 85
 #: Signatures of a bucket.
 BUCKET_SIGNATURES = 1 << 20
+#: Members of a run, besides its largest, that are checked with each other without looking at their differences first.
+FEW = 8
 
 
 class Band:
@@ -230,15 +234,54 @@ def _sets(docs: DataFrame, id_col: str, text_col: str, ids: DataFrame, words: in
     return some.mapInArrow(work, schema)
 
 
-def _linked(pairs: DataFrame, docs: DataFrame, id_col: str, text_col: str, words: int, percent: int) -> DataFrame:
+def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (x, y) whose sets are within the threshold."""
-    ids = pairs.select(F.col("x").alias("id")).union(pairs.select(F.col("y").alias("id"))).distinct()
-    sets = cut(_sets(docs, id_col, text_col, ids, words))
+    joined = _with_sets(pairs, sets).withColumn("i", F.size(F.array_intersect("a", "b")))
+    return joined.where(100 * F.col("i") >= percent * (F.size("a") + F.size("b") - F.col("i"))).select("x", "y").distinct()
+
+
+def _with_sets(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     a = sets.select(F.col("id").alias("x"), F.col("items").alias("a"))
     b = sets.select(F.col("id").alias("y"), F.col("items").alias("b"))
-    both = F.size(F.array_intersect("a", "b"))
-    joined = pairs.join(a, "x").join(b, "y").withColumn("i", both)
-    return joined.where(100 * F.col("i") >= percent * (F.size("a") + F.size("b") - F.col("i"))).select("x", "y").distinct()
+    return pairs.join(a, "x").join(b, "y")
+
+
+def _across(runs: DataFrame, pivot: DataFrame, links: DataFrame, found: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Pairs (x, y) of different components that may be linked, of the runs that hold several.
+
+    Runs of FEW members give theirs at once. In longer ones members are told apart by what each differs in from the run's pivot, its largest set. For members x and y of which y
+    isn't linked to the pivot, a link needs the two differences to have more than half of x's in common. So it is enough to
+    meet in the rarer half of both differences; against members linked to the pivot, in the rarer half of theirs and in y's
+    but for half of what exceeds y's own threshold to the pivot. Edits of one text share little of this and hardly meet.
+    """
+    node = found.withColumnRenamed("node", "rep")
+    at = runs.join(node, "rep", "left").withColumn("component", F.coalesce("component", "rep")).join(pivot, "run").where(F.col("rep") != F.col("x"))
+    several = at.groupBy("run").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("members"))
+    several = several.where(F.col("lo") != F.col("hi")).select("run", "members")
+    at = cut(at.join(several, "run").select("run", "members", "x", F.col("rep").alias("y"), F.col("n").alias("ny"), "nx", "component"))
+    few = at.where(F.col("members") <= FEW)
+    one = few.select("run", F.col("y").alias("u"), F.col("ny").alias("nu"), F.col("component").alias("cu"))
+    two = few.select("run", F.col("y").alias("v"), F.col("ny").alias("nv"), F.col("component").alias("cv"))
+    fits = (100 * F.least("nu", "nv") >= percent * F.greatest("nu", "nv")) & (F.col("cu") != F.col("cv"))
+    direct = one.join(two, "run").where((F.col("u") < F.col("v")) & fits).select(F.col("u").alias("x"), F.col("v").alias("y"))
+    member = at.where(F.col("members") > FEW).select("x", "y", "ny", "nx", "component").distinct()
+    near = links.select("x", "y", F.lit(True).alias("near"))
+    member = cut(member.join(near, ["x", "y"], "left").withColumn("near", F.coalesce("near", F.lit(False))))
+    differs = _with_sets(member, sets).select("x", "y", "ny", "nx", "component", "near", F.concat(F.array_except("a", "b"), F.array_except("b", "a")).alias("d"))
+    size = F.size("d")
+    allowed = (F.col("nx") + F.col("ny")) * (100 - percent) / F.lit(100.0 + percent)
+    half = F.ceil(size / 2)
+    wide = F.when(F.col("near"), half).otherwise(size - F.floor((size - allowed) / 2))
+    each = differs.select("x", "y", "ny", "component", "near", half.alias("half"), wide.alias("wide"), F.explode("d").alias("e"))
+    each = cut(each)
+    rare = each.groupBy("x", "e").agg(F.count("*").alias("df"))
+    order = W.partitionBy("x", "y").orderBy("df", "e")
+    each = each.join(rare, ["x", "e"]).withColumn("r", F.row_number().over(order)).where((F.col("df") > 1) & (F.col("r") <= F.col("wide")))
+    each = cut(each.select("x", "y", "e", "ny", "component", "near", (F.col("r") <= F.col("half")).alias("early")))
+    one = each.where("early").select("x", "e", F.col("y").alias("u"), F.col("ny").alias("nu"), F.col("component").alias("cu"), F.col("near").alias("near_u"))
+    two = each.where("not near").select("x", "e", F.col("y").alias("v"), F.col("ny").alias("nv"), F.col("component").alias("cv"), F.col("early").alias("early_v"))
+    meet = one.join(two, ["x", "e"]).where(fits & (F.col("near_u") | (F.col("early_v") & (F.col("u") < F.col("v")))))
+    return meet.select(F.least("u", "v").alias("x"), F.greatest("u", "v").alias("y")).union(direct).distinct()
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, percent: int = PERCENT) -> DataFrame:
@@ -267,32 +310,30 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 def _components(docs: DataFrame, classes: DataFrame, plan: list[Band], id_col: str, text_col: str, words: int, percent: int) -> DataFrame:
     runs = _runs(docs, text_col, plan, words).join(classes, ["k1", "k2"]).where(F.col("rep").isNotNull()).select("run", "rep", "n")
     runs = cut(runs)
-    fits = 100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny")
-    pivot = runs.groupBy("run").agg(F.min(F.struct("rep", "n")).alias("p")).select("run", F.col("p.rep").alias("x"), F.col("p.n").alias("nx"))
-    first = runs.join(pivot, "run").select("x", "nx", F.col("rep").alias("y"), F.col("n").alias("ny"))
-    first = cut(first.where((F.col("x") < F.col("y")) & fits).select("x", "y").distinct())
-    links = cut(_linked(first, docs, id_col, text_col, words, percent))
+    top = F.max_by(F.struct("rep", "n"), F.struct("n", -F.col("rep"))).alias("p")
+    pivot = cut(runs.groupBy("run").agg(top).select("run", F.col("p.rep").alias("x"), F.col("p.n").alias("nx")))
+    first = runs.join(pivot, "run").where(F.col("rep") != F.col("x")).select("x", "nx", F.col("rep").alias("y"), F.col("n").alias("ny"))
+    first = cut(first.distinct())
+    ids = first.select(F.col("x").alias("id")).union(first.select(F.col("y").alias("id"))).distinct()
+    sets = cut(_sets(docs, id_col, text_col, ids, words))
+    links = cut(_linked(first.where(100 * F.col("ny") >= percent * F.col("nx")).select("x", "y"), sets, percent))
     found = cut(components(links))
-    at = runs.join(found.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-    mixed = at.groupBy("run").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where(F.col("lo") != F.col("hi")).select("run")
-    open_runs = cut(at.join(mixed, "run", "left_semi"))
-    one = open_runs.select("run", F.col("rep").alias("x"), F.col("n").alias("nx"), F.col("component").alias("cx"))
-    two = open_runs.select("run", F.col("rep").alias("y"), F.col("n").alias("ny"), F.col("component").alias("cy"))
-    second = one.join(two, "run").where((F.col("x") < F.col("y")) & (F.col("cx") != F.col("cy")) & fits).select("x", "y").distinct()
-    second = cut(second.join(first, ["x", "y"], "left_anti"))
-    more = cut(_linked(second, docs, id_col, text_col, words, percent))
-    return cut(components(links.union(more))) if not more.isEmpty() else found
+    second = cut(_across(runs, pivot, links, found, sets, percent))
+    if second.isEmpty():
+        return found
+    return cut(components(links.union(_linked(second, sets, percent))))
 
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, percent: int = PERCENT) -> DataFrame:
     """``docs`` with one row of each component, that of the smallest id; texts without words all stay."""
     same = cut(near_duplicates(docs, id_col, text_col, words, percent))
-    gone = same.where((F.col("component_id") != F.col(id_col)) & (F.col("n_shingles") > 0)).select(id_col).distinct()
-    left = docs.join(gone, id_col, "left_anti")
-    again = same.where(F.col("n_shingles") > 0).groupBy(id_col).count().where("count > 1").select(id_col)
+    gone = same.where(~F.col("component_id").eqNullSafe(F.col(id_col)) & (F.col("n_shingles") > 0)).select(F.col(id_col).alias("_gone")).distinct()
+    left = docs.join(gone, F.col(id_col).eqNullSafe(F.col("_gone")), "left_anti")
+    again = same.where(F.col("n_shingles") > 0).groupBy(id_col).count().where("count > 1").select(F.col(id_col).alias("_again"))
     if again.isEmpty():
         return left
-    return left.join(again, id_col, "left_anti").unionByName(left.join(again, id_col, "left_semi").dropDuplicates([id_col]).select(docs.columns))
+    met = F.col(id_col).eqNullSafe(F.col("_again"))
+    return left.join(again, met, "left_anti").unionByName(left.join(again, met, "left_semi").dropDuplicates([id_col]).select(docs.columns))
 
 
 def op5_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
