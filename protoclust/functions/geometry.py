@@ -17,6 +17,11 @@ def literal(centers: list[list[float]]) -> Column:
     return F.array(*[F.array(*[F.lit(float(v)) for v in w]) for w in centers])
 
 
+def let(value: Column, body) -> Column:
+    """``body`` of a value that is computed once a row, however often and however deep in lambdas it is used."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
 def sq_distance(x: Column, w: Column) -> Column:
     return F.aggregate(F.zip_with(x, w, lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, v: s + v)
 
@@ -37,7 +42,7 @@ def sq_distances(x: Column, centers: list[list[float]]) -> Column:
     """Array of squared distances of ``x`` to every centre."""
     if len(centers) * len(centers[0]) <= UNROLLED:
         return F.array(*distance_columns(x, centers))
-    return F.transform(literal(centers), lambda w: sq_distance(x, w))
+    return let(x, lambda x: F.transform(literal(centers), lambda w: sq_distance(x, w)))
 
 
 def ranks(d: Column, mode: str = "inclusive") -> Column:
@@ -47,14 +52,14 @@ def ranks(d: Column, mode: str = "inclusive") -> Column:
     ``strict`` counts the closer ones (best 0); ``dense_order`` is the place in ascending distance, ties by position, from 1.
     """
     if mode == "inclusive":
-        return F.transform(d, lambda v: F.size(F.filter(d, lambda u: u <= v)))
+        return let(d, lambda d: F.transform(d, lambda v: F.size(F.filter(d, lambda u: u <= v))))
     if mode == "strict":
-        return F.transform(d, lambda v: F.size(F.filter(d, lambda u: u < v)))
+        return let(d, lambda d: F.transform(d, lambda v: F.size(F.filter(d, lambda u: u < v))))
     if mode == "dense_order":
-        return F.transform(d, lambda v, i: F.size(F.filter(d, lambda u, j: (u < v) | ((u == v) & (j <= i)))))
+        return let(d, lambda d: F.transform(d, lambda v, i: F.size(F.filter(d, lambda u, j: (u < v) | ((u == v) & (j <= i))))))
     raise ValueError(mode)
 
 
 def winner(d: Column) -> Column:
     """Position, from 0, of the smallest distance; the lowest position among ties."""
-    return (F.array_position(d, F.array_min(d)) - 1).cast("int")
+    return let(d, lambda d: F.array_position(d, F.array_min(d)) - 1).cast("int")

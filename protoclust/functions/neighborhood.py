@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
+from .geometry import let
+
 LAM0, LAM_END = 10.0, 0.01
 
 
@@ -15,9 +17,9 @@ def rank_weight(r: Column, lam: float, shift: str = "row") -> Column:
     factor, which a weighted mean does not see, but small ``lam`` no longer underflows. ``lam`` 0 leaves the least rank only.
     """
     if lam == 0:
-        return F.transform(r, lambda v: F.when(v == F.array_min(r), F.lit(1.0)).otherwise(F.lit(0.0)))
-    off = {"none": F.lit(0), "one": F.lit(1), "row": F.array_min(r)}[shift]
-    return F.transform(r, lambda v: F.exp(-(v - off) / F.lit(float(lam) * float(lam))))
+        return let(r, lambda r: let(F.array_min(r), lambda least: F.transform(r, lambda v: F.when(v == least, F.lit(1.0)).otherwise(F.lit(0.0)))))
+    off = {"none": lambda r: F.lit(0), "one": lambda r: F.lit(1), "row": F.array_min}[shift]
+    return let(r, lambda r: let(off(r), lambda o: F.transform(r, lambda v: F.exp(-(v - o) / F.lit(float(lam) * float(lam))))))
 
 
 def schedule(lam0: float = LAM0, lam_end: float = LAM_END, epochs: int = 10, kind: str = "geometric", final_hard: bool = False) -> list[float]:

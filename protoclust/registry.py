@@ -6,7 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-MODULES: list = []
+from .queries import core, relational
+
+MODULES = [core, relational]
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

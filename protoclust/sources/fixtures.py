@@ -38,11 +38,12 @@ def clouds11(spark: SparkSession, sf_dir: str, patches: int = 100, drift: bool =
     lattice = F.array(*[F.array(F.lit(a), F.lit(b)) for a, b in LATTICE])
     place = F.element_at(lattice, F.col("label") + 1)
     shift = (F.col("year") - 1992) * (HALF // 4) if drift else F.lit(0)
-    x1 = (place[0] * HALF + shift + bell(1)).cast("double") / F.lit(UNIT)
-    x2 = (place[1] * HALF + bell(17)).cast("double") / F.lit(UNIT)
+    ticks = F.array((place[0] * HALF + shift + bell(1)).cast("double"), (place[1] * HALF + bell(17)).cast("double"))
+    # a bare array would be taken apart and its hash digits read again at every use of x[i]
+    x = F.transform(ticks, lambda v: v / F.lit(UNIT))
     more = [F.col("year")] if drift else []
     return at.select(
-        "row_key", F.array(x1, x2).alias("x"), "label",
+        "row_key", x.alias("x"), "label",
         F.pmod(hex_int(F.col("again"), 1, 4), F.lit(patches)).cast("int").alias("patch_id"), F.pmod(hex_int(F.col("again"), 5, 4), F.lit(10)).cast("int").alias("fold"), *more,
     )
 
