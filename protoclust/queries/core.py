@@ -444,10 +444,10 @@ def q_parallel_ng_flagship(spark, sf_dir):
     """The parallel single-pass fit of the mixture over all its patches: centres, masses, labels, accuracy."""
     p = clouds(spark, sf_dir)
     fit = parallel.fit_parallel_patch_ng(p, K, 4, key="row_key", order="given")
-    labels = evaluate.label_prototypes(p, fit.centers)
-    acc = evaluate.accuracy(p, fit.centers, labels).select("accuracy")
+    labels = spark.createDataFrame(evaluate.label_prototypes(p, fit.centers).collect(), "proto_id int, label int")  # k rows
+    acc = evaluate.accuracy(p, fit.centers, labels).first().accuracy
     cb = apply.codebook(spark, fit.centers, fit.masses).join(labels, "proto_id", "left")
-    return cb.crossJoin(F.broadcast(acc)).select("proto_id", F.col("center")[0].alias("c1"), F.col("center")[1].alias("c2"), "mass", "label", "accuracy")
+    return cb.select("proto_id", F.col("center")[0].alias("c1"), F.col("center")[1].alias("c2"), "mass", "label", F.lit(acc).alias("accuracy"))
 
 
 @query(f"WITH {P}, {C0}, {_TRUE} SELECT round(avg((d <= 1.0)::INT), 4) AS recall FROM (SELECT t.proto_id, min(sqrt((t.c1 - c.c1) * (t.c1 - c.c1) + (t.c2 - c.c2) * (t.c2 - c.c2))) AS d FROM ct t, c0 c GROUP BY t.proto_id)")
