@@ -264,7 +264,7 @@ def q_cube_cluster_flag(spark, sf_dir):
 @query(f"WITH {_REGION} SELECT r_name, c_mktsegment, proto_id, count(*) AS n, (GROUPING(r_name) * 4 + GROUPING(c_mktsegment) * 2 + GROUPING(proto_id))::BIGINT AS level FROM g GROUP BY GROUPING SETS ((r_name, proto_id), (c_mktsegment), ())")
 def q_grouping_sets(spark, sf_dir):
     located(spark, sf_dir).createOrReplaceTempView("_located")
-    return spark.sql("SELECT r_name, c_mktsegment, proto_id, count(*) AS n, grouping_id(r_name, c_mktsegment, proto_id) AS level FROM _located GROUP BY GROUPING SETS ((r_name, proto_id), (c_mktsegment), ())")
+    return spark.sql("SELECT r_name, c_mktsegment, proto_id, count(*) AS n, CAST(grouping(r_name) AS BIGINT) * 4 + grouping(c_mktsegment) * 2 + grouping(proto_id) AS level FROM _located GROUP BY GROUPING SETS ((r_name, proto_id), (c_mktsegment), ())")
 
 
 @query(f"WITH {_REGION} SELECT r_name, n_name, proto_id, count(*) AS n, round(avg(o_totalprice), 2) AS mean FROM g GROUP BY ALL")
