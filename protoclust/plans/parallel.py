@@ -6,7 +6,7 @@ round's statistics are fused to k centres.
 
 ``rounds``: a job a round over staged points (pruned to the round), statistics to the driver, restartable from any round.
 ``barrier``: one job of C tasks that walk their own partition block by block and exchange statistics among themselves.
-``expr``: distances to statistics as Catalyst expressions, a job an epoch, no Python workers. ``stream`` is in streaming.
+``expr``: distances to statistics as Catalyst expressions, a job an epoch, no Python workers.
 """
 
 from __future__ import annotations
