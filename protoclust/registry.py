@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .queries import core, relational
+from .queries import core, experiments, relational, streams
 
-MODULES = [core, relational]
+MODULES = [core, relational, experiments, streams]
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
