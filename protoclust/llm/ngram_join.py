@@ -8,9 +8,9 @@ signature. Empty segments would be shared by all: a set that has few of them (a
 their signatures, the rare others file them too. For each band m, a and t are those of least expected cost: signatures
 written and chance meetings of the sets that file empty segments, from the counts of all bands.
 
-Equal sets are one class. Sets that share a signature form a run; its members are checked against the run's largest set
-first and links are drawn together to components. Pairs of different components of a run that may still be linked are found
-from how each member differs from that largest set (see ``_across``), so copies are not paired with each other and no link
+Equal sets are one class. Sets that share a signature form a run; its members are checked against the run's pivot first,
+the set that meets most others in all its runs (a text and its many variants: mostly the text itself), and links are drawn together to components. Pairs of different components of a run that may still be linked are found
+from how each member differs from that pivot (see ``_across``), so copies are not paired with each other and no link
 between components is missed. Checks compare the shingle sets themselves.
 
 Defined results: null and empty texts and those without words have size 0 and are their own component; fewer words than a
@@ -37,7 +37,7 @@ from .shingles import set_keys, shingle_sets
 WORDS, PERCENT = 4, 85
 #: Signatures of a bucket.
 BUCKET_SIGNATURES = 1 << 20
-#: Members of a run, besides its largest, that are checked with each other without looking at their differences first.
+#: Members of a run, besides its pivot, that are checked with each other without looking at their differences first.
 FEW = 8
 
 
@@ -249,10 +249,11 @@ def _with_sets(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 def _across(runs: DataFrame, pivot: DataFrame, links: DataFrame, found: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Pairs (x, y) of different components that may be linked, of the runs that hold several.
 
-    Runs of FEW members give theirs at once. In longer ones members are told apart by what each differs in from the run's pivot, its largest set. For members x and y of which y
-    isn't linked to the pivot, a link needs the two differences to have more than half of x's in common. So it is enough to
-    meet in the rarer half of both differences; against members linked to the pivot, in the rarer half of theirs and in y's
-    but for half of what exceeds y's own threshold to the pivot. Edits of one text share little of this and hardly meet.
+    Runs of FEW members give theirs at once. In longer ones members are told apart by what each differs in from the run's
+    pivot. For members x and y of which y isn't linked to the pivot, a link needs the two differences to have more than half
+    of x's in common, less a share of what x is larger than the pivot. So it is enough to meet in the rarer half of both
+    differences and that share; against members linked to the pivot, in the rarer half of theirs and in y's but for half of
+    what exceeds y's own threshold to the pivot. Edits of one text share little of this and hardly meet.
     """
     node = found.withColumnRenamed("node", "rep")
     at = runs.join(node, "rep", "left").withColumn("component", F.coalesce("component", "rep")).join(pivot, "run").where(F.col("rep") != F.col("x"))
@@ -270,7 +271,8 @@ def _across(runs: DataFrame, pivot: DataFrame, links: DataFrame, found: DataFram
     differs = _with_sets(member, sets).select("x", "y", "ny", "nx", "component", "near", F.concat(F.array_except("a", "b"), F.array_except("b", "a")).alias("d"))
     size = F.size("d")
     allowed = (F.col("nx") + F.col("ny")) * (100 - percent) / F.lit(100.0 + percent)
-    half = F.ceil(size / 2)
+    over = F.greatest(F.col("ny") - F.col("nx"), F.lit(0)) * (100 - percent) / F.lit(100.0 + percent)
+    half = size - F.floor((size - over) / 2)
     wide = F.when(F.col("near"), half).otherwise(size - F.floor((size - allowed) / 2))
     each = differs.select("x", "y", "ny", "component", "near", half.alias("half"), wide.alias("wide"), F.explode("d").alias("e"))
     each = cut(each)
@@ -310,13 +312,15 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 def _components(docs: DataFrame, classes: DataFrame, plan: list[Band], id_col: str, text_col: str, words: int, percent: int) -> DataFrame:
     runs = _runs(docs, text_col, plan, words).join(classes, ["k1", "k2"]).where(F.col("rep").isNotNull()).select("run", "rep", "n")
     runs = cut(runs)
-    top = F.max_by(F.struct("rep", "n"), F.struct("n", -F.col("rep"))).alias("p")
-    pivot = cut(runs.groupBy("run").agg(top).select("run", F.col("p.rep").alias("x"), F.col("p.n").alias("nx")))
+    company = runs.groupBy("run").agg(F.count("*").alias("members"))
+    degree = runs.join(company, "run").groupBy("rep").agg(F.sum("members").alias("degree"))
+    top = F.max_by(F.struct("rep", "n"), F.struct("degree", "n", -F.col("rep"))).alias("p")
+    pivot = cut(runs.join(degree, "rep").groupBy("run").agg(top).select("run", F.col("p.rep").alias("x"), F.col("p.n").alias("nx")))
     first = runs.join(pivot, "run").where(F.col("rep") != F.col("x")).select("x", "nx", F.col("rep").alias("y"), F.col("n").alias("ny"))
     first = cut(first.distinct())
     ids = first.select(F.col("x").alias("id")).union(first.select(F.col("y").alias("id"))).distinct()
     sets = cut(_sets(docs, id_col, text_col, ids, words))
-    links = cut(_linked(first.where(100 * F.col("ny") >= percent * F.col("nx")).select("x", "y"), sets, percent))
+    links = cut(_linked(first.where(100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny")).select("x", "y"), sets, percent))
     found = cut(components(links))
     second = cut(_across(runs, pivot, links, found, sets, percent))
     if second.isEmpty():
