@@ -361,6 +361,11 @@ def _fit(spark, sf_dir, workers: int, rounds: int, engine: str = "rounds", **opt
     return parallel.fit_parallel_patch_ng(p, K, workers, engine=engine, key="row_key", order="given", **options)
 
 
+def _fit_all(spark, sf_dir, workers: int, engine: str = "rounds", **options) -> parallel.Fit:
+    """The fit over every patch; the last round is short where the workers don't divide their number."""
+    return parallel.fit_parallel_patch_ng(clouds(spark, sf_dir), K, workers, engine=engine, key="row_key", order="given", **options)
+
+
 def _rounds_oracle(workers: int, rounds: int, lams: list[float], scale: bool = True) -> str:
     text, last = rounds_sql(workers, rounds, lams, scale)
     return f"WITH {text} SELECT g::INT AS run_id, proto_id::INT AS proto_id, round(s1, 4) AS s1, round(s2, 4) AS s2, round(n, 4) AS n FROM {last} WHERE n > 0"
@@ -396,6 +401,39 @@ def q_expr_ng(spark, sf_dir):
     return stats_rows(spark, _fit(spark, sf_dir, 3, 2, engine="expr", epochs=4).stats)
 
 
+# the same fits over the whole table: SQL that unrolls all rounds is too slow, so these have no twin; tests have brute force
+
+
+@query()
+def q_patch_ng_chain_all(spark, sf_dir):
+    return stats_rows(spark, _fit_all(spark, sf_dir, 1).stats)
+
+
+@query()
+def q_patch_kmeans_chain_all(spark, sf_dir):
+    return stats_rows(spark, _fit_all(spark, sf_dir, 1, kernel=kernel.KMeansKernel(5)).stats)
+
+
+@query()
+def q_parallel_round_concat_all(spark, sf_dir):
+    return stats_rows(spark, _fit_all(spark, sf_dir, 3).stats)
+
+
+@query()
+def q_merge_unscaled_all(spark, sf_dir):
+    return stats_rows(spark, _fit_all(spark, sf_dir, 3, merge="unscaled").stats)
+
+
+@query()
+def q_barrier_ng_all(spark, sf_dir):
+    return stats_rows(spark, _renumber(_fit_all(spark, sf_dir, 3, engine="barrier").stats, 3))
+
+
+@query()
+def q_expr_ng_all(spark, sf_dir):
+    return stats_rows(spark, _fit_all(spark, sf_dir, 3, engine="expr", epochs=4).stats)
+
+
 def _renumber(st: merge.Stats, workers: int) -> merge.Stats:
     return merge.Stats(st.vsum, st.n, st.run % workers)
 
@@ -405,6 +443,11 @@ def q_merge_concat(spark, sf_dir):
     return stats_rows(spark, merge.concat(_fit(spark, sf_dir, 3, 1).stats, 3))
 
 
+@query()
+def q_merge_concat_all(spark, sf_dir):
+    return stats_rows(spark, merge.concat(_fit_all(spark, sf_dir, 3).stats, 3))
+
+
 # two-sided greedy fusion of statistics known by hand: ascending distances, each side once
 @query("SELECT proto_id::INT AS proto_id, s::DOUBLE AS s, n::DOUBLE AS n, (s / n)::DOUBLE AS center FROM (VALUES (0, 2, 4), (1, 68, 8)) v(proto_id, s, n)")
 def q_merge_greedy(spark, sf_dir):
@@ -415,27 +458,44 @@ def q_merge_greedy(spark, sf_dir):
 
 @query()
 def q_merge_recluster(spark, sf_dir):
-    out = merge.recluster(_fit(spark, sf_dir, 3, 1).stats, K)
+    out = merge.recluster(_fit_all(spark, sf_dir, 3).stats, K)
     return stats_rows(spark, out)
 
 
 @query()
 def q_parallel_2rounds_greedy(spark, sf_dir):
-    return book(spark, _fit(spark, sf_dir, 3, 2, merge="greedy").centers)
+    return book(spark, _fit_all(spark, sf_dir, 3, merge="greedy").centers)
 
 
 @query(f"WITH {P} SELECT 1::INT AS rounds, count(*)::DOUBLE AS mass, count(*)::DOUBLE AS rows_seen FROM p WHERE patch_id < 4 UNION ALL SELECT 2, count(*), count(*) FROM p WHERE patch_id < 8")
 def q_mass_invariant(spark, sf_dir):
     """After each round the statistics weigh as much as the rows seen."""
-    trace = _fit(spark, sf_dir, 4, 2).trace
-    seen = np.cumsum([t["rows"] for t in trace])
-    return spark.createDataFrame([(i + 1, round(float(t["mass"]), 6), float(s)) for i, (t, s) in enumerate(zip(trace, seen, strict=True))], "rounds int, mass double, rows_seen double")
+    return _mass_rows(spark, _fit(spark, sf_dir, 4, 2))
+
+
+def _mass_rows(spark: SparkSession, fit: parallel.Fit) -> DataFrame:
+    seen = np.cumsum([t["rows"] for t in fit.trace])
+    return spark.createDataFrame([(i + 1, round(float(t["mass"]), 6), float(s)) for i, (t, s) in enumerate(zip(fit.trace, seen, strict=True))], "rounds int, mass double, rows_seen double")
+
+
+@query(f"WITH {P}, n AS (SELECT patch_id // 4 + 1 AS rounds, count(*) AS n FROM p GROUP BY 1) SELECT rounds::INT AS rounds, (sum(n) OVER (ORDER BY rounds))::DOUBLE AS mass, (sum(n) OVER (ORDER BY rounds))::DOUBLE AS rows_seen FROM n")
+def q_mass_invariant_all(spark, sf_dir):
+    return _mass_rows(spark, _fit_all(spark, sf_dir, 4))
 
 
 @query(f"WITH {P} SELECT round(sum(x1), 3) AS s1, round(sum(x2), 3) AS s2 FROM p WHERE patch_id < 8")
 def q_moment_invariant(spark, sf_dir):
     """Sums over all final clusters are the sums over all rows."""
-    st = merge.finalize(_fit(spark, sf_dir, 4, 2).stats, K)
+    return _moment_row(spark, _fit(spark, sf_dir, 4, 2))
+
+
+@query(f"WITH {P} SELECT round(sum(x1), 3) AS s1, round(sum(x2), 3) AS s2 FROM p")
+def q_moment_invariant_all(spark, sf_dir):
+    return _moment_row(spark, _fit_all(spark, sf_dir, 4))
+
+
+def _moment_row(spark: SparkSession, fit: parallel.Fit) -> DataFrame:
+    st = merge.finalize(fit.stats, K)
     return spark.createDataFrame([tuple(map(float, st.vsum.sum(axis=0)))], "s1 double, s2 double").select(F.round("s1", 3).alias("s1"), F.round("s2", 3).alias("s2"))
 
 
@@ -472,7 +532,7 @@ def q_pca(spark, sf_dir):
 
 
 def _patch_fit(spark, sf_dir, ker, k=K, workers=3, **options):
-    return book(spark, parallel.fit_parallel_patch_ng(_first(clouds(spark, sf_dir), 6), k, workers, key="row_key", order="given", kernel=ker, **options).centers)
+    return book(spark, parallel.fit_parallel_patch_ng(clouds(spark, sf_dir), k, workers, key="row_key", order="given", kernel=ker, **options).centers)
 
 
 @query()
@@ -487,7 +547,7 @@ def q_fuzzy(spark, sf_dir):
 
 @query()
 def q_parallel_patch_kmeans(spark, sf_dir):
-    p = _first(clouds(spark, sf_dir), 6)
+    p = clouds(spark, sf_dir)
     return book(spark, parallel.fit_parallel_patch_kmeans(p, K, 3, None, restarts=2, key="row_key", order="given").centers)
 
 
@@ -513,7 +573,7 @@ def q_relational(spark, sf_dir):
 
 @query()
 def q_grow(spark, sf_dir):
-    p = patching.plan_rounds(_first(clouds(spark, sf_dir), 8), 1, order="given")
+    p = patching.plan_rounds(clouds(spark, sf_dir), 1, order="given")
     lams = neighborhood.schedule(1.0, 0.01, 4)
 
     def once(own, centers):
@@ -530,3 +590,10 @@ def q_decay(spark, sf_dir):
     """The mass left after three rounds that forget a tenth each."""
     st = _fit(spark, sf_dir, 3, 3, gamma=0.9).stats
     return spark.createDataFrame([(round(float(st.n.sum()), 4),)], "mass double")
+
+
+@query(f"WITH {P} SELECT round(sum(n * power(0.9, 6 - round_id)), 6) AS mass FROM (SELECT patch_id // 3 AS round_id, count(*) AS n FROM p GROUP BY 1)")
+def q_decay_all(spark, sf_dir):
+    """The mass left after the seven rounds over all patches, each forgetting a tenth of what came before."""
+    st = _fit_all(spark, sf_dir, 3, gamma=0.9).stats
+    return spark.createDataFrame([(round(float(st.n.sum()), 6),)], "mass double")
