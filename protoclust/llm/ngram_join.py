@@ -117,9 +117,9 @@ def signatures(values: np.ndarray, sizes: np.ndarray, band: Band, number: int) -
     return np.concatenate(out), np.concatenate(sets)
 
 
-def class_keys(docs: DataFrame, id_col: str, text_col: str, words: int) -> DataFrame:
-    """(id, n, k1, k2): size and keys of every document's shingle set."""
-    schema = T.StructType([T.StructField("id", docs.schema[id_col].dataType)] + [T.StructField(c, T.LongType()) for c in ("n", "k1", "k2")])
+def class_keys(docs: DataFrame, id_col: str, text_col: str, words: int, also: tuple[str, ...] = ()) -> DataFrame:
+    """(id, the columns ``also``, n, k1, k2): size and keys of every document's shingle set."""
+    schema = T.StructType([T.StructField("id", docs.schema[id_col].dataType)] + [docs.schema[c] for c in also] + [T.StructField(c, T.LongType()) for c in ("n", "k1", "k2")])
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -131,9 +131,9 @@ def class_keys(docs: DataFrame, id_col: str, text_col: str, words: int) -> DataF
                 k1.append(a.view(np.int64))
                 k2.append(b.view(np.int64))
             if n:
-                yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(np.concatenate(x)) for x in (n, k1, k2))], names=schema.names)
+                yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *(pa.array(np.concatenate(x)) for x in (n, k1, k2))], names=schema.names)
 
-    return docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text")).mapInArrow(work, schema)
+    return docs.select(F.col(id_col).alias("id"), *also, F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text")).mapInArrow(work, schema)
 
 
 def _runs(docs: DataFrame, text_col: str, plan: list[Band], words: int) -> DataFrame:
@@ -288,7 +288,12 @@ def _across(runs: DataFrame, pivot: DataFrame, links: DataFrame, found: DataFram
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, percent: int = PERCENT) -> DataFrame:
     """(id, n_shingles, component_id) for every row of ``docs``; the component is named by its smallest id."""
-    keys = cut(class_keys(docs, id_col, text_col, words))
+    out = _with_components(cut(class_keys(docs, id_col, text_col, words)), docs, id_col, text_col, words, percent)
+    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), "component_id")
+
+
+def _with_components(keys: DataFrame, docs: DataFrame, id_col: str, text_col: str, words: int, percent: int, unique: bool = True) -> DataFrame:
+    """``keys`` with ``component_id``. Not ``unique``: an id may stand on several rows, all of the same text."""
     classes = cut(keys.where(F.col("n") > 0).groupBy("n", "k1", "k2").agg(F.min("id").alias("rep")))
     largest = classes.agg(F.max("n")).first()[0] or 0
     found = None
@@ -299,17 +304,15 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         plan = plan_bands(counts, largest, percent)
         for i, b in enumerate(plan):
             b.sets = counts.get(i, 0)
-        found = _components(docs, classes, plan, id_col, text_col, words, percent)
+        found = _components(docs, classes, plan, id_col, text_col, words, percent, unique)
     out = keys.join(classes, ["n", "k1", "k2"], "left")
     if found is not None:
         out = out.join(found.withColumnRenamed("node", "rep"), "rep", "left")
-        out = out.withColumn("component_id", F.coalesce("component", "rep", "id"))
-    else:
-        out = out.withColumn("component_id", F.coalesce("rep", "id"))
-    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), "component_id")
+        return out.withColumn("component_id", F.coalesce("component", "rep", "id"))
+    return out.withColumn("component_id", F.coalesce("rep", "id"))
 
 
-def _components(docs: DataFrame, classes: DataFrame, plan: list[Band], id_col: str, text_col: str, words: int, percent: int) -> DataFrame:
+def _components(docs: DataFrame, classes: DataFrame, plan: list[Band], id_col: str, text_col: str, words: int, percent: int, unique: bool) -> DataFrame:
     runs = _runs(docs, text_col, plan, words).join(classes, ["k1", "k2"]).where(F.col("rep").isNotNull()).select("run", "rep", "n")
     runs = cut(runs)
     company = runs.groupBy("run").agg(F.count("*").alias("members"))
@@ -319,7 +322,8 @@ def _components(docs: DataFrame, classes: DataFrame, plan: list[Band], id_col: s
     first = runs.join(pivot, "run").where(F.col("rep") != F.col("x")).select("x", "nx", F.col("rep").alias("y"), F.col("n").alias("ny"))
     first = cut(first.distinct())
     ids = first.select(F.col("x").alias("id")).union(first.select(F.col("y").alias("id"))).distinct()
-    sets = cut(_sets(docs, id_col, text_col, ids, words))
+    sets = _sets(docs, id_col, text_col, ids, words)
+    sets = cut(sets if unique else sets.dropDuplicates(["id"]))
     links = cut(_linked(first.where(100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny")).select("x", "y"), sets, percent))
     found = cut(components(links))
     second = cut(_across(runs, pivot, links, found, sets, percent))
@@ -329,15 +333,25 @@ def _components(docs: DataFrame, classes: DataFrame, plan: list[Band], id_col: s
 
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, percent: int = PERCENT) -> DataFrame:
-    """``docs`` with one row of each component, that of the smallest id; texts without words all stay."""
-    same = cut(near_duplicates(docs, id_col, text_col, words, percent))
-    gone = same.where(~F.col("component_id").eqNullSafe(F.col(id_col)) & (F.col("n_shingles") > 0)).select(F.col(id_col).alias("_gone")).distinct()
-    left = docs.join(gone, F.col(id_col).eqNullSafe(F.col("_gone")), "left_anti")
-    again = same.where(F.col("n_shingles") > 0).groupBy(id_col).count().where("count > 1").select(F.col(id_col).alias("_again"))
-    if again.isEmpty():
-        return left
-    met = F.col(id_col).eqNullSafe(F.col("_again"))
-    return left.join(again, met, "left_anti").unionByName(left.join(again, met, "left_semi").dropDuplicates([id_col]).select(docs.columns))
+    """``docs`` with one row of each component, that of the smallest id; texts without words all stay.
+
+    Rows are told apart by id and text, so ones that share an id (or have none) with other texts are judged by their own.
+    Texts of null id are linked with their equals alone, and give way to equals that have an id.
+    """
+    has = F.col(id_col).isNotNull()
+    keyed = docs.withColumn("_row", F.xxhash64(has, F.col(id_col), F.col(text_col).isNull(), F.col(text_col)))
+    linking = keyed.select(F.when(has, F.col("_row")).alias("_node"), "_row", F.col(id_col).alias("_doc"), F.col(text_col).alias("_text"))
+    keys = cut(class_keys(linking, "_node", "_text", words, ("_row", "_doc")))
+    again = cut(keys.where(F.col("n") > 0).groupBy("_row").count().where("count > 1").select("_row"))
+    unique = again.isEmpty()
+    same = cut(_with_components(keys, linking, "_node", "_text", words, percent, unique).where(F.col("n") > 0))
+    own = F.when(F.col("component_id").isNull(), F.struct("n", "k1", "k2"))
+    first = same.groupBy("component_id", own.alias("own")).agg(F.min(F.struct(F.col("_doc").isNull().alias("none"), "_doc", "_row")).alias("first"))
+    gone = same.select("_row").distinct().join(first.select(F.col("first._row").alias("_row")), "_row", "left_anti")
+    left = keyed.join(gone, "_row", "left_anti")
+    if not unique:
+        left = left.join(again, "_row", "left_anti").unionByName(left.join(again, "_row", "left_semi").dropDuplicates(["_row"]))
+    return left.select(docs.columns)
 
 
 def op5_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

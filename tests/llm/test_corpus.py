@@ -278,6 +278,17 @@ def test_near_duplicate_edges(spark):
     assert sorted(str(r.doc_id) for r in left.collect()) == ["1", "10", "3", "4", "5", "6", "7", "8", "9", "None"]
 
 
+def test_keep_first_judges_rows(spark):
+    """Rows of null or shared ids stay or go by their own texts."""
+    rnd = random.Random(7)
+    text = [words(40, rnd) for _ in range(8)]
+    rows = [(None, text[0]), (None, text[1]), (None, text[1]), (None, text[2]), (5, text[3]), (5, text[4]), (5, text[4]), (5, None), (5, ""), (None, ""), (None, None), (6, text[4] + " end"), (7, text[5]), (8, text[5]), (8, text[6]), (9, text[6] + " end"), (None, text[6]), (10, text[7])]
+    d = docs_of(spark, [(i, t, "en", "a") for i, t in rows]).repartition(3)
+    want = [(None, text[0]), (None, text[1]), (None, text[2]), (5, text[3]), (5, text[4]), (5, None), (5, ""), (None, ""), (None, None), (7, text[5]), (8, text[6]), (10, text[7])]
+    got = [(r.doc_id, r.text) for r in ngram_join.keep_first(d).collect()]
+    assert sorted(got, key=str) == sorted(want, key=str)
+
+
 def test_allocation_covers():
     """Any two sets within the threshold share a signature, for all bands and random sets."""
     rnd = np.random.default_rng(1)
