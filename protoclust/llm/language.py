@@ -89,7 +89,7 @@ def text_evidence(rows: DataFrame, model: np.ndarray, keys: list[str]) -> DataFr
             for a, b, raw, off in blocks(batch, "text"):
                 slot, doc = trigrams(raw, off)
                 n = np.bincount(doc, minlength=b - a)
-                ll = np.stack([np.bincount(doc, weights=shared.value[slot, k], minlength=b - a) for k in range(langs)], axis=1)
+                ll = np.stack([np.bincount(doc, weights=shared.value[slot, k], minlength=b - a) for k in range(langs)], axis=1).astype(float)
                 ll *= (np.minimum(n, EVIDENCE) / np.maximum(n, 1))[:, None]
                 array = pa.ListArray.from_arrays(pa.array(np.arange(0, langs * (b - a) + 1, langs), pa.int32()), pa.array(ll.ravel()))
                 yield pa.RecordBatch.from_arrays([*(batch.column(i).slice(a, b - a) for i in range(len(keys))), pa.array(n.astype(np.int64)), array], names=schema.names)
@@ -158,11 +158,14 @@ def fuse(seen: DataFrame, levels: list[str], suffix: str | None = "suffix", lang
     return out.withColumn("accepted", F.coalesce(F.col("probability") >= LEAST, F.lit(False)))
 
 
+def _judged(docs: DataFrame, id_col: str, also: tuple[str, ...] = ()) -> DataFrame:
+    rows = docs.select(F.col(id_col).alias("id"), *also, F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"), F.col("lang").alias("declared"), F.col("source").alias("host"))
+    return fuse(text_evidence(rows, text_model(rows), ["id", *also, "declared", "host"]), ["host"], None)
+
+
 def identify_documents(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:
     """(id, language, probability, accepted) for every document, from text, declared ``lang`` and ``source``."""
-    rows = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"), F.col("lang").alias("declared"), F.col("source").alias("host"))
-    seen = text_evidence(rows, text_model(rows), ["id", "declared", "host"])
-    return fuse(seen, ["host"], None).select(F.col("id").alias(id_col), "language", "probability", "accepted")
+    return _judged(docs, id_col).select(F.col("id").alias(id_col), "language", "probability", "accepted")
 
 
 #: Markup tags, scripts and styles; the declared language; the host and its parts.
@@ -186,9 +189,15 @@ def identify_pages(pages: DataFrame, id_col: str = "page_id") -> DataFrame:
 
 
 def keep_known(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:
-    """``docs`` less those that are rejected."""
-    bad = identify_documents(docs, id_col).where(~F.col("accepted")).select(F.col(id_col).alias("_id")).distinct()
-    return docs.join(bad, F.col(id_col).eqNullSafe(F.col("_id")), "left_anti")
+    """``docs`` less the rows that are rejected.
+
+    A row's verdict hangs on its text, declaration and source alone, so it is carried with a key of these beside the id:
+    other rows of the same (or no) id have their own.
+    """
+    parts = [x for c in ("text", "lang", "source") for x in (F.col(c).isNull(), F.col(c))]
+    keyed = docs.withColumn("_h", F.xxhash64(*parts))
+    bad = _judged(keyed, id_col, ("_h",)).where(~F.col("accepted")).select(F.col("id").alias("_id"), F.col("_h").alias("_bad")).distinct()
+    return keyed.join(bad, F.col(id_col).eqNullSafe(F.col("_id")) & (F.col("_h") == F.col("_bad")), "left_anti").select(docs.columns)
 
 
 def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -447,3 +447,13 @@ def test_language_edges_and_priors(spark):
     top = (n + s * 0.5) / (11 + s)
     prior = (np.array([10.0, 0.0]) + s * top) / (10 + s)
     assert fused[1].posterior == pytest.approx((prior / prior.sum()).tolist())
+
+
+def test_keep_known_judges_rows(spark):
+    """A rejected row takes no other row of its id along, null ids included."""
+    rnd = random.Random(9)
+    base = [(i, words(40, rnd), "en", "a") for i in range(5)]
+    rows = [*base, (None, base[0][1], "en", "a"), (None, None, "en", "a"), (None, "", None, None), (3, "12 !", "en", "a"), (3, None, "en", "a"), (4, base[1][1], "en", "a")]
+    got = [(r.doc_id, r.text) for r in language.keep_known(docs_of(spark, rows)).collect()]
+    want = [(i, t) for i, t, *_ in rows if t and t != "12 !"]
+    assert sorted(got, key=str) == sorted(want, key=str)
