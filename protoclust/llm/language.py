@@ -1,12 +1,15 @@
 """Language ID by Bayesian fusion of text, declared language, address suffix and hierarchically smoothed host priors.
 
-1. Letter trigrams of all texts with a declared language, hashed to a table of fixed size, are counted per language by a
-   grouped aggregation; they give the text likelihoods, add-one smoothed.
+1. Letter trigrams of all texts with a declared language (a code of two or three letters), hashed to a table of fixed
+   size, are counted per language by a grouped aggregation; they give the text likelihoods, add-one smoothed. Languages
+   are those declared with ENOUGH trigrams, and those of LANGUAGES declared with any.
 2. Each text gets its mean log-likelihood under each language; its weight is that of at most EVIDENCE trigrams, since
    neighbouring ones are not independent.
 3. From the text's own best language, grouped aggregations count languages per declared language, per address suffix and per
    level of the host (all, suffix, registered name, host), each level smoothed by SMOOTH pseudo-counts of the one above.
-4. The logs add up to a posterior. A row is accepted when its text has letters and the best language has LEAST or more.
+4. The logs add up to a posterior. A row is accepted when its text has letters, the best language has LEAST or more,
+   and the text fits a language at all: its trigrams are likelier there than where all slots are as likely. Languages
+   close to a learned one can pass this, and so can much under a language learned from few texts.
 
 What reaches the driver is the trigram table; the rest stays in tables. Documents take ``lang`` as declared and ``source``
 as host; pages the ``lang`` of their markup and their address.
@@ -31,6 +34,10 @@ from .common import blocks, cut, mix64, table
 LANGUAGES = ("de", "en", "es", "fr")
 TABLE_BITS = 14
 EVIDENCE, SMOOTH, LEAST = 200, 10.0, 0.5
+#: Trigrams that a language besides LANGUAGES is learned from at least, as many as the table has slots; languages that a
+#: task counts at once; what a declared language looks like; log-likelihood of a trigram where all slots are as likely.
+ENOUGH, HELD, _CODE = 1 << TABLE_BITS, 64, "^[a-z]{2,3}$"
+BACKGROUND = -TABLE_BITS * float(np.log(2.0))
 
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
@@ -56,25 +63,38 @@ def trigrams(raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return (mix64(gram) >> np.uint64(64 - TABLE_BITS)).astype(np.int64), doc[at]
 
 
-def text_model(rows: DataFrame, languages=LANGUAGES) -> np.ndarray:
-    """Log-likelihood of each table slot under each language, from (declared, text)."""
-    schema = T.StructType([T.StructField("lang", T.IntegerType()), T.StructField("slot", T.IntegerType()), T.StructField("n", T.LongType())])
+def text_model(rows: DataFrame) -> tuple[np.ndarray, tuple[str, ...]]:
+    """Log-likelihood of each table slot under each learned language, and their names, from (declared, text)."""
+    schema = T.StructType([T.StructField("lang", T.StringType()), T.StructField("slot", T.IntegerType()), T.StructField("n", T.LongType())])
+
+    def flush(total: dict[str, np.ndarray]) -> Iterator[pa.RecordBatch]:
+        for lang, n in total.items():
+            slot = np.flatnonzero(n)
+            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(slot), pa.string()), pa.array(slot.astype(np.int32)), pa.array(n[slot])], names=schema.names)
+        total.clear()
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros((len(languages), 1 << TABLE_BITS), np.int64)
+        total: dict[str, np.ndarray] = {}
         for batch in batches:
-            lang = np.array([languages.index(x) for x in batch.column(0).to_pylist()], np.int64)
-            for a, _, raw, off in blocks(batch, "text"):
+            lang = np.array(batch.column(0).to_pylist(), dtype=object)
+            for a, b, raw, off in blocks(batch, "text"):
                 slot, doc = trigrams(raw, off)
-                total += np.bincount((lang[a + doc] << TABLE_BITS) + slot, minlength=total.size).reshape(total.shape)
-        lang, slot = np.nonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(lang.astype(np.int32)), pa.array(slot.astype(np.int32)), pa.array(total[lang, slot])], names=schema.names)
-
-    known = rows.where(F.col("declared").isin(*languages)).select("declared", "text")
+                names, at = np.unique(lang[a:b], return_inverse=True)
+                for k, name in enumerate(names):
+                    if name not in total and len(total) >= HELD:
+                        yield from flush(total)
+                    n = np.bincount(slot[at[doc] == k], minlength=1 << TABLE_BITS)
+                    total[name] = total[name] + n if name in total else n
+        yield from flush(total)
+
+    known = rows.where(F.col("declared").rlike(_CODE)).select("declared", "text")
+    grams = cut(known.mapInArrow(work, schema).groupBy("lang", "slot").agg(F.sum("n").alias("n")))
+    totals = {r.lang: r.n for r in grams.groupBy("lang").agg(F.sum("n").alias("n")).collect()}
+    languages = tuple(sorted(x for x, n in totals.items() if n >= ENOUGH or x in LANGUAGES)) or LANGUAGES
     counts = np.ones((len(languages), 1 << TABLE_BITS))
-    for r in known.mapInArrow(work, schema).groupBy("lang", "slot").agg(F.sum("n").alias("n")).toLocalIterator():
-        counts[r.lang, r.slot] += r.n
-    return np.log(counts / counts.sum(axis=1, keepdims=True))
+    for r in grams.where(F.col("lang").isin(*languages)).toLocalIterator():
+        counts[languages.index(r.lang), r.slot] += r.n
+    return np.log(counts / counts.sum(axis=1, keepdims=True)), languages
 
 
 def text_evidence(rows: DataFrame, model: np.ndarray, keys: list[str]) -> DataFrame:
@@ -155,12 +175,14 @@ def fuse(seen: DataFrame, levels: list[str], suffix: str | None = "suffix", lang
     names = F.array(*[F.lit(x) for x in languages])
     best = F.when(F.col("letters") > 0, F.element_at(names, _argmax(F.col("posterior")) + 1))
     out = out.withColumn("language", best).withColumn("probability", F.when(F.col("letters") > 0, F.array_max("posterior")))
-    return out.withColumn("accepted", F.coalesce(F.col("probability") >= LEAST, F.lit(False)))
+    fits = F.array_max("ll") >= BACKGROUND * F.least("letters", F.lit(EVIDENCE))
+    return out.withColumn("accepted", F.coalesce((F.col("probability") >= LEAST) & fits, F.lit(False)))
 
 
 def _judged(docs: DataFrame, id_col: str, also: tuple[str, ...] = ()) -> DataFrame:
     rows = docs.select(F.col(id_col).alias("id"), *also, F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"), F.col("lang").alias("declared"), F.col("source").alias("host"))
-    return fuse(text_evidence(rows, text_model(rows), ["id", *also, "declared", "host"]), ["host"], None)
+    model, languages = text_model(rows)
+    return fuse(text_evidence(rows, model, ["id", *also, "declared", "host"]), ["host"], None, languages)
 
 
 def identify_documents(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:
@@ -184,8 +206,8 @@ def identify_pages(pages: DataFrame, id_col: str = "page_id") -> DataFrame:
     )
     rows = rows.withColumn("suffix", F.substring_index("host", ".", -1)).withColumn("name", F.substring_index("host", ".", -2))
     keys = ["id", "declared", "host", "suffix", "name"]
-    seen = text_evidence(rows, text_model(rows), keys)
-    return fuse(seen, ["suffix", "name", "host"]).select(F.col("id").alias(id_col), "declared", "suffix", "language", "probability", "accepted")
+    model, languages = text_model(rows)
+    return fuse(text_evidence(rows, model, keys), ["suffix", "name", "host"], languages=languages).select(F.col("id").alias(id_col), "declared", "suffix", "language", "probability", "accepted")
 
 
 def keep_known(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:

@@ -457,3 +457,18 @@ def test_keep_known_judges_rows(spark):
     got = [(r.doc_id, r.text) for r in language.keep_known(docs_of(spark, rows)).collect()]
     want = [(i, t) for i, t, *_ in rows if t and t != "12 !"]
     assert sorted(got, key=str) == sorted(want, key=str)
+
+
+def test_language_rejects_what_fits_none(spark):
+    """Foreign scripts, far languages and random letters are rejected; a further declared language is learned."""
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", "text", "lang", "source")
+    rnd = random.Random(3)
+    noise = " ".join("".join(rnd.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(7)) for _ in range(40))
+    odd = ["Все люди рождаются свободными и равными в своем достоинстве и правах", "人人生而自由,在尊严和权利上一律平等", "tutti gli esseri umani nascono liberi ed eguali in dignità e diritti", "wszyscy ludzie rodzą się wolni i równi pod względem swej godności", noise]
+    ours = [f"xq{i} wovu zyqo vuxy qozy xuvo" + " wovu zyqo qozy xuvo vuxy" * 40 for i in range(60)]
+    extra = [(10**9 + i, t, None, "z") for i, t in enumerate(odd)] + [(2 * 10**9 + i, t, "xq", "z") for i, t in enumerate(ours)]
+    all_ = docs.unionByName(spark.createDataFrame(extra, docs.schema))
+    out = {r.doc_id: r for r in language.identify_documents(all_).collect()}
+    assert not any(out[10**9 + i].accepted for i in range(len(odd)))
+    assert all(out[2 * 10**9 + i].language == "xq" and out[2 * 10**9 + i].accepted for i in range(len(ours)))
+    assert all(r.accepted for i, r in out.items() if i < 10**9)
