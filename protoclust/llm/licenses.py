@@ -1,8 +1,10 @@
 """License scans by sentence rules, in DataFrame functions only.
 
-A text is cut in sentences (line ends, and blanks after a full stop, exclamation or question mark). A sentence is
-normalised (A-Z lowered, everything but letters, digits and dots made one blank, ends trimmed) and looked up in a table of
-known licence sentences. The identifiers found, in order, with ``?`` for each stretch of other sentences, form a sequence;
+A text is cut in pieces (line ends, and blanks after a full stop, exclamation or question mark). A piece is normalised
+(A-Z lowered, everything but letters, digits and dots made one blank, ends trimmed) and looked up in a table of known
+licence sentences, alone and joined with the pieces before it in its paragraph, as far as these begin a known sentence: so
+sentences wrapped over lines, behind comment marks too, and those with a full stop inside are found. A joined sentence takes
+the place of all its pieces. The identifiers found, in order, with ``?`` for each stretch of other sentences, form a sequence;
 ordered licence rules (longer and more special ones first) are matched against it, each use taking its identifiers out.
 
 Only texts that hold a word every known sentence has part in are cut at all. Row by row, so rows never move.
@@ -102,26 +104,45 @@ def known() -> dict[str, str]:
     return out
 
 
+def openings(sentences) -> set[str]:
+    """What known sentences begin with, as far as any blank in them: there a line may end."""
+    return {" ".join(w[:i]).rstrip(".") for w in (x.split(" ") for x in sentences) for i in range(1, len(w))}
+
+
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, n_known, sequence, licenses, n_left) for every row."""
     low = F.translate(F.coalesce(F.col(text_col).cast("string"), F.lit("")), _UPPER, _LOWER)
     table_ = known()
     lookup = F.create_map(*[F.lit(x) for pair in table_.items() for x in pair])
-    hint = F.lit(False)
-    for h in HINTS:
-        hint = hint | F.contains(F.col("_low"), F.lit(h))
+    starts = openings(table_)
+    hint = F.col("_low").rlike("|".join(h.replace(" ", r"[^0-9a-z.]+") for h in HINTS))
     parts = F.split(F.regexp_replace(F.col("_low"), _BREAK, "$1\n"), "\n")
 
-    def identify(s):
-        tidy = F.regexp_replace(F.regexp_replace(s, _BLANKS, " "), _ENDS, "")
-        return F.when(tidy == "", F.lit("")).otherwise(F.coalesce(F.element_at(lookup, tidy), F.lit("?")))
+    def tidy(s):
+        return F.struct(F.regexp_replace(F.regexp_replace(s, _BLANKS, " "), _ENDS, "").alias("t"), s.rlike(r"\.[\x20\x09-\x0D]*$").alias("dot"))
+
+    def step(state, p):
+        # sentences begun earlier, with this piece added; a known one takes the place of all its pieces
+        own = F.concat(state["out"], F.lit("<"), F.when(p["t"].isin(*table_), F.element_at(lookup, p["t"])).otherwise(F.lit("?")), F.lit(">"))
+        longer = F.transform(state["live"], lambda x: F.struct(F.concat(x["text"], F.when(state["dot"], F.lit(". ")).otherwise(F.lit(" ")), p["t"]).alias("text"), x["at"].alias("at")))
+
+        def joined(more):
+            whole = F.filter(more, lambda x: x["text"].isin(*table_))
+            alive = F.filter(F.concat(more, F.array(F.struct(p["t"].alias("text"), state["out"].alias("at")))), lambda x: x["text"].isin(*starts))
+            out = F.when(F.size(whole) > 0, F.concat(whole[0]["at"], F.lit("<"), F.element_at(lookup, whole[0]["text"]), F.lit(">"))).otherwise(own)
+            return F.struct(out.alias("out"), alive.alias("live"), p["dot"].alias("dot"))
+
+        return F.when(p["t"] == "", F.struct(state["out"].alias("out"), none.alias("live"), F.lit(False).alias("dot"))).otherwise(F.transform(F.array(longer), joined)[0])
 
-    names = F.filter(F.transform(parts, identify), lambda x: x != "")
+    none = F.lit(None).cast("array<struct<text:string,at:string>>")
+    none = F.coalesce(none, F.array().cast("array<struct<text:string,at:string>>"))
+    start = F.struct(F.lit("").alias("out"), none.alias("live"), F.lit(False).alias("dot"))
+    names = F.aggregate(F.transform(parts, tidy), start, step)["out"]
     out = docs.select(F.col(id_col), low.alias("_low"))
     empty = F.lit("")
-    out = out.select(id_col, F.when(hint, F.concat(F.lit("<"), F.array_join(names, "><"), F.lit(">"))).otherwise(empty).alias("_ids"))
+    out = out.select(id_col, F.when(hint, names).otherwise(empty).alias("_ids"))
     short = F.regexp_replace(F.col("_ids"), r"(<\?>)+", "<?>")
-    out = out.select(id_col, F.when(F.col("_ids") == "<>", empty).otherwise(short).alias("sequence"))
+    out = out.select(id_col, short.alias("sequence"))
     left, found = F.col("sequence"), []
     for name, ids in RULES:
         rule = "".join(f"<{i}>" for i in ids)

@@ -4,6 +4,7 @@ import hashlib
 import io
 import random
 import re
+import textwrap
 import zlib
 from collections import defaultdict
 
@@ -329,6 +330,21 @@ def test_licenses(spark):
     assert got == sorted((i, lic, n) for i, _, lic, n in texts)
 
 
+def test_licenses_over_lines(spark):
+    apache = '# A heading\n# Licensed under the Apache License, Version 2.0 (the "License");\n# you may not use this file except in compliance with the License.\n# You may obtain a copy of the License at\n#\n#     http://www.apache.org/licenses/LICENSE-2.0\n'
+    mit = " ".join(licenses.SENTENCES[x] + "." for x in ("mit-grant", "mit-notice", "as-is-warranty", "mit-liability"))
+    mit = "\n".join(textwrap.wrap(mit, 60))
+    texts = [
+        (1, apache, "Apache-2.0"), (2, mit, "MIT"), (3, "This Source Code Form is subject to the terms of the Mozilla Public\nLicense, v. 2.0.", "MPL-2.0"),
+        (4, "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.", "MPL-2.0"), (5, "x. All  rights\treserved.", "all-rights-reserved"), (6, "Released\tunder the\n  MIT", "MIT"),
+        (7, "Licensed under the Apache License, Version 2.0\n(the \"License\"); you may not use this file except in compliance with the License.", "Apache-2.0"),
+        (8, "All rights\n\nreserved by copyright", ""), (9, "All rights. Reserved", ""), (10, " * Released under the\n * Released under the\n * MIT License\n * and more", "MIT"),
+    ]
+    out = {r.doc_id: r for r in licenses.scan(docs_of(spark, [(i, t, "en", "a") for i, t, _ in texts])).collect()}
+    assert {i: r.licenses for i, r in out.items()} == {i: lic for i, _, lic in texts}
+    assert out[2].sequence == "<mit-grant><mit-notice><as-is-warranty><mit-liability>" and out[7].sequence == "<apache-comply>"
+
+
 # 7 quality
 
 
