@@ -5,6 +5,8 @@ Each query is a DataFrame plan; its twin is DuckDB SQL over the same tables.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
 
@@ -283,6 +285,14 @@ def q_collect_members(spark, sf_dir):
     return k.groupBy("proto_id").agg(F.array_join(F.sort_array(F.collect_list("row_key")), ",").alias("members"))
 
 
+@query(f"WITH {A}, w AS (SELECT greatest(0, ceil(log2(count(*) / 1000.0) / 4))::INT AS w FROM k) SELECT proto_id, substr(row_key, 1, w) AS chunk, string_agg(row_key, ',' ORDER BY row_key) AS members FROM k, w GROUP BY ALL")
+def q_collect_members_all(spark, sf_dir):
+    """All members of every cluster: sorted lists by the first digits of the hashed key, so many that about 1000 rows share them at most."""
+    k = clustered(spark, sf_dir)
+    width = max(0, math.ceil(math.log2(max(1, k.count()) / 1000) / 4))
+    return k.groupBy("proto_id", F.substring("row_key", 1, width).alias("chunk")).agg(F.array_join(F.sort_array(F.collect_list("row_key")), ",").alias("members"))
+
+
 @query(f"WITH {A} SELECT proto_id, count(*) AS n FROM k GROUP BY proto_id HAVING count(*) > (SELECT count(*) / 11 FROM k)")
 def q_having_big_clusters(spark, sf_dir):
     k = clustered(spark, sf_dir)

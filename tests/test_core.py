@@ -107,3 +107,9 @@ def test_untwinned_fits_see_every_patch(spark, monkeypatch, name):
 
 def test_grow_sees_every_patch(spark):
     assert registry.queries()["q_grow"](spark, TINY).count() == core.PATCHES
+
+
+def test_all_members(spark):
+    test_query_and_twin(spark, "q_collect_members_all")
+    got = [key for r in registry.queries()["q_collect_members_all"](spark, TINY).collect() for key in r.members.split(",")]
+    assert sorted(got) == sorted(r.row_key for r in core.clouds(spark, TINY).collect())
