@@ -8,14 +8,20 @@ signature. Empty segments would be shared by all: a set that has few of them (a
 their signatures, the rare others file them too. For each band m, a and t are those of least expected cost: signatures
 written and chance meetings of the sets that file empty segments, from the counts of all bands.
 
-Equal sets are one class. Sets that share a signature form a run; its members are checked against the run's pivot first,
-the set that meets most others in all its runs (a text and its many variants: mostly the text itself), and links are drawn together to components. Pairs of different components of a run that may still be linked are found
-from how each member differs from that pivot (see ``_across``), so copies are not paired with each other and no link
-between components is missed. Checks compare the shingle sets themselves.
+Equal sets are one class, named by 16 bytes hashed from the set. Classes that share a signature form a run; its members are
+checked against the run's pivot first, the class that meets most others in all its runs (a text and its many variants:
+mostly the text itself), and links are drawn together to components. Links between different components of a run are then
+looked for among the companions of its pivot, dealt in blocks of bounded size (see ``_suspects`` and ``_links_within``).
+
+A pair is first held against parity maps: a set's map has the bit of a cell set when the cell got an odd number of its
+shingles, so two maps differ in at most as many bits as the sets differ in elements, and a pair whose maps differ by more
+than H is no link. What passes is verified on the sets themselves. Shingles are 64-bit hashes of words: two different
+shingles of one pair are taken for equal with a chance of about 2^-64 for each.
 
 Defined results: null and empty texts and those without words have size 0 and are their own component; fewer words than a
-shingle make one shingle; repeated rows fall into their class and rows that share an id with other texts are judged one by
-one; a text that only rows of null id hold is linked with its equals alone; an empty table gives an empty result.
+shingle make one shingle; repeated rows fall into their class; rows that share an id, or have none, with other texts are
+judged by their own text. A component is named by its smallest id that isn't null; one whose rows all lack an id has none.
+An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -28,17 +34,20 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
-from pyspark.sql.window import Window as W
 
-from .common import blocks, cut, mix64, mix64_int, shuffle_parts, table
+from .common import blocks, broadcast_if, cut, mix64, mix64_int, shuffle_parts, table
 from .components import components
 from .shingles import set_keys, shingle_sets
 
 WORDS, PERCENT = 4, 85
 #: Signatures of a bucket.
 BUCKET_SIGNATURES = 1 << 20
-#: Members of a run, besides its pivot, that are checked with each other without looking at their differences first.
-FEW = 8
+#: Bytes of maps or sets, and members, of a block that a task holds; a task has two blocks at most.
+GROUP_BYTES, GROUP_ROWS = 8 << 20, 2048
+#: Cells of a set's parity map for each element that a linked set may differ in.
+CELLS = 16
+#: Row keys (8 bytes each) that are broadcast to fetch sets; beyond them the texts are joined by shuffle.
+BROADCAST_ROWS = 1_000_000
 
 
 class Band:
@@ -117,27 +126,67 @@ def signatures(values: np.ndarray, sizes: np.ndarray, band: Band, number: int) -
     return np.concatenate(out), np.concatenate(sets)
 
 
-def class_keys(docs: DataFrame, id_col: str, text_col: str, words: int, also: tuple[str, ...] = ()) -> DataFrame:
-    """(id, the columns ``also``, n, k1, k2): size and keys of every document's shingle set."""
-    schema = T.StructType([T.StructField("id", docs.schema[id_col].dataType)] + [docs.schema[c] for c in also] + [T.StructField(c, T.LongType()) for c in ("n", "k1", "k2")])
+def _allowed(a, b, percent: int):
+    """Most elements in which linked sets of sizes ``a`` and ``b`` may differ."""
+    return (a + b) * (100 - percent) // (100 + percent)
+
+
+def parity_maps(values: np.ndarray, at: np.ndarray, percent: int) -> list[bytes]:
+    """A map for each set: the bit of each of its cells, a power of two of them, that holds an odd number of its values."""
+    size = np.diff(at)
+    cells = np.maximum(64, CELLS * _allowed(size, size, percent))
+    cells = np.int64(1) << np.ceil(np.log2(cells)).astype(np.int64)
+    first = np.concatenate([[0], np.cumsum(cells)])
+    place = np.repeat(first[:-1], size) + (values & np.repeat(cells - 1, size).astype(np.uint64)).astype(np.int64)
+    bits = np.packbits((np.bincount(place, minlength=first[-1]) & 1).astype(np.uint8))
+    return [bits[a:b].tobytes() for a, b in zip((first[:-1] >> 3).tolist(), (first[1:] >> 3).tolist(), strict=True)]
+
+
+def _folded(maps: np.ndarray, words: int) -> np.ndarray:
+    """Maps (a row each) brought to fewer words; cells are numbered by low bits, so halves fall on each other."""
+    while maps.shape[-1] > words:
+        half = maps.shape[-1] // 2
+        maps = maps[..., :half] ^ maps[..., half:]
+    return maps
+
+
+def _binary(parts: np.ndarray, width: int) -> pa.Array:
+    """A binary column of values of one width, laid out one after another."""
+    raw = np.ascontiguousarray(parts).view(np.uint8).reshape(-1)
+    n = len(raw) // width
+    return pa.Array.from_buffers(pa.binary(), n, [None, pa.py_buffer((np.arange(n + 1) * width).astype(np.int32)), pa.py_buffer(raw)])
+
+
+def _key_column(k1: np.ndarray, k2: np.ndarray) -> pa.Array:
+    return _binary(np.stack([k1, k2], axis=1), 16)
+
+
+def _text(name: str):
+    return F.coalesce(F.col(name).cast("string"), F.lit("")).alias("text")
+
+
+def _row_key(id_col: str, text_col: str):
+    """One value for a row's id and text; rows that agree in both share it."""
+    return F.xxhash64(F.col(id_col).isNull(), F.col(id_col), F.col(text_col).isNull(), F.col(text_col))
+
+
+def class_keys(docs: DataFrame, id_col: str, text_col: str, words: int, percent: int) -> DataFrame:
+    """(id, row, n, key, map): size, name and parity map of every row's shingle set."""
+    schema = T.StructType([T.StructField("id", docs.schema[id_col].dataType), T.StructField("row", T.LongType()), T.StructField("n", T.LongType()), T.StructField("key", T.BinaryType()), T.StructField("map", T.BinaryType())])
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            n, k1, k2 = [], [], []
-            for _, _, raw, off in blocks(batch, "text"):
+            for first, end, raw, off in blocks(batch, "text"):
                 values, at = shingle_sets(raw, off, words)
-                a, b = set_keys(values, at)
-                n.append(np.diff(at))
-                k1.append(a.view(np.int64))
-                k2.append(b.view(np.int64))
-            if n:
-                yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *(pa.array(np.concatenate(x)) for x in (n, k1, k2))], names=schema.names)
+                own = [batch.column(i).slice(first, end - first) for i in range(2)]
+                maps = pa.array(parity_maps(values, at, percent), pa.binary())
+                yield pa.RecordBatch.from_arrays([*own, pa.array(np.diff(at)), _key_column(*set_keys(values, at)), maps], names=schema.names)
 
-    return docs.select(F.col(id_col).alias("id"), *also, F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text")).mapInArrow(work, schema)
+    return docs.select(F.col(id_col).alias("id"), _row_key(id_col, text_col).alias("row"), _text(text_col)).mapInArrow(work, schema)
 
 
 def _runs(docs: DataFrame, text_col: str, plan: list[Band], words: int) -> DataFrame:
-    """(run, k1, k2): sets that share a signature; runs of the same sets are one."""
+    """(run, key): classes that share a signature; runs of the same classes are one."""
     spark = docs.sparkSession
     edges = np.array([b.low for b in plan] + [plan[-1].high])
     about = sum(2 * b.signatures() * b.sets for b in plan)
@@ -185,7 +234,7 @@ def _runs(docs: DataFrame, text_col: str, plan: list[Band], words: int) -> DataF
                 part = list(zip(*rows[x : x + 64], strict=True))
                 yield pa.RecordBatch.from_arrays([pa.array(part[0], pa.int32()), *(pa.array(c, pa.binary()) for c in part[1:])], names=blob.names)
 
-    out = T.StructType([T.StructField(c, T.LongType()) for c in ("run", "k1", "k2")])
+    out = T.StructType([T.StructField("run", T.LongType()), T.StructField("key", T.BinaryType())])
 
     def gather(_key: tuple, rows: pa.Table) -> pa.Table:
         parts = [[np.frombuffer(x, t) for x in rows.column(c).to_pylist()] for c, t in (("sig", np.uint64), ("owner", np.int32), ("k1", np.uint64), ("k2", np.uint64))]
@@ -207,96 +256,185 @@ def _runs(docs: DataFrame, text_col: str, plan: list[Band], words: int) -> DataF
         many = np.repeat(size > 1, size)
         member, size = member[many], size[size > 1]
         if not len(size):
-            return pa.table([pa.array([], pa.int64())] * 3, names=out.names)
+            return pa.table([pa.array([], pa.int64()), pa.array([], pa.binary())], names=out.names)
         start = np.cumsum(size) - size
         key = mix64(k1[where[member]] ^ np.uint64(0xA0761D6478BD642F)) + k2[where[member]]
         name = mix64(np.add.reduceat(mix64(key), start) + size.astype(np.uint64))
         _, one = np.unique(name, return_index=True)
         take = np.isin(np.repeat(np.arange(len(size)), size), one)
         got = where[member[take]]
-        return pa.table([pa.array(np.repeat(name, size)[take].view(np.int64)), pa.array(k1[got].view(np.int64)), pa.array(k2[got].view(np.int64))], names=out.names)
+        return pa.table([pa.array(np.repeat(name, size)[take].view(np.int64)), _key_column(k1[got], k2[got])], names=out.names)
 
-    text = docs.select(F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
-    return text.mapInArrow(emit, blob).groupBy("bucket").applyInArrow(gather, out).distinct()
+    return docs.select(_text(text_col)).mapInArrow(emit, blob).groupBy("bucket").applyInArrow(gather, out).distinct()
 
 
-def _sets(docs: DataFrame, id_col: str, text_col: str, ids: DataFrame, words: int) -> DataFrame:
-    """(id, n, items): the shingle sets of some documents."""
-    some = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text")).join(ids, "id", "left_semi")
-    schema = T.StructType([T.StructField("id", docs.schema[id_col].dataType), T.StructField("items", T.ArrayType(T.LongType()))])
+def _sets(docs: DataFrame, id_col: str, text_col: str, classes: DataFrame, keys: DataFrame, words: int) -> DataFrame:
+    """(key, items): the shingle sets of some classes, each from one of its rows."""
+    rows = cut(classes.join(keys, "key", "left_semi").select("row"))
+    rows = broadcast_if(rows, rows.count(), BROADCAST_ROWS)
+    some = docs.select(_row_key(id_col, text_col).alias("row"), _text(text_col)).join(rows, "row", "left_semi").select("text")
+    schema = T.StructType([T.StructField("key", T.BinaryType()), T.StructField("items", T.ArrayType(T.LongType()))])
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for a, b, raw, off in blocks(batch, "text"):
+            for _, _, raw, off in blocks(batch, "text"):
                 values, at = shingle_sets(raw, off, words)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(values.view(np.int64)))], names=schema.names)
+                items = pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(values.view(np.int64)))
+                yield pa.RecordBatch.from_arrays([_key_column(*set_keys(values, at)), items], names=schema.names)
+
+    return some.mapInArrow(work, schema).dropDuplicates(["key"])
+
 
-    return some.mapInArrow(work, schema)
+def _may_link(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
+    """Of the pairs (x, y) those whose parity maps don't rule a link out."""
+    a = classes.select(F.col("key").alias("x"), F.col("n").alias("nx"), F.col("map").alias("a"))
+    b = classes.select(F.col("key").alias("y"), F.col("n").alias("ny"), F.col("map").alias("b"))
+    fits = 100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny")
+    schema = T.StructType([T.StructField(c, T.BinaryType()) for c in ("x", "y")])
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            most = _allowed(np.asarray(batch.column(2)), np.asarray(batch.column(3)), percent)
+            keep = np.zeros(batch.num_rows, bool)
+            for i, (p, q) in enumerate(zip(batch.column(4).to_pylist(), batch.column(5).to_pylist(), strict=True)):
+                u, v = np.frombuffer(p, np.uint64), np.frombuffer(q, np.uint64)
+                least = min(len(u), len(v))
+                keep[i] = np.bitwise_count(_folded(u, least) ^ _folded(v, least)).sum() <= most[i]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=schema.names).filter(pa.array(keep))
+
+    return pairs.join(a, "x").join(b, "y").where(fits).select("x", "y", "nx", "ny", "a", "b").mapInArrow(work, schema)
 
 
 def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (x, y) whose sets are within the threshold."""
-    joined = _with_sets(pairs, sets).withColumn("i", F.size(F.array_intersect("a", "b")))
-    return joined.where(100 * F.col("i") >= percent * (F.size("a") + F.size("b") - F.col("i"))).select("x", "y").distinct()
+    a = sets.select(F.col("key").alias("x"), F.col("items").alias("a"))
+    b = sets.select(F.col("key").alias("y"), F.col("items").alias("b"))
+    joined = pairs.join(a, "x").join(b, "y").withColumn("i", F.size(F.array_intersect("a", "b")))
+    return joined.where(100 * F.col("i") >= percent * (F.size("a") + F.size("b") - F.col("i"))).select("x", "y")
 
 
-def _with_sets(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    a = sets.select(F.col("id").alias("x"), F.col("items").alias("a"))
-    b = sets.select(F.col("id").alias("y"), F.col("items").alias("b"))
-    return pairs.join(a, "x").join(b, "y")
+def _dealt(members: DataFrame, payload: DataFrame, what: str) -> DataFrame:
+    """Members (x, y, component, n) with ``payload`` (y, ``what``), dealt so that any two of a group x meet in one (x, lo, hi).
+
+    A group is cut by hash in blocks of about GROUP_BYTES or GROUP_ROWS, and a member goes to each pair of blocks that has its
+    own: nearly all groups are one block, and a task never holds more than two.
+    """
+    full = members.join(payload, "y")
+    weight = F.length(what) if what == "map" else 8 * F.size(what)
+    size = full.groupBy("x").agg(F.sum(weight).alias("bytes"), F.count("*").alias("rows"))
+    parts = F.ceil(F.greatest(F.col("bytes") / GROUP_BYTES, F.col("rows") / GROUP_ROWS)).cast("int").alias("parts")
+    full = full.join(size.select("x", parts), "x").withColumn("block", F.pmod(F.xxhash64("y"), "parts").cast("int"))
+    full = full.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    return full.select("x", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"), "block", "y", "component", "n", what)
 
 
-def _across(runs: DataFrame, pivot: DataFrame, links: DataFrame, found: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Pairs (x, y) of different components that may be linked, of the runs that hold several.
+def _close_pairs(n: np.ndarray, part: np.ndarray, label: np.ndarray, maps: list[np.ndarray], percent: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(i, j, bits) of members of different components, and blocks where there are two, whose maps don't rule a link out.
 
-    Runs of FEW members give theirs at once. In longer ones members are told apart by what each differs in from the run's
-    pivot. For members x and y of which y isn't linked to the pivot, a link needs the two differences to have more than half
-    of x's in common, less a share of what x is larger than the pivot. So it is enough to meet in the rarer half of both
-    differences and that share; against members linked to the pivot, in the rarer half of theirs and in y's but for half of
-    what exceeds y's own threshold to the pivot. Edits of one text share little of this and hardly meet.
+    Members of the commonest component aren't held against each other.
     """
-    node = found.withColumnRenamed("node", "rep")
-    at = runs.join(node, "rep", "left").withColumn("component", F.coalesce("component", "rep")).join(pivot, "run").where(F.col("rep") != F.col("x"))
-    several = at.groupBy("run").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("members"))
-    several = several.where(F.col("lo") != F.col("hi")).select("run", "members")
-    at = cut(at.join(several, "run").select("run", "members", "x", F.col("rep").alias("y"), F.col("n").alias("ny"), "nx", "component"))
-    few = at.where(F.col("members") <= FEW)
-    one = few.select("run", F.col("y").alias("u"), F.col("ny").alias("nu"), F.col("component").alias("cu"))
-    two = few.select("run", F.col("y").alias("v"), F.col("ny").alias("nv"), F.col("component").alias("cv"))
-    fits = (100 * F.least("nu", "nv") >= percent * F.greatest("nu", "nv")) & (F.col("cu") != F.col("cv"))
-    direct = one.join(two, "run").where((F.col("u") < F.col("v")) & fits).select(F.col("u").alias("x"), F.col("v").alias("y"))
-    member = at.where(F.col("members") > FEW).select("x", "y", "ny", "nx", "component").distinct()
-    near = links.select("x", "y", F.lit(True).alias("near"))
-    member = cut(member.join(near, ["x", "y"], "left").withColumn("near", F.coalesce("near", F.lit(False))))
-    differs = _with_sets(member, sets).select("x", "y", "ny", "nx", "component", "near", F.concat(F.array_except("a", "b"), F.array_except("b", "a")).alias("d"))
-    size = F.size("d")
-    allowed = (F.col("nx") + F.col("ny")) * (100 - percent) / F.lit(100.0 + percent)
-    over = F.greatest(F.col("ny") - F.col("nx"), F.lit(0)) * (100 - percent) / F.lit(100.0 + percent)
-    half = size - F.floor((size - over) / 2)
-    wide = F.when(F.col("near"), half).otherwise(size - F.floor((size - allowed) / 2))
-    each = differs.select("x", "y", "ny", "component", "near", half.alias("half"), wide.alias("wide"), F.explode("d").alias("e"))
-    each = cut(each)
-    rare = each.groupBy("x", "e").agg(F.count("*").alias("df"))
-    order = W.partitionBy("x", "y").orderBy("df", "e")
-    each = each.join(rare, ["x", "e"]).withColumn("r", F.row_number().over(order)).where((F.col("df") > 1) & (F.col("r") <= F.col("wide")))
-    each = cut(each.select("x", "y", "e", "ny", "component", "near", (F.col("r") <= F.col("half")).alias("early")))
-    one = each.where("early").select("x", "e", F.col("y").alias("u"), F.col("ny").alias("nu"), F.col("component").alias("cu"), F.col("near").alias("near_u"))
-    two = each.where("not near").select("x", "e", F.col("y").alias("v"), F.col("ny").alias("nv"), F.col("component").alias("cv"), F.col("early").alias("early_v"))
-    meet = one.join(two, ["x", "e"]).where(fits & (F.col("near_u") | (F.col("early_v") & (F.col("u") < F.col("v")))))
-    return meet.select(F.least("u", "v").alias("x"), F.greatest("u", "v").alias("y")).union(direct).distinct()
+    common = np.bincount(label).argmax()
+    two = part.min() != part.max()
+    width = np.array([len(m) for m in maps])
+    found = [np.empty((3, 0), np.int64)]
+    for w in np.unique(width).tolist():
+        short = np.flatnonzero(width == w)
+        for v in (w, 2 * w):
+            long = np.flatnonzero(width == v)
+            if not len(long):
+                continue
+            right = _folded(np.stack([maps[j] for j in long.tolist()]), w)
+            step = max(1, (4 << 20) // (len(long) * w))
+            for rare in (True, False):
+                left = short[(label[short] != common) == rare]
+                pick = slice(None) if rare else np.flatnonzero(label[long] != common)
+                to, rows = long[pick], right[pick]
+                if not len(to):
+                    continue
+                for a in range(0, len(left), step):
+                    i = left[a : a + step]
+                    own = np.stack([maps[k] for k in i.tolist()])
+                    bits = np.bitwise_count(own[:, None, :] ^ rows[None]).sum(axis=2, dtype=np.int64)
+                    good = (bits <= _allowed(n[i][:, None], n[to][None], percent)) & (label[i][:, None] != label[to][None])
+                    if two:
+                        good &= part[i][:, None] != part[to][None]
+                    p, q = np.nonzero(good)
+                    found.append(np.stack([i[p], to[q], bits[p, q]]))
+    i, j, bits = np.concatenate(found, axis=1)
+    return i, j, bits
+
+
+def _suspects(dealt: DataFrame, percent: int) -> DataFrame:
+    """(x, y): members that may be linked with a member of another component of their group, by the maps."""
+    schema = T.StructType([T.StructField(c, T.BinaryType()) for c in ("x", "y")])
+
+    def work(_key: tuple, rows: pa.Table) -> pa.Table:
+        rows = rows.combine_chunks()
+        n, part = np.asarray(rows["n"]), np.asarray(rows["block"])
+        label = np.asarray(rows["component"].combine_chunks().dictionary_encode().indices)
+        maps = [np.frombuffer(m, np.uint64) for m in rows["map"].to_pylist()]
+        i, j, _ = _close_pairs(n, part, label, maps, percent)
+        return rows.select(["x", "y"]).take(pa.array(np.unique(np.concatenate([i, j]))))
+
+    return dealt.groupBy("x", "lo", "hi").applyInArrow(work, schema).distinct()
+
+
+def _links_within(dealt: DataFrame, percent: int) -> DataFrame:
+    """(x, y): links between components, each checked on the sets; of links that join the same components one is enough."""
+    schema = T.StructType([T.StructField(c, T.BinaryType()) for c in ("x", "y")])
+
+    def work(_key: tuple, rows: pa.Table) -> pa.Table:
+        rows = rows.combine_chunks()
+        n, part = np.asarray(rows["n"]), np.asarray(rows["block"])
+        label = np.asarray(rows["component"].combine_chunks().dictionary_encode().indices)
+        items = rows["items"].combine_chunks()
+        flat, at = np.asarray(items.values).view(np.uint64), np.asarray(items.offsets).astype(np.int64)
+        flat, at = flat[at[0] : at[-1]], at - at[0]
+        maps = [np.frombuffer(m, np.uint64) for m in parity_maps(flat, at, percent)]
+        up = list(range(int(label.max()) + 1))
+
+        def root(c: int) -> int:
+            while up[c] != c:
+                up[c] = c = up[up[c]]
+            return c
+
+        i, j, bits = _close_pairs(n, part, label, maps, percent)
+        links = []
+        for k in np.argsort(bits, kind="stable").tolist():
+            a, b = int(i[k]), int(j[k])
+            p, q = root(int(label[a])), root(int(label[b]))
+            if p == q:
+                continue
+            both = len(np.intersect1d(flat[at[a] : at[a + 1]], flat[at[b] : at[b + 1]], assume_unique=True))
+            if 100 * both >= percent * (n[a] + n[b] - both):
+                up[p] = q
+                links.append((a, b))
+        keys = rows["y"]
+        return pa.table([keys.take(pa.array([k[e] for k in links], pa.int64())) for e in (0, 1)], names=schema.names)
+
+    return dealt.groupBy("x", "lo", "hi").applyInArrow(work, schema).distinct()
+
+
+def _companions(runs: DataFrame, pivot: DataFrame, found: DataFrame) -> DataFrame:
+    """(x, y, component, n): members y of the runs with pivot x that hold several components besides it."""
+    node = found.withColumnRenamed("node", "key")
+    at = runs.join(node, "key", "left").withColumn("component", F.coalesce("component", "key")).join(pivot, "run").where(F.col("key") != F.col("x"))
+    several = at.groupBy("run").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where(F.col("lo") != F.col("hi"))
+    return at.join(several.select("run"), "run", "left_semi").select("x", F.col("key").alias("y"), "component", "n").distinct()
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, percent: int = PERCENT) -> DataFrame:
     """(id, n_shingles, component_id) for every row of ``docs``; the component is named by its smallest id."""
-    out = _with_components(cut(class_keys(docs, id_col, text_col, words)), docs, id_col, text_col, words, percent)
-    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), "component_id")
+    keys = cut(class_keys(docs, id_col, text_col, words, percent))
+    out = _with_components(keys, docs, id_col, text_col, words, percent)
+    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("smallest")).otherwise(F.col("id")).alias("component_id"))
 
 
-def _with_components(keys: DataFrame, docs: DataFrame, id_col: str, text_col: str, words: int, percent: int, unique: bool = True) -> DataFrame:
-    """``keys`` with ``component_id``. Not ``unique``: an id may stand on several rows, all of the same text."""
-    classes = cut(keys.where(F.col("n") > 0).groupBy("n", "k1", "k2").agg(F.min("id").alias("rep")))
+def _with_components(keys: DataFrame, docs: DataFrame, id_col: str, text_col: str, words: int, percent: int) -> DataFrame:
+    """(id, row, n, component, smallest) of every row: the class that names its component, null without words, and the smallest id there."""
+    classes = cut(keys.where(F.col("n") > 0).groupBy("n", "key").agg(F.min("id").alias("id"), F.min("row").alias("row"), F.any_value("map").alias("map")))
     largest = classes.agg(F.max("n")).first()[0] or 0
-    found = None
+    named = classes.select("key", F.col("key").alias("component"), F.col("id").alias("smallest"))
     if largest:
         edges = [a for a, _ in bands(largest, percent)]
         band = sum(((F.col("n") >= a).cast("int") for a in edges[1:]), F.lit(0))
@@ -304,53 +442,55 @@ def _with_components(keys: DataFrame, docs: DataFrame, id_col: str, text_col: st
         plan = plan_bands(counts, largest, percent)
         for i, b in enumerate(plan):
             b.sets = counts.get(i, 0)
-        found = _components(docs, classes, plan, id_col, text_col, words, percent, unique)
-    out = keys.join(classes, ["n", "k1", "k2"], "left")
-    if found is not None:
-        out = out.join(found.withColumnRenamed("node", "rep"), "rep", "left")
-        return out.withColumn("component_id", F.coalesce("component", "rep", "id"))
-    return out.withColumn("component_id", F.coalesce("rep", "id"))
-
-
-def _components(docs: DataFrame, classes: DataFrame, plan: list[Band], id_col: str, text_col: str, words: int, percent: int, unique: bool) -> DataFrame:
-    runs = _runs(docs, text_col, plan, words).join(classes, ["k1", "k2"]).where(F.col("rep").isNotNull()).select("run", "rep", "n")
-    runs = cut(runs)
+        found = _components(docs, classes, plan, id_col, text_col, words, percent)
+        in_one = found.join(classes.select(F.col("key").alias("node"), "id"), "node")
+        least = in_one.groupBy("component").agg(F.min("id").alias("least"))
+        linked = found.join(least, "component").select(F.col("node").alias("key"), F.col("component").alias("joined"), "least")
+        named = named.join(linked, "key", "left")
+        whole = F.col("joined").isNotNull()
+        named = named.select("key", F.coalesce("joined", "component").alias("component"), F.when(whole, F.col("least")).otherwise(F.col("smallest")).alias("smallest"))
+    rows = keys.select("id", "row", "n", F.when(F.col("n") > 0, F.col("key")).alias("key"))
+    return rows.join(named, "key", "left").select("id", "row", "n", "component", "smallest")
+
+
+def _components(docs: DataFrame, classes: DataFrame, plan: list[Band], id_col: str, text_col: str, words: int, percent: int) -> DataFrame:
+    """(node, component) of the classes that are linked with another."""
+    runs = cut(_runs(docs, text_col, plan, words).join(classes.select("key", "n"), "key").select("run", "key", "n"))
     company = runs.groupBy("run").agg(F.count("*").alias("members"))
-    degree = runs.join(company, "run").groupBy("rep").agg(F.sum("members").alias("degree"))
-    top = F.max_by(F.struct("rep", "n"), F.struct("degree", "n", -F.col("rep"))).alias("p")
-    pivot = cut(runs.join(degree, "rep").groupBy("run").agg(top).select("run", F.col("p.rep").alias("x"), F.col("p.n").alias("nx")))
-    first = runs.join(pivot, "run").where(F.col("rep") != F.col("x")).select("x", "nx", F.col("rep").alias("y"), F.col("n").alias("ny"))
-    first = cut(first.distinct())
-    ids = first.select(F.col("x").alias("id")).union(first.select(F.col("y").alias("id"))).distinct()
-    sets = _sets(docs, id_col, text_col, ids, words)
-    sets = cut(sets if unique else sets.dropDuplicates(["id"]))
-    links = cut(_linked(first.where(100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny")).select("x", "y"), sets, percent))
+    degree = runs.join(company, "run").groupBy("key").agg(F.sum("members").alias("degree"))
+    top = F.max(F.struct("degree", "n", "key")).alias("p")
+    pivot = cut(runs.join(degree, "key").groupBy("run").agg(top).select("run", F.col("p.key").alias("x")))
+    first = runs.join(pivot, "run").where(F.col("key") != F.col("x")).select("x", F.col("key").alias("y")).distinct()
+    first = cut(_may_link(first, classes, percent))
+    wanted = first.select(F.col("x").alias("key")).union(first.select(F.col("y").alias("key"))).distinct()
+    links = cut(_linked(first, _sets(docs, id_col, text_col, classes, wanted, words), percent))
     found = cut(components(links))
-    second = cut(_across(runs, pivot, links, found, sets, percent))
-    if second.isEmpty():
+    members = cut(_companions(runs, pivot, found))
+    suspects = cut(_suspects(_dealt(members, classes.select(F.col("key").alias("y"), "map"), "map"), percent))
+    if suspects.isEmpty():
         return found
-    return cut(components(links.union(_linked(second, sets, percent))))
+    sets = _sets(docs, id_col, text_col, classes, suspects.select(F.col("y").alias("key")).distinct(), words)
+    more = _links_within(_dealt(members.join(suspects, ["x", "y"], "left_semi"), sets.withColumnRenamed("key", "y"), "items"), percent)
+    more = cut(more)
+    return found if more.isEmpty() else cut(components(links.union(more)))
 
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, percent: int = PERCENT) -> DataFrame:
-    """``docs`` with one row of each component, that of the smallest id; texts without words all stay.
+    """``docs`` with one row of each component, that of the smallest id (one without an id comes last); texts without words all stay.
 
-    Rows are told apart by id and text, so ones that share an id (or have none) with other texts are judged by their own.
-    Texts of null id are linked with their equals alone, and give way to equals that have an id.
+    Rows are told apart by id and text: ones that share an id, or have none, with other texts are judged by their own text,
+    and of rows that agree in both one stays.
     """
-    has = F.col(id_col).isNotNull()
-    keyed = docs.withColumn("_row", F.xxhash64(has, F.col(id_col), F.col(text_col).isNull(), F.col(text_col)))
-    linking = keyed.select(F.when(has, F.col("_row")).alias("_node"), "_row", F.col(id_col).alias("_doc"), F.col(text_col).alias("_text"))
-    keys = cut(class_keys(linking, "_node", "_text", words, ("_row", "_doc")))
-    again = cut(keys.where(F.col("n") > 0).groupBy("_row").count().where("count > 1").select("_row"))
-    unique = again.isEmpty()
-    same = cut(_with_components(keys, linking, "_node", "_text", words, percent, unique).where(F.col("n") > 0))
-    own = F.when(F.col("component_id").isNull(), F.struct("n", "k1", "k2"))
-    first = same.groupBy("component_id", own.alias("own")).agg(F.min(F.struct(F.col("_doc").isNull().alias("none"), "_doc", "_row")).alias("first"))
-    gone = same.select("_row").distinct().join(first.select(F.col("first._row").alias("_row")), "_row", "left_anti")
-    left = keyed.join(gone, "_row", "left_anti")
-    if not unique:
-        left = left.join(again, "_row", "left_anti").unionByName(left.join(again, "_row", "left_semi").dropDuplicates(["_row"]))
+    keys = cut(class_keys(docs, id_col, text_col, words, percent))
+    same = cut(_with_components(keys, docs, id_col, text_col, words, percent).where(F.col("n") > 0).select("id", "row", "component"))
+    first = same.groupBy("component").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "row")).alias("first"))
+    gone = same.select("row").distinct().join(first.select(F.col("first.row").alias("row")), "row", "left_anti")
+    again = cut(same.groupBy("row").count().where("count > 1").select("row"))
+    row = "_njj_row"
+    left = docs.withColumn(row, _row_key(id_col, text_col)).join(gone.withColumnRenamed("row", row), row, "left_anti")
+    if not again.isEmpty():
+        twice = again.withColumnRenamed("row", row)
+        left = left.join(twice, row, "left_anti").unionByName(left.join(twice, row, "left_semi").dropDuplicates([row]))
     return left.select(docs.columns)
 
 
