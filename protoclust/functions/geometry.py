@@ -61,5 +61,5 @@ def ranks(d: Column, mode: str = "inclusive") -> Column:
 
 
 def winner(d: Column) -> Column:
-    """Position, from 0, of the smallest distance; the lowest position among ties."""
-    return let(d, lambda d: F.array_position(d, F.array_min(d)) - 1).cast("int")
+    """Position, from 0, of the smallest distance; the lowest position among ties. Without lambdas, so it stays in generated code."""
+    return (F.array_position(d, F.array_min(d)) - 1).cast("int")

@@ -1,7 +1,8 @@
 """Batch epochs over tables of any size: one aggregation an epoch, k rows to the driver.
 
-Two plans give the same sums. ``expr`` keeps distances, ranks and weights in generated code and sums k * (n + 1) columns in
-one global aggregate, for small codebooks; ``arrow`` lets each task sum its Arrow batches in numpy and sends k rows a task.
+Two plans give the same sums. ``arrow``, the default, lets each task sum its Arrow batches in numpy and sends k rows a task;
+``expr`` needs no Python workers: distances, ranks and weights are expressions and k * (n + 1) columns one global aggregate.
+Ranks go through lambdas there, which Spark interprets: at 60,000 points and k = 11 it takes about four times as long.
 """
 
 from __future__ import annotations
@@ -55,7 +56,7 @@ def partial_sums(pts: DataFrame, centers: list, lam: float, rank_mode: str = "in
     """Rank-weighted vector sums and masses of all points."""
     k, n = len(centers), len(centers[0])
     pts = _needed(pts)
-    if (plan or ("expr" if k * n <= 40 else "arrow")) == "expr":
+    if plan == "expr":
         m = F.col("m") if "m" in pts.columns else F.lit(1.0)
         at = pts.select("x", m.alias("m"), geometry.sq_distances(F.col("x"), centers).alias("d")).withColumn("r", geometry.ranks(F.col("d"), rank_mode))
         at = at.select("x", "m", neighborhood.rank_weight(F.col("r"), lam, shift).alias("h"))

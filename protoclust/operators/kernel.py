@@ -13,7 +13,11 @@ import numpy as np
 
 #: Rows whose distances are held at once.
 ROWS = 1 << 15
+#: Rows that a slice of a sliced epoch holds at least.
+SLICE_ROWS = 60
 TINY = 1e-300
+#: Entries of a block's matrix of dissimilarities at most.
+ROW_PAIRS = 1 << 26
 
 
 def sq_distances(x: np.ndarray, w: np.ndarray) -> np.ndarray:
@@ -96,6 +100,30 @@ def batch_ng(x, m, w, lambdas, mode: str = "inclusive", shift: str = "row", tol:
     return w
 
 
+def sliced_ng(x, m, carry: tuple | None, w, lambdas_of, epochs: int, hard: int, slices: int) -> tuple[np.ndarray, int]:
+    """(centres, rows seen): batch epochs of which all but the last ``hard`` go through the block in slices.
+
+    The centres move and the range falls after every slice, so a pass takes as many annealing steps as it has slices, at the
+    cost of one pass. Carried points (centres, masses) are in each slice with their share of the mass. The last epochs take
+    the whole block under the last range. ``lambdas_of(n)`` is the schedule over n steps; slices hold SLICE_ROWS or more, and
+    twice the carried points.
+    """
+    cx, cm = (carry[0], carry[1]) if carry is not None and len(carry[0]) else (np.empty((0, x.shape[1])), np.empty(0))
+    slices, hard = max(1, min(slices, len(x) // max(SLICE_ROWS, 2 * len(cx)))), min(hard, epochs)
+    steps, seen = (epochs - hard) * slices, 0
+    lambdas = lambdas_of(steps) or lambdas_of(1)
+    parts = [(np.vstack([x[a::slices], cx]), np.concatenate([m[a::slices], cm / slices])) for a in range(slices)]
+    for i, lam in enumerate(lambdas[:steps]):
+        xs, ms = parts[i % slices]
+        w = step(*partial_sums(xs, ms, w, lam), w)
+        seen += len(xs)
+    x, m = np.vstack([x, cx]), np.concatenate([m, cm])
+    for _ in range(hard):
+        w = step(*partial_sums(x, m, w, lambdas[-1]), w)
+        seen += len(x)
+    return w, seen
+
+
 def batch_kmeans(x, m, w, epochs: int) -> np.ndarray:
     for _ in range(epochs):
         s, n = stats(x, m, w)
@@ -171,6 +199,29 @@ class SomKernel:
     stats = staticmethod(stats)
 
 
+@dataclass(frozen=True)
+class RelationalKernel:
+    """Prototypes from dissimilarities of a block's rows alone; what is kept and carried are exemplars, rows themselves.
+
+    ``dissimilarity`` takes two blocks of rows. A block's matrix is held in memory, so patches are to be small (ROW_PAIRS).
+    """
+
+    lambdas: tuple[float, ...]
+    dissimilarity: object = sq_distances
+
+    def fit(self, x, m, w):
+        if len(x) ** 2 > ROW_PAIRS:
+            raise ValueError(f"{len(x)} rows are too many for a matrix of dissimilarities; cut the points in more patches")
+        first = self.dissimilarity(w, x).argmin(axis=1)
+        return x[relational_ng(self.dissimilarity(x, x), m, np.eye(len(x))[first], self.lambdas)[1]]
+
+    def stats(self, x, m, w):
+        """Masses of the exemplars, and these as often as that: rows of no vector space have no sums."""
+        own = self.dissimilarity(x, w).argmin(axis=1)
+        n = np.bincount(own, weights=m, minlength=len(w))
+        return w * n[:, None], n
+
+
 @dataclass(frozen=True)
 class FuzzyKernel:
     """Fuzzy k-means: memberships from inverse distances."""

@@ -117,14 +117,22 @@ def recluster(st: Stats, k: int, epochs: int | str = "sqrt") -> Stats:
     return Stats(vsum, n, np.zeros(len(n), np.int64)).live()
 
 
-HOW = {"greedy": greedy, "tree": greedy_tree, "recluster": recluster}
+def aligned(st: Stats, k: int) -> Stats:
+    """Clusters of all runs summed up by their number: for lattices, whose places mean the same in each run."""
+    if len(st) % k:
+        raise ValueError("runs of other sizes than k")
+    vsum, n = st.vsum.reshape(-1, k, st.vsum.shape[1]).sum(axis=0), st.n.reshape(-1, k).sum(axis=0)
+    return Stats(vsum, n, np.zeros(k, np.int64))
+
+
+HOW = {"greedy": greedy, "tree": greedy_tree, "recluster": recluster, "aligned": aligned}
 
 
 def midway(st: Stats, how: str, k: int, receivers: int) -> Stats:
     """What the runs of the next round receive."""
     if how == "unscaled":
         return concat(st, 1)
-    return concat(st, receivers) if how == "concat" else scaled(HOW[how](st, k), receivers)
+    return concat(st, receivers) if how == "concat" else scaled(HOW[how](st, k).live(), receivers)
 
 
 def finalize(st: Stats, k: int, how: str = "greedy") -> Stats:

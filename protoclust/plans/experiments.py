@@ -1,14 +1,13 @@
 """Many fits side by side: every setting (workers, patches, fold, merge, order, start) advances by one round in one job.
 
-A sweep of S settings costs as many jobs as its longest setting has rounds, not their sum. Rows are placed once in all
-settings and stored by round, so that a job reads its round alone.
+A sweep of S settings costs as many jobs as its longest setting has rounds, not their sum. Points are staged once, in
+folders by their place in the hashed order; a job reads the folders that its round needs and deals their rows to settings.
+A batch fit is a setting of one patch.
 """
 
 from __future__ import annotations
 
-import tempfile
 import time
-import uuid
 from dataclasses import dataclass, field
 
 import pyarrow as pa
@@ -18,8 +17,12 @@ from pyspark.sql import functions as F
 from ..functions import geometry
 from ..operators import kernel as kernels
 from ..operators.batch import masses_of, points_of
+from ..sources import tables
 from . import parallel
 
+#: Folders that points are staged in, by place in the hashed order.
+STAGES = 100
+
 OUT = "cfg int, " + ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in parallel.OUT)
 
 
@@ -43,27 +46,45 @@ def _unit(h: Column, start: int) -> Column:
     return F.conv(F.substring(h, start, 8), 16, 10).cast("long") / F.lit(float(1 << 32))
 
 
-def place(pts: DataFrame, settings: list[Setting], key: str = "row_id") -> DataFrame:
-    """A row a setting that trains on it, with (cfg, round_id, run_id); patch and fold come from other digits of a hash."""
+def stage(pts: DataFrame, key: str = "row_id") -> tuple[DataFrame, str]:
+    """Points with their place ``u`` (0 to below 1) and fold, from different digits of a hash, and the folder they are in."""
     h = F.md5(F.md5(F.col(key).cast("string")))
-    at = pts.withColumn("_u", _unit(h, 1)).withColumn("fold", F.floor(_unit(h, 9) * 10).cast("int"))
-
-    def one(i: int, s: Setting) -> Column:
-        by = F.col("_u") if s.order == "hash" else F.col("sort")
+    at = pts.withColumn("u", _unit(h, 1)).withColumn("fold", F.floor(_unit(h, 9) * 10).cast("int"))
+    path = tables.new_folder(pts.sparkSession, "sweep")
+    at.withColumn("stage", F.floor(F.col("u") * STAGES).cast("int")).repartition("stage").write.partitionBy("stage").parquet(path)
+    return pts.sparkSession.read.parquet(path), path
+
+
+def dealt(staged: DataFrame, settings: list[Setting], r: int, key: str) -> DataFrame:
+    """The rows of round ``r``: one a setting that trains on it then, with (cfg, run_id)."""
+    picks, low, high = [], 1.0, 0.0
+    for i, s in enumerate(settings):
+        first = r * s.workers
+        if first >= s.patches:
+            continue
+        last = min(first + s.workers, s.patches)
+        by = F.col("u") if s.order == "hash" else F.col("sort")
         patch = F.least(F.floor(by * s.patches), F.lit(s.patches - 1)).cast("int")
-        row = F.struct(F.lit(i).alias("cfg"), F.floor(patch / s.workers).cast("int").alias("round_id"), F.pmod(patch, F.lit(s.workers)).cast("int").alias("run_id"))
-        return row if s.fold is None else F.when(F.col("fold") != s.fold, row)
-
-    at = at.withColumn("_p", F.explode(F.array_compact(F.array(*[one(i, s) for i, s in enumerate(settings)]))))
-    return at.select("_p.cfg", "_p.round_id", "_p.run_id", key, "x", *(["m"] if "m" in pts.columns else []))
+        hit = (patch >= first) & (patch < last)
+        if s.fold is not None:
+            hit = hit & (F.col("fold") != s.fold)
+        picks.append(F.when(hit, F.struct(F.lit(i).alias("cfg"), (patch - first).cast("int").alias("run_id"))))
+        low, high = min(low, first / s.patches if s.order == "hash" else 0.0), max(high, last / s.patches if s.order == "hash" else 1.0)
+    here = staged.where(F.col("stage").between(int(low * STAGES), int(high * STAGES)))
+    here = here.withColumn("_p", F.explode(F.array_compact(F.array(*picks))))
+    return here.select("_p.cfg", "_p.run_id", key, "x", *(["m"] if "m" in staged.columns else []))
 
 
 def fit_many(pts: DataFrame, settings: list[Setting], k: int, key: str = "row_id") -> list[parallel.Fit]:
     """A fit for each setting."""
-    spark = pts.sparkSession
-    path = f"{(spark.conf.get('spark.checkpoint.dir', None) or tempfile.mkdtemp(prefix='protoclust-')).rstrip('/')}/sweep-{uuid.uuid4().hex}"
-    place(pts, settings, key).repartition("round_id", "cfg", "run_id").write.partitionBy("round_id").parquet(path)
-    staged = spark.read.parquet(path)
+    staged, path = stage(pts, key)
+    try:
+        return _advance(staged, settings, k, key)
+    finally:
+        tables.remove(pts.sparkSession, path)
+
+
+def _advance(staged: DataFrame, settings: list[Setting], k: int, key: str) -> list[parallel.Fit]:
     cfgs = [s.config(k) for s in settings]
     last = max(-(-s.patches // s.workers) for s in settings)
     stats, traces = [None] * len(settings), [[] for _ in settings]
@@ -73,7 +94,7 @@ def fit_many(pts: DataFrame, settings: list[Setting], k: int, key: str = "row_id
         carry = {i: parallel._carry(stats[i], cfgs[i], n) for i, n in runs.items()}
         merge_ms = (time.perf_counter() - began) * 1000 / len(runs)
         got: dict[int, list] = {}
-        for row in _round(staged.where(F.col("round_id") == r), carry, cfgs, key):
+        for row in _round(dealt(staged, settings, r, key), carry, cfgs, key):
             got.setdefault(row.cfg, []).append(row)
         for i, rows in got.items():
             new = parallel._stats_of(rows)
@@ -84,7 +105,7 @@ def fit_many(pts: DataFrame, settings: list[Setting], k: int, key: str = "row_id
             by_run = {x.run_id: x for x in rows}
             traces[i].append({
                 "round": r, "receivers": len(by_run), "rows": sum(x.rows for x in by_run.values()), "ms": max(x.ms for x in by_run.values()), "task_ms": sum(x.ms for x in by_run.values()), "merge_ms": merge_ms,
-                "dist_evals": sum(x.seen * k * len(cfgs[i].kernel_for(x.rows).lambdas) for x in by_run.values()) if cfgs[i].kernel is None else 0, "carry_rows": sum(x.seen - x.rows for x in by_run.values()), "mass": float(sum(x.n for x in rows)),
+                "dist_evals": sum(x.evals for x in by_run.values()), "max_block": max(x.seen for x in by_run.values()), "carry_rows": sum(x.seen - x.rows for x in by_run.values()), "mass": float(sum(x.n for x in rows)),
             })
     return [parallel._finish(st, cfg, tr) for st, cfg, tr in zip(stats, cfgs, traces, strict=True)]
 
@@ -99,13 +120,13 @@ def _round(rows: DataFrame, carry: dict, cfgs: list, key: str) -> list:
         b = part.sort_by(key).combine_chunks().to_batches()[0]
         x, m = points_of(b), masses_of(b)
         began = time.process_time()
-        w, s, n = parallel.cluster_block(x, m, carried.get(i), known[i])
+        w, s, n, evals = parallel.cluster_block(x, m, carried.get(i), known[i])
         ms = (time.process_time() - began) * 1000
         seen = len(x) + (0 if carried.get(i) is None else len(carried[i][0]))
-        out = parallel._emit(run, s, n, len(x), ms, kernels.quantization_error(x, m, w), seen)
+        out = parallel._emit(run, s, n, len(x), ms, kernels.quantization_error(x, m, w), seen, evals)
         return pa.Table.from_batches([out]).add_column(0, "cfg", pa.array([i] * len(n), pa.int32()))
 
-    out = rows.drop("round_id").groupBy("cfg", "run_id").applyInArrow(work, OUT).collect()
+    out = rows.groupBy("cfg", "run_id").applyInArrow(work, OUT).collect()
     shared.destroy()
     return sorted(out, key=lambda r: (r.cfg, r.run_id, r.proto_id))
 
@@ -137,9 +158,14 @@ def sweep(pts: DataFrame, settings: list[Setting], k: int, key: str = "row_id")
     merges. Fits share the cores here, so this is taken inside the tasks.
     """
     fits = fit_many(pts, settings, k, key)
+    total = lambda f, name: sum(t.get(name, 0) for t in f.trace)
     rows = [
-        (i, s.name, s.workers, s.patches, s.fold, len(f.trace), float(sum(t["ms"] + t.get("merge_ms", 0.0) for t in f.trace)), int(sum(t["dist_evals"] for t in f.trace)), int(sum(t["carry_rows"] for t in f.trace)))
+        (
+            i, s.name, s.workers, s.patches, s.fold, len(f.trace), 1, float(total(f, "ms") + total(f, "merge_ms")), float(total(f, "merge_ms")),
+            int(total(f, "dist_evals")), int(total(f, "carry_rows")), int(max(t["max_block"] for t in f.trace)), int(total(f, "rows")),
+        )
         for i, (s, f) in enumerate(zip(settings, fits, strict=True))
-    ]
-    runs = pts.sparkSession.createDataFrame(rows, "cfg int, name string, workers int, patches int, fold int, rounds int, path_ms double, dist_evals long, carry_rows long")
+    ]
+    names = "cfg int, name string, workers int, patches int, fold int, rounds int, scans int, path_ms double, merge_ms double, dist_evals long, carry_rows long, max_block long, trained long"
+    runs = pts.sparkSession.createDataFrame(rows, names)
     return runs.join(F.broadcast(measure(pts, settings, [f.centers for f in fits], key)), "cfg").drop("cfg")

@@ -1,10 +1,11 @@
-"""Single-pass fits in patches, one after another or many at once, by four engines of one contract.
+"""Single-pass fits in patches, one after another or many at once, by three engines of one contract.
 
 A round gives C patches to C workers; each clusters its own block of patch rows and carried pseudo-points; their statistics
 are merged and carried, scaled by the number of the next round's receivers, into every block of the next round. The last
 round's statistics are fused to k centres.
 
-``rounds``: a job a round over staged points (pruned to the round), statistics to the driver, restartable from any round.
+``rounds``: points are staged once, a folder a round, and each job reads its round alone, so the source is scanned once;
+statistics go to the driver, and a fit restarts from any round.
 ``barrier``: one job of C tasks that walk their own partition block by block and exchange statistics among themselves.
 ``expr``: distances to statistics as Catalyst expressions, a job an epoch, no Python workers.
 """
@@ -15,7 +16,7 @@ import base64
 import json
 import time
 from collections.abc import Iterator
-from dataclasses import dataclass, field, replace
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
@@ -23,20 +24,28 @@ from pyspark import BarrierTaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.pandas.types import from_arrow_type
 
 from ..functions import geometry, neighborhood
 from ..operators import kernel as kernels
 from ..operators import merge
 from ..operators.batch import masses_of, points_of
+from ..sources import tables
 from . import patching
 
-OUT = T.StructType([T.StructField("run_id", T.IntegerType()), T.StructField("proto_id", T.IntegerType()), T.StructField("vsum", T.ArrayType(T.DoubleType())), T.StructField("n", T.DoubleType()), T.StructField("rows", T.LongType()), T.StructField("ms", T.DoubleType()), T.StructField("err", T.DoubleType()), T.StructField("seen", T.IntegerType())])
-_ARROW = pa.schema([("run_id", pa.int32()), ("proto_id", pa.int32()), ("vsum", pa.list_(pa.float64())), ("n", pa.float64()), ("rows", pa.int64()), ("ms", pa.float64()), ("err", pa.float64()), ("seen", pa.int32())])
+_COLUMNS = (("run_id", pa.int32()), ("proto_id", pa.int32()), ("vsum", pa.list_(pa.float64())), ("n", pa.float64()), ("rows", pa.int64()), ("ms", pa.float64()), ("err", pa.float64()), ("seen", pa.int64()), ("evals", pa.int64()))
+_ARROW = pa.schema(_COLUMNS)
+OUT = T.StructType([T.StructField(name, from_arrow_type(kind)) for name, kind in _COLUMNS])
+#: Rows of a patch if none are given, and those beyond which a patch isn't taken: it is held by one task.
+PATCH_ROWS, MAX_ROWS = 100_000, 20_000_000
+#: Ways of a fit that hold at ten epochs a patch: the range falls along slices of a patch, a first patch is tried from several
+#: starts, and a later one also from the carried centres; the least error over rows and carried points, labels unseen, wins.
+STEADY = {"slices": 30, "starts": 2, "guard": True}
 
 
 @dataclass(frozen=True)
 class Config:
-    """How a fit runs; the defaults are those of the experiments."""
+    """How a fit runs; by default whole-patch epochs from one start, and with STEADY's options those of the experiments."""
 
     k: int
     workers: int = 1
@@ -51,6 +60,13 @@ class Config:
     seed: int = 0
     kernel: object = None
     start: tuple | None = None
+    slices: int = 1
+    starts: int = 1
+    guard: bool = False
+
+    @property
+    def steady(self) -> bool:
+        return self.kernel is None and (self.slices > 1 or self.starts > 1 or self.guard)
 
     def kernel_for(self, rows: int):
         if self.kernel is not None:
@@ -85,28 +101,55 @@ def start_centers(x: np.ndarray, carry: tuple | None, k: int, start: tuple | Non
     return w[np.arange(k) % len(w)]
 
 
-def cluster_block(x: np.ndarray, m: np.ndarray, carry: tuple | None, cfg: Config, warm: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(codebook, sums, masses) of one patch on top of the carried points."""
-    w = start_centers(x, carry, cfg.k, cfg.start, warm, cfg.seed)
+def cluster_block(x: np.ndarray, m: np.ndarray, carry: tuple | None, cfg: Config, warm: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, int]:
+    """(codebook, sums, masses, distances computed) of one patch on top of the carried points (centres, masses, runs)."""
+    if carry is not None and not len(carry[0]):
+        carry = None
+    if len(x) > MAX_ROWS:
+        raise ValueError(f"a patch of {len(x)} rows is more than a task should hold; cut the points in more patches")
+    both = (x, m) if carry is None else (np.vstack([x, carry[0]]), np.concatenate([m, carry[1]]))
+    if cfg.steady:
+        w, seen = _steady(x, m, carry, both, cfg, warm)
+        return (w, *kernels.stats(*both, w), seen * cfg.k)
     ker = cfg.kernel_for(len(x))
-    if carry is not None and len(carry[0]):
-        x, m = np.vstack([x, carry[0]]), np.concatenate([m, carry[1]])
-    w = ker.fit(x, m, w)
-    return (w, *ker.stats(x, m, w))
-
-
-def _emit(run: int, s: np.ndarray, n: np.ndarray, rows: int, ms: float, err: float, seen: int) -> pa.RecordBatch:
+    w = ker.fit(*both, start_centers(x, carry, cfg.k, cfg.start, warm, cfg.seed))
+    passes = len(ker.lambdas) if hasattr(ker, "lambdas") else getattr(ker, "epochs", 1)
+    return (w, *ker.stats(*both, w), passes * len(both[0]) * len(w))
+
+
+def _steady(x: np.ndarray, m: np.ndarray, carry: tuple | None, both: tuple, cfg: Config, warm: np.ndarray | None) -> tuple[np.ndarray, int]:
+    """(centres of least error, rows seen) of a few fits of one patch, as ``cfg`` says."""
+    epochs, seen, tried = patching.epochs_for(len(x), cfg.epochs), 0, []
+    guard = cfg.guard and carry is not None and epochs > 4
+    lambdas_of = lambda steps: neighborhood.schedule(cfg.lam0, cfg.lam_end, steps)
+    for s in range(cfg.starts if carry is None else 1):
+        w = start_centers(x, carry, cfg.k, cfg.start, warm, cfg.seed + s)
+        w, n = kernels.sliced_ng(x, m, carry, w, lambdas_of, epochs - 2 * guard, 2, cfg.slices)
+        tried.append(w)
+        seen += n
+    if guard:
+        st = merge.Stats(carry[0] * carry[1][:, None], carry[1], carry[2] if len(carry) > 2 else np.zeros(len(carry[1]), np.int64))
+        w = merge.greedy(st, cfg.k).centers()
+        if len(w) < cfg.k:
+            w = np.vstack([w, start_centers(x, None, cfg.k, None, None, cfg.seed)[: cfg.k - len(w)]])
+        tried.append(kernels.batch_kmeans(*both, w, 2))
+        seen += 2 * len(both[0])
+    if len(tried) == 1:
+        return tried[0], seen
+    return min(tried, key=lambda w: kernels.quantization_error(*both, w)), seen + len(tried) * len(both[0])
+
+
+def _emit(run: int, s: np.ndarray, n: np.ndarray, rows: int, ms: float, err: float, seen: int, evals: int) -> pa.RecordBatch:
     k = len(n)
-    return pa.RecordBatch.from_arrays(
-        [pa.array([run] * k, pa.int32()), pa.array(range(k), pa.int32()), pa.array(s.tolist(), pa.list_(pa.float64())), pa.array(n), pa.array([rows] * k, pa.int64()), pa.array([ms] * k), pa.array([err] * k), pa.array([seen] * k, pa.int32())], schema=_ARROW
-    )
+    each = [[run] * k, range(k), s.tolist(), n, [rows] * k, [ms] * k, [err] * k, [seen] * k, [evals] * k]
+    return pa.RecordBatch.from_arrays([pa.array(v, kind) for v, (_, kind) in zip(each, _COLUMNS, strict=True)], schema=_ARROW)
 
 
 def _carry(st: merge.Stats | None, cfg: Config, receivers: int) -> tuple | None:
     if st is None or not cfg.feedback:
         return None
     got = merge.midway(st, cfg.merge, cfg.k, receivers)
-    return got.centers(), got.n
+    return got.centers(), got.n, got.run
 
 
 def _finish(st: merge.Stats, cfg: Config, trace: list[dict]) -> Fit:
@@ -114,6 +157,9 @@ def _finish(st: merge.Stats, cfg: Config, trace: list[dict]) -> Fit:
     out = merge.finalize(st, cfg.k, cfg.final_merge)
     if trace:
         trace[-1]["merge_ms"] = trace[-1].get("merge_ms", 0.0) + (time.perf_counter() - start) * 1000
+    if cfg.final_merge == "aligned":  # places of a lattice: an empty one has no centre and keeps its place
+        centers = np.where(out.n[:, None] > 0, out.vsum / np.where(out.n > 0, out.n, 1.0)[:, None], np.nan)
+        return Fit(centers.tolist(), out.n.tolist(), st, trace)
     order = np.lexsort(out.centers().T[::-1])
     return Fit(out.centers()[order].tolist(), out.n[order].tolist(), st, trace)
 
@@ -128,10 +174,10 @@ def round_job(pts: DataFrame, carry: tuple | None, cfg: Config, key: str, warm:
         b = rows.to_batches()[0]
         x, m, run = points_of(b), masses_of(b), int(group[0].as_py())
         carried, earlier = shared.value
-        w, s, n = cluster_block(x, m, carried, cfg, None if earlier is None else earlier.get(run, next(iter(earlier.values()))))
+        w, s, n, evals = cluster_block(x, m, carried, cfg, None if earlier is None else earlier.get(run, next(iter(earlier.values()))))
         err = kernels.quantization_error(x, m, w)
         seen = len(x) + (0 if carried is None else len(carried[0]))
-        return pa.Table.from_batches([_emit(run, s, n, len(x), (time.perf_counter() - began) * 1000, err, seen)])
+        return pa.Table.from_batches([_emit(run, s, n, len(x), (time.perf_counter() - began) * 1000, err, seen, evals)])
 
     cols = ["run_id", key, "x", *(["m"] if "m" in pts.columns else [])]
     out = pts.select(*dict.fromkeys(cols)).groupBy("run_id").applyInArrow(work, OUT).collect()
@@ -145,21 +191,25 @@ def _stats_of(rows: list) -> merge.Stats:
 
 def _trace_row(r: int, rows: list, carry: tuple | None, cfg: Config, ms: float, merge_ms: float) -> dict:
     runs = {x.run_id: x for x in rows}
-    epochs = {c: len(cfg.kernel_for(x.rows).lambdas) if hasattr(cfg.kernel_for(x.rows), "lambdas") else getattr(cfg.kernel_for(x.rows), "epochs", 1) for c, x in runs.items()}
     return {
         "round": r, "receivers": len(runs), "rows": sum(x.rows for x in runs.values()), "carry_rows": 0 if carry is None else len(carry[0]) * len(runs),
         "carry_mass": 0.0 if carry is None else float(carry[1].sum()) * len(runs), "mass": float(sum(x.n for x in rows)), "max_block": max(x.seen for x in runs.values()),
-        "dist_evals": sum(x.seen * cfg.k * epochs[c] for c, x in runs.items()), "ms": ms, "task_ms": sum(x.ms for x in runs.values()), "merge_ms": merge_ms, "error": sum(x.err * x.rows for x in runs.values()) / max(1, sum(x.rows for x in runs.values())),
+        "dist_evals": sum(x.evals for x in runs.values()), "ms": ms, "task_ms": sum(x.ms for x in runs.values()), "merge_ms": merge_ms, "error": sum(x.err * x.rows for x in runs.values()) / max(1, sum(x.rows for x in runs.values())),
     }
 
 
 def fit_rounds(pts: DataFrame, cfg: Config, key: str = "row_id", store: str | None = None) -> Fit:
-    """A job a round. ``pts`` has round_id and run_id; staged by ``tables.stage_rounds`` each job reads its round only.
+    """A job a round. ``pts`` has round_id and run_id and is staged by ``tables.stage_rounds``, so each job reads its round only.
 
     With ``store`` the statistics of each round are written there, and rounds found there are not run again.
     """
     spark = pts.sparkSession
-    plan = {r.round_id: r.runs for r in pts.groupBy("round_id").agg(F.countDistinct("run_id").alias("runs")).collect()}
+    sizes: dict[int, dict[int, int]] = {}
+    for r in pts.groupBy("round_id", "run_id").count().collect():
+        sizes.setdefault(r.round_id, {})[r.run_id] = r["count"]
+    if (most := max((n for runs in sizes.values() for n in runs.values()), default=0)) > MAX_ROWS:
+        raise ValueError(f"a patch of {most} rows is more than a task should hold; cut the points in more patches")
+    plan = {r: len(runs) for r, runs in sizes.items()}
     st, trace, warm = None, [], None
     for r in sorted(plan):
         kept = _load(spark, store, r)
@@ -242,20 +292,20 @@ def fit_barrier(pts: DataFrame, cfg: Config, key: str = "row_id", patch_rows: in
             began, text, carry = time.perf_counter(), "", _carry(st, cfg, receivers)
             if block is not None:
                 x, m = block
-                w, s, n = cluster_block(x, m, carry, cfg)
+                w, s, n, evals = cluster_block(x, m, carry, cfg)
                 ms, err = (time.perf_counter() - began) * 1000, kernels.quantization_error(x, m, w)
                 seen = len(x) + (0 if carry is None else len(carry[0]))
-                text = json.dumps([len(x), ms, err, seen, base64.b64encode(np.hstack([s, n[:, None]]).tobytes()).decode()])
+                text = json.dumps([len(x), ms, err, seen, evals, base64.b64encode(np.hstack([s, n[:, None]]).tobytes()).decode()])
             got = [(i, json.loads(t)) for i, t in enumerate(ctx.allGather(text)) if t]
             parts = []
-            for i, (_, _, _, _, raw) in got:
+            for i, (*_, raw) in got:
                 a = np.frombuffer(base64.b64decode(raw)).reshape(cfg.k, -1)
                 parts.append(merge.Stats(a[:, :-1].copy(), a[:, -1].copy(), np.full(cfg.k, i)))
             new = merge.together(parts)
             st = new if cfg.feedback or st is None else merge.together([st, merge.Stats(new.vsum, new.n, new.run + cfg.workers * r)])
             if me == 0:
-                for (i, (rows, ms, err, seen, _)), p in zip(got, parts, strict=True):
-                    yield _emit(r * cfg.workers + i, p.vsum, p.n, rows, ms, err, seen)
+                for (i, (rows, ms, err, seen, evals, _)), p in zip(got, parts, strict=True):
+                    yield _emit(r * cfg.workers + i, p.vsum, p.n, rows, ms, err, seen, evals)
             block, r = next(blocks, None), r + 1
 
     rows = sorted(src.mapInArrow(work, OUT, barrier=True).collect(), key=lambda x: (x.run_id, x.proto_id))
@@ -263,7 +313,7 @@ def fit_barrier(pts: DataFrame, cfg: Config, key: str = "row_id", patch_rows: in
     for r in sorted({x.run_id // cfg.workers for x in rows}):
         own = [x for x in rows if x.run_id // cfg.workers == r]
         st = _stats_of(own) if cfg.feedback or st is None else merge.together([st, _stats_of(own)])
-        trace.append({"round": r, "receivers": len({x.run_id for x in own}), "rows": sum({x.run_id: x.rows for x in own}.values()), "mass": sum(x.n for x in own), "max_block": max(x.seen for x in own), "ms": max(x.ms for x in own)})
+        trace.append({"round": r, "receivers": len({x.run_id for x in own}), "rows": sum({x.run_id: x.rows for x in own}.values()), "mass": sum(x.n for x in own), "max_block": max(x.seen for x in own), "ms": max(x.ms for x in own), "dist_evals": sum({x.run_id: x.evals for x in own}.values())})
     return _finish(st, cfg, trace)
 
 
@@ -277,6 +327,8 @@ def fit_expr(pts: DataFrame, cfg: Config, key: str = "row_id") -> Fit:
 
     One aggregation an epoch with (run, prototype) as key; what moves is one row a task, run and prototype.
     """
+    if cfg.steady or cfg.kernel is not None:
+        raise ValueError("this engine runs whole-patch epochs of the rank-weighted method alone")
     spark = pts.sparkSession
     plan = {}
     for r in pts.select("round_id", "run_id").distinct().collect():
@@ -294,7 +346,7 @@ def fit_expr(pts: DataFrame, cfg: Config, key: str = "row_id") -> Fit:
         books = _starts(own, runs, carry, cfg)
         rows = own.select("run_id", "x", "m")
         if carry is not None and len(carry[0]):
-            extra = spark.createDataFrame([(c.tolist(), float(v)) for c, v in zip(*carry, strict=True)], "x array<double>, m double")
+            extra = spark.createDataFrame([(c.tolist(), float(v)) for c, v in zip(*carry[:2], strict=True)], "x array<double>, m double")
             rows = rows.unionByName(extra.crossJoin(spark.createDataFrame([(c,) for c in runs], "run_id int")).select("run_id", "x", "m"))
         count = own.groupBy("run_id").count().collect()
         sizes = {x.run_id: x["count"] for x in count}
@@ -340,10 +392,26 @@ def _epoch(rows: DataFrame, books: dict[int, np.ndarray], lam: float | None, n:
 ENGINES = {"rounds": fit_rounds, "barrier": fit_barrier, "expr": fit_expr}
 
 
-def fit_parallel_patch_ng(pts: DataFrame, k: int, workers: int, patches: int | None = None, engine: str = "rounds", key: str = "row_id", order: str = "hash", **options) -> Fit:
-    """The parallel single-pass fit; ``pts`` gets its patches here unless ``order`` is ``given``."""
+def fit_parallel_patch_ng(pts: DataFrame, k: int, workers: int, patches: int | None = None, engine: str = "rounds", key: str = "row_id", order: str = "hash", patch_rows: int = PATCH_ROWS, **options) -> Fit:
+    """The parallel single-pass fit; ``pts`` gets its patches here unless ``order`` is ``given``.
+
+    Without ``patches`` the rows are counted and cut in patches of about ``patch_rows``, so that a patch, which one task
+    holds, doesn't grow with the data. Engine ``rounds`` stages the points in the shared folder first and deletes them after.
+    """
     cfg = Config(k=k, workers=workers, **options)
-    return ENGINES[engine](patching.plan_rounds(pts, workers, patches, key, order), cfg, key=key)
+    if patches is None and order != "given":
+        patches = patching.patches_for(pts.count(), patch_rows)
+    planned = patching.plan_rounds(pts, workers, patches, key, order)
+    if engine != "rounds":
+        return ENGINES[engine](planned, cfg, key=key)
+    path = tables.new_folder(pts.sparkSession, "rounds")
+    try:
+        fit = fit_rounds(tables.stage_rounds(planned, path, key, patches), cfg, key)
+    finally:
+        tables.remove(pts.sparkSession, path)
+    for i, row in enumerate(fit.trace):
+        row["scans"] = int(i == 0)
+    return fit
 
 
 def fit_patch_ng(pts: DataFrame, k: int, patches: int, **options) -> Fit:
@@ -355,10 +423,13 @@ def fit_patch_kmeans(pts: DataFrame, k: int, patches: int, epochs: int = 10, **o
     return fit_parallel_patch_ng(pts, k, 1, patches, kernel=kernels.KMeansKernel(epochs), **options)
 
 
-def fit_parallel_patch_kmeans(pts: DataFrame, k: int, workers: int, patches: int, epochs: int = 10, restarts: int = 1, **options) -> Fit:
-    """Hard clusters in parallel patches; sensitive to its start, so of several restarts the one of least last error."""
-    fits = [fit_parallel_patch_ng(pts, k, workers, patches, kernel=kernels.KMeansKernel(epochs), seed=options.pop("seed", 0) + r, **options) for r in range(restarts)]
-    return min(fits, key=lambda f: f.trace[-1].get("error", 0.0))
+def fit_parallel_patch_kmeans(pts: DataFrame, k: int, workers: int, patches: int | None, epochs: int = 10, restarts: int = 1, seed: int = 0, **options) -> Fit:
+    """Hard clusters in parallel patches; sensitive to its start, so of several restarts the one of least error over all rows."""
+    fits = [fit_parallel_patch_ng(pts, k, workers, patches, kernel=kernels.KMeansKernel(epochs), seed=seed + r, **options) for r in range(restarts)]
+    if restarts == 1:
+        return fits[0]
+    errors = pts.agg(*[F.avg(F.array_min(geometry.sq_distances(F.col("x"), f.centers))) for f in fits]).first()
+    return fits[int(np.argmin(errors))]
 
 
 def grow(fit_once, k0: int, k_max: int, max_error: float, pts: DataFrame, key: str = "row_id") -> tuple[list[list[float]], list[dict]]:
@@ -383,7 +454,3 @@ def grow(fit_once, k0: int, k_max: int, max_error: float, pts: DataFrame, key: s
             centers[worst.w] = [v + (far if i == 0 else 0.0) for i, v in enumerate(old)]
             centers.append([v - (far if i == 0 else 0.0) for i, v in enumerate(old)])
     return centers, trace
-
-
-def with_options(cfg: Config, **changes) -> Config:
-    return replace(cfg, **changes)

@@ -85,7 +85,7 @@ def rounds_sql(workers: int, rounds: int, lams: list[float], scale: bool = True,
 
 
 def clouds(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return fixtures.clouds11(spark, sf_dir, PATCHES)
+    return fixtures.stored_clouds11(spark, sf_dir, PATCHES)
 
 
 def start(pts: DataFrame) -> list:
@@ -252,9 +252,8 @@ def q_weighted_ng(spark, sf_dir):
 
 @query()
 def q_online_ng(spark, sf_dir):
-    p = clouds(spark, sf_dir)
-    tiny = p.orderBy("row_key").limit(400)
-    return book(spark, batch.fit_online_ng(tiny, K, passes=3, key="row_key"))
+    """One row after the other, all of them once: the sequential baseline that patches take the place of."""
+    return book(spark, batch.fit_online_ng(clouds(spark, sf_dir), K, passes=1, key="row_key"))
 
 
 # statistics and application
@@ -448,12 +447,24 @@ def q_merge_concat_all(spark, sf_dir):
     return stats_rows(spark, merge.concat(_fit_all(spark, sf_dir, 3).stats, 3))
 
 
-# two-sided greedy fusion of statistics known by hand: ascending distances, each side once
-@query("SELECT proto_id::INT AS proto_id, s::DOUBLE AS s, n::DOUBLE AS n, (s / n)::DOUBLE AS center FROM (VALUES (0, 2, 4), (1, 68, 8)) v(proto_id, s, n)")
+_NEXT = f"c1 AS MATERIALIZED (SELECT 1 AS g, o - {K} - 1 AS proto_id, x1 AS c1, x2 AS c2 FROM (SELECT *, row_number() OVER (ORDER BY md5(row_key)) AS o FROM p) WHERE o > {K} AND o <= {2 * K})"
+_HALVES = "e AS MATERIALIZED (SELECT 0 AS g, row_key AS key, x1, x2, 1.0::DOUBLE AS m FROM p WHERE fold < 5), f AS MATERIALIZED (SELECT 1 AS g, row_key AS key, x1, x2, 1.0::DOUBLE AS m FROM p WHERE fold >= 5)"
+
+
+@query(f"""WITH RECURSIVE {P}, {C0}, {_NEXT}, {_HALVES}, {hard('e', 'c0', 'u')}, {hard('f', 'c1', 'v')},
+pairs AS MATERIALIZED (SELECT a.proto_id AS i, b.proto_id AS j, row_number() OVER (ORDER BY (a.s1 / a.n - b.s1 / b.n) * (a.s1 / a.n - b.s1 / b.n) + (a.s2 / a.n - b.s2 / b.n) * (a.s2 / a.n - b.s2 / b.n), a.proto_id, b.proto_id) AS o FROM u a, v b),
+taken AS (SELECT 0 AS step, -1 AS i, -1 AS j, []::BIGINT[] AS li, []::BIGINT[] AS lj UNION ALL
+  SELECT * FROM (SELECT t.step + 1, p.i, p.j, list_append(t.li, p.i), list_append(t.lj, p.j) FROM taken t, pairs p WHERE NOT list_contains(t.li, p.i) AND NOT list_contains(t.lj, p.j) ORDER BY p.o LIMIT 1))
+SELECT t.i::INT AS proto_id, round(a.s1 + b.s1, 4) AS s1, round(a.s2 + b.s2, 4) AS s2, a.n + b.n AS n FROM taken t JOIN u a ON a.proto_id = t.i JOIN v b ON b.proto_id = t.j""")
 def q_merge_greedy(spark, sf_dir):
-    st = merge.Stats(np.array([[0.0], [20.0], [2.0], [48.0]]), np.array([2.0, 2.0, 2.0, 6.0]), np.array([0, 0, 1, 1]))
-    out = merge.greedy(st, 2)
-    return spark.createDataFrame([(i, float(s[0]), float(n), float(s[0] / n)) for i, (s, n) in enumerate(zip(out.vsum, out.n, strict=True))], "proto_id int, s double, n double, center double")
+    """Hard clusters of two halves of the rows about different start rows, fused by closest pairs."""
+    p = clouds(spark, sf_dir)
+    w = [list(r.x) for r in p.select(F.md5("row_key").alias("h"), "x").orderBy("h").limit(2 * K).collect()]
+    parts = []
+    for run, (own, centers) in enumerate(((p.where("fold < 5"), w[:K]), (p.where("fold >= 5"), w[K:]))):
+        rows = apply.cluster_stats(own, centers).orderBy("proto_id").collect()
+        parts.append(merge.Stats(np.array([r.vsum for r in rows]), np.array([r.n for r in rows]), np.full(len(rows), run)))
+    return stats_rows(spark, merge.greedy(merge.together(parts), K)).drop("run_id")
 
 
 @query()
@@ -499,11 +510,15 @@ def _moment_row(spark: SparkSession, fit: parallel.Fit) -> DataFrame:
     return spark.createDataFrame([tuple(map(float, st.vsum.sum(axis=0)))], "s1 double, s2 double").select(F.round("s1", 3).alias("s1"), F.round("s2", 3).alias("s2"))
 
 
+def flagship_fit(p: DataFrame) -> parallel.Fit:
+    return parallel.fit_parallel_patch_ng(p, K, 4, PATCHES, key="row_key", order="given", **parallel.STEADY)
+
+
 @query()
 def q_parallel_ng_flagship(spark, sf_dir):
     """The parallel single-pass fit of the mixture over all its patches: centres, masses, labels, accuracy."""
     p = clouds(spark, sf_dir)
-    fit = parallel.fit_parallel_patch_ng(p, K, 4, key="row_key", order="given")
+    fit = flagship_fit(p)
     labels = spark.createDataFrame(evaluate.label_prototypes(p, fit.centers).collect(), "proto_id int, label int")  # k rows
     acc = evaluate.accuracy(p, fit.centers, labels).first().accuracy
     cb = apply.codebook(spark, fit.centers, fit.masses).join(labels, "proto_id", "left")
@@ -511,10 +526,18 @@ def q_parallel_ng_flagship(spark, sf_dir):
 
 
 @query(f"WITH {P}, {C0}, {_TRUE} SELECT round(avg((d <= 1.0)::INT), 4) AS recall FROM (SELECT t.proto_id, min(sqrt((t.c1 - c.c1) * (t.c1 - c.c1) + (t.c2 - c.c2) * (t.c2 - c.c2))) AS d FROM ct t, c0 c GROUP BY t.proto_id)")
-def q_center_recall(spark, sf_dir):
+def q_center_recall_start(spark, sf_dir):
+    """Share of the generating centres near a start row: where fits come from."""
     return spark.createDataFrame([(round(evaluate.center_recall(start(clouds(spark, sf_dir)), fixtures.CENTERS, 1.0), 4),)], "recall double")
 
 
+@query()
+def q_center_recall(spark, sf_dir):
+    """Share of the generating centres near a prototype of the parallel fit, by radius."""
+    fit = flagship_fit(clouds(spark, sf_dir))
+    return spark.createDataFrame([(r, round(evaluate.center_recall(fit.centers, fixtures.CENTERS, r), 4)) for r in (0.05, 0.1, 0.5, 1.0)], "radius double, recall double")
+
+
 @query(f"WITH {P}, {C0}, {ALL}, {distances('a', 'c0', 'z')}, o AS (SELECT key, proto_id, row_number() OVER (PARTITION BY key ORDER BY d, proto_id) AS o FROM zd), e AS (SELECT a.proto_id AS a, b.proto_id AS b FROM o a JOIN o b ON a.key = b.key AND a.o = 1 AND b.o = 2) SELECT least(a, b)::INT AS first, greatest(a, b)::INT AS second, count(*) AS n FROM e GROUP BY 1, 2")
 def q_topology(spark, sf_dir):
     p = clouds(spark, sf_dir)
@@ -537,7 +560,12 @@ def _patch_fit(spark, sf_dir, ker, k=K, workers=3, **options):
 
 @query()
 def q_som(spark, sf_dir):
-    return _patch_fit(spark, sf_dir, kernel.SomKernel((3, 4), tuple(neighborhood.schedule(2.0, 0.1, 10))), 12)
+    """A lattice of 3 by 4, spread over two deviations about the mean in all runs alike, so that runs merge place by place."""
+    x1, x2 = F.col("x")[0], F.col("x")[1]
+    m = clouds(spark, sf_dir).agg(F.avg(x1), F.avg(x2), F.stddev_pop(x1), F.stddev_pop(x2)).first()
+    lattice = tuple((m[0] + m[2] * (2 * j / 3 - 1) * 1.5, m[1] + m[3] * (i - 1) * 1.5) for i in range(3) for j in range(4))
+    som = kernel.SomKernel((3, 4), tuple(neighborhood.schedule(2.0, 0.1, 10)))
+    return _patch_fit(spark, sf_dir, som, 12, start=lattice, merge="aligned", final_merge="aligned")
 
 
 @query()
@@ -551,24 +579,22 @@ def q_parallel_patch_kmeans(spark, sf_dir):
     return book(spark, parallel.fit_parallel_patch_kmeans(p, K, 3, None, restarts=2, key="row_key", order="given").centers)
 
 
-def _block(spark, sf_dir, rows: int = 600):
-    got = clouds(spark, sf_dir).orderBy("row_key").limit(rows).collect()
-    return np.array([r.x for r in got]), np.array([r.label for r in got])
-
-
 @query()
 def q_supervised(spark, sf_dir):
-    x, y = _block(spark, sf_dir)
-    w, parts = kernel.supervised_ng(x, np.ones(len(x)), y, 11, x[:K], neighborhood.schedule(), 4.0)
-    return spark.createDataFrame([(i, *map(float, c), int(p.argmax())) for i, (c, p) in enumerate(zip(w, parts, strict=True))], "proto_id int, c1 double, c2 double, label int")
+    """Rows with their labels as eleven more dimensions, so that a prototype has a label of its own."""
+    p, beta = clouds(spark, sf_dir), 4.0
+    one = F.transform(F.sequence(F.lit(0), F.lit(10)), lambda c: F.when(c == F.col("label"), F.lit((beta / 2) ** 0.5)).otherwise(F.lit(0.0)))
+    fit = parallel.fit_parallel_patch_ng(p.withColumn("x", F.concat("x", one)), K, 4, PATCHES, key="row_key", order="given", **parallel.STEADY)
+    return spark.createDataFrame([(i, c[0], c[1], int(np.argmax(c[2:]))) for i, c in enumerate(fit.centers)], "proto_id int, c1 double, c2 double, label int")
 
 
 @query()
 def q_relational(spark, sf_dir):
-    """Clusters from dissimilarities alone, with the rows that stand for them."""
-    x, _ = _block(spark, sf_dir, 300)
-    coef, rows = kernel.relational_ng(kernel.sq_distances(x, x), np.ones(len(x)), np.eye(len(x))[:K], neighborhood.schedule())
-    return spark.createDataFrame([(i, *map(float, c @ x), int(r)) for i, (c, r) in enumerate(zip(coef, rows, strict=True))], "proto_id int, c1 double, c2 double, exemplar int")
+    """Clusters from dissimilarities alone, in patches of a thousand rows or so; exemplars are carried from round to round."""
+    p = clouds(spark, sf_dir)
+    ker = kernel.RelationalKernel(tuple(neighborhood.schedule()))
+    fit = parallel.fit_parallel_patch_ng(p.drop("patch_id"), K, 8, key="row_key", patch_rows=1000, kernel=ker, final_merge="greedy")
+    return book(spark, fit.centers)
 
 
 @query()

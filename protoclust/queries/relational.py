@@ -525,7 +525,7 @@ def q_session_30m(spark, sf_dir):
     return e.groupBy("user_id", F.session_window("ts", "30 minutes").alias("w")).agg(F.count("*").alias("n")).select("user_id", F.col("w.start").cast("timestamp_ntz").alias("since"), "n")
 
 
-@query()
+@query("SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey")
 def q_write_bucketed(spark, sf_dir):
     """A table stored in buckets by key, read back and aggregated without an exchange."""
     from ..sources.tables import write

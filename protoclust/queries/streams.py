@@ -2,16 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import assign as apply
 from ..plans import parallel
 from ..sources import fixtures
-from ..sources.tables import table
+from ..sources.tables import new_folder, table
 from ..streaming import rounds
 
 K, WORKERS, WEEKS = 5, 3, 5
@@ -35,7 +32,7 @@ def query(sql: str | None = None):
 
 def scratch(spark: SparkSession) -> str:
     """A new folder in the shared one."""
-    return f"{(spark.conf.get('spark.checkpoint.dir', None) or tempfile.mkdtemp(prefix='protoclust-')).rstrip('/')}/stream-{uuid.uuid4().hex}"
+    return new_folder(spark, "stream")
 
 
 def replay(spark: SparkSession, df: DataFrame, at: str, place) -> DataFrame:
@@ -99,7 +96,16 @@ def q_stream_dedupe(spark, sf_dir):
     return spark.read.schema("event_id long, user_id long").parquet(f"{at}/out")
 
 
-@query()
+_KINDS = ", ".join(f"(event_type = '{t}')::INT::DOUBLE" for t in fixtures.EVENT_TYPES)
+_HOUR = "hour(ts) * (2 * 3.141592653589793 / 24)"
+_POINTS = f"""p AS MATERIALIZED (SELECT event_id AS row_id, [ln(1 + greatest(coalesce(value, 0), 0))::DOUBLE, sin({_HOUR}), cos({_HOUR}), {_KINDS}, coalesce(json_extract_string(props, '$.k')::DOUBLE, 0) / 100] AS x FROM events)"""
+
+
+@query(
+    f"WITH {_POINTS}, c AS MATERIALIZED (SELECT row_number() OVER (ORDER BY md5(row_id::VARCHAR)) - 1 AS proto_id, x AS c FROM p ORDER BY md5(row_id::VARCHAR) LIMIT {K}), "
+    "d AS (SELECT row_id, proto_id, list_sum(list_transform(list_zip(x, c), lambda v: (v[1] - v[2]) * (v[1] - v[2]))) AS d FROM p, c) "
+    "SELECT row_id, proto_id::INT AS proto_id, round(d, 6) AS sq_dist FROM (SELECT *, row_number() OVER (PARTITION BY row_id ORDER BY d, proto_id) AS o FROM d) WHERE o = 1"
+)
 def q_stream_score(spark, sf_dir):
     """A stream's events with the nearest of five start centres."""
     from ..operators.batch import init_codebook

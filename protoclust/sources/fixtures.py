@@ -6,10 +6,16 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from collections.abc import Iterator
+from hashlib import sha1
+
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .tables import table
+from .tables import exists, shared_folder, table
 
 HALF = 105_000
 #: Centres of the components in units of HALF.
@@ -20,10 +26,6 @@ CENTERS = [[HALF * a / UNIT, HALF * b / UNIT] for a, b in LATTICE]
 LETTERS = "abcdefghijklmnopqrstuvwxyzäöüßéèêçñáíóú"
 
 
-def hex_int(text: Column, start: int, digits: int) -> Column:
-    return F.conv(F.substring(text, start, digits), 16, 10).cast("long")
-
-
 def clouds11(spark: SparkSession, sf_dir: str, patches: int = 100, drift: bool = False) -> DataFrame:
     """(row_key, x, label, patch_id, fold) of the mixture; patch and fold come from a second hash, free of the noise digits.
 
@@ -33,21 +35,33 @@ def clouds11(spark: SparkSession, sf_dir: str, patches: int = 100, drift: bool =
     cents = F.round(F.col("l_extendedprice") * 100).cast("long")
     key = F.md5(F.concat_ws(":", "l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", cents))
     label = F.pmod(31 * F.col("l_orderkey") + 17 * F.col("l_partkey") + 7 * F.col("l_suppkey") + F.col("l_linenumber"), F.lit(11)).cast("int")
-    at = li.select(key.alias("row_key"), label.alias("label"), F.year("l_shipdate").alias("year")).withColumn("again", F.md5("row_key"))
-    bell = lambda a: sum((hex_int(F.col("row_key"), a + 4 * i, 4) for i in range(4)), F.lit(0)) - 131_070
+    at = li.select(key.alias("row_key"), label.alias("label"), F.year("l_shipdate").alias("year"))
+    # 16 digits at a time as one signed number: its four 16-bit parts are the noise, so that a row converts three texts
+    number = lambda text, start: F.conv(F.substring(text, start, 16), 16, -10).cast("long")
+    at = at.withColumns({"_h1": number(F.col("row_key"), 1), "_h2": number(F.col("row_key"), 17), "_h3": number(F.md5("row_key"), 1)})
+    part = lambda name, i: F.shiftrightunsigned(name, 48 - 16 * i).bitwiseAND(F.lit(0xFFFF))
+    bell = lambda name: sum((part(name, i) for i in range(4)), F.lit(0)) - 131_070
     lattice = F.array(*[F.array(F.lit(a), F.lit(b)) for a, b in LATTICE])
     place = F.element_at(lattice, F.col("label") + 1)
     shift = (F.col("year") - 1992) * (HALF // 4) if drift else F.lit(0)
-    ticks = F.array((place[0] * HALF + shift + bell(1)).cast("double"), (place[1] * HALF + bell(17)).cast("double"))
+    ticks = F.array((place[0] * HALF + shift + bell("_h1")).cast("double"), (place[1] * HALF + bell("_h2")).cast("double"))
     # a bare array would be taken apart and its hash digits read again at every use of x[i]
     x = F.transform(ticks, lambda v: v / F.lit(UNIT))
     more = [F.col("year")] if drift else []
     return at.select(
         "row_key", x.alias("x"), "label",
-        F.pmod(hex_int(F.col("again"), 1, 4), F.lit(patches)).cast("int").alias("patch_id"), F.pmod(hex_int(F.col("again"), 5, 4), F.lit(10)).cast("int").alias("fold"), *more,
+        F.pmod(part("_h3", 0), F.lit(patches)).cast("int").alias("patch_id"), F.pmod(part("_h3", 1), F.lit(10)).cast("int").alias("fold"), *more,
     )
 
 
+def stored_clouds11(spark: SparkSession, sf_dir: str, patches: int = 100) -> DataFrame:
+    """``clouds11`` written once for a session to the shared folder: many scans of a fit then hash nothing."""
+    path = f"{shared_folder(spark)}/{spark.sparkContext.applicationId}-clouds11-{patches}-{sha1(sf_dir.encode()).hexdigest()[:12]}"
+    if not exists(spark, f"{path}/_SUCCESS"):
+        clouds11(spark, sf_dir, patches).write.mode("overwrite").parquet(path)
+    return spark.read.parquet(path)
+
+
 def duck_hex(text: str, start: int, digits: int) -> str:
     return f"('0x' || substr({text}, {start}, {digits}))::BIGINT"
 
@@ -65,10 +79,20 @@ def clouds11_sql(patches: int = 100) -> str:
 def letters39(spark: SparkSession, sf_dir: str, name: str = "documents", key: str = "doc_id", label: str | None = "lang") -> DataFrame:
     """(row_id, x, label): shares of the letters among a text's characters; an empty text has zeros."""
     df = table(spark, sf_dir, name)
-    low = F.lower(F.coalesce("text", F.lit("")))
-    n = F.greatest(F.length(low), F.lit(1)).cast("double")
-    share = [(F.length(low) - F.length(F.replace(low, F.lit(c), F.lit("")))).cast("double") / n for c in LETTERS]
-    return df.select(F.col(key).alias("row_id"), F.array(*share).alias("x"), (F.col(label) if label else F.lit(None).cast("string")).alias("label"))
+    rows = df.select(F.col(key).alias("row_id"), (F.col(label) if label else F.lit(None).cast("string")).alias("label"), F.coalesce("text", F.lit("")).alias("text"))
+    schema = T.StructType([rows.schema["row_id"], T.StructField("x", T.ArrayType(T.DoubleType())), rows.schema["label"]])
+    letters = np.frombuffer(LETTERS.encode("utf-32-le"), np.uint32)
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            x = np.zeros((b.num_rows, len(letters)))
+            for i, text in enumerate(b.column(2).to_pylist()):
+                codes = np.frombuffer(text.lower().encode("utf-32-le"), np.uint32)
+                x[i] = np.bincount(np.minimum(codes, 256), minlength=257)[letters] / max(len(codes), 1)
+            offsets = pa.array(np.arange(0, x.size + 1, len(letters)), pa.int32())
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.ListArray.from_arrays(offsets, pa.array(x.ravel())), b.column(1)], names=schema.names)
+
+    return rows.mapInArrow(work, schema)
 
 
 def letters39_sql(name: str = "documents", key: str = "doc_id") -> str:

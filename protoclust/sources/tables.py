@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+from functools import lru_cache
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -9,6 +13,41 @@ from pyspark.sql import types as T
 POINTS = T.StructType([T.StructField("row_id", T.StringType(), False), T.StructField("x", T.ArrayType(T.DoubleType(), False), False)])
 
 
+@lru_cache(maxsize=None)
+def _own_folder(application: str) -> str:
+    return tempfile.mkdtemp(prefix="protoclust-")
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """The session's ``spark.checkpoint.dir``; where it is unset, a temporary folder, but only if all runs on one machine."""
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        folder = _own_folder(spark.sparkContext.applicationId)
+    return folder.rstrip("/")
+
+
+def new_folder(spark: SparkSession, kind: str) -> str:
+    return f"{shared_folder(spark)}/{kind}-{uuid.uuid4().hex}"
+
+
+def _path(spark: SparkSession, path: str):
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark._jsc.hadoopConfiguration()), at
+
+
+def exists(spark: SparkSession, path: str) -> bool:
+    fs, at = _path(spark, path)
+    return fs.exists(at)
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    """Deletes a folder of working files made by ``new_folder``."""
+    fs, at = _path(spark, path)
+    fs.delete(at, True)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str, cols: list[str] | None = None) -> DataFrame:
     """One of the given tables; with ``cols`` the scan reads these only."""
     df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -44,10 +83,16 @@ def write(df: DataFrame, path: str, fmt: str = "parquet", mode: str = "error", p
         out.save(path)
 
 
-def stage_rounds(pts: DataFrame, path: str) -> DataFrame:
-    """Planned points in one folder a round, each patch in one file; reading a round prunes to its folder."""
-    patches = pts.select("patch_id").distinct().count()
-    pts.repartition(max(1, patches), "patch_id").sortWithinPartitions("patch_id", "row_id").write.mode("overwrite").partitionBy("round_id").parquet(path)
+def stage_rounds(pts: DataFrame, path: str, key: str = "row_id", patches: int | None = None) -> DataFrame:
+    """Planned points in one folder a round, each patch in one task's files; reading a round prunes to its folder.
+
+    The one scan and the one shuffle of the source that a fit needs. ``patches`` is their number if the plan knows it;
+    otherwise the session's shuffle partitions are taken, several patches each.
+    """
+    cols = dict.fromkeys(["round_id", "run_id", "patch_id", key, "x", *(["m"] if "m" in pts.columns else [])])
+    dealt = pts.select(*cols)
+    dealt = dealt.repartition(patches, "patch_id") if patches else dealt.repartition("patch_id")
+    dealt.sortWithinPartitions("patch_id", key).write.mode("overwrite").partitionBy("round_id").parquet(path)
     return pts.sparkSession.read.parquet(path)
 
 

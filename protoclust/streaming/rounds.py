@@ -18,6 +18,7 @@ from ..functions import geometry
 from ..operators import merge
 from ..operators.assign import assign
 from ..plans import parallel
+from ..sources import tables
 
 SNAPSHOT = "run_id int, patches int, rows long, waiting long, vsum array<array<double>>, n array<double>"
 _STATE = "patches int, rows long, vsum binary, n binary, held binary"
@@ -104,7 +105,7 @@ def fit_stateful(stream: DataFrame, cfg: parallel.Config, patch_rows: int, key:
 def _chain(cfg: parallel.Config, patch_rows: int):
     def on_top(x: np.ndarray, st: tuple | None) -> tuple[np.ndarray, np.ndarray]:
         carry = None if st is None else (st[0][st[1] > 0] / st[1][st[1] > 0, None], st[1][st[1] > 0])
-        _, s, n = parallel.cluster_block(x, np.ones(len(x)), carry, cfg)
+        _, s, n, _ = parallel.cluster_block(x, np.ones(len(x)), carry, cfg)
         return s, n
 
     def work(group: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
@@ -151,9 +152,10 @@ def split_late(rows: DataFrame, batch_id: int, store: str, delay: str = "1 hour"
     folder, so a replay changes nothing.
     """
     spark = rows.sparkSession
-    marks = [] if not batch_id else [r.top for r in spark.read.schema("batch long, top timestamp").parquet(f"{store}/marks").where(F.col("batch") < batch_id).select("top").collect()]
-    marks = [m for m in marks if m is not None]
-    late = (F.col("ts") < F.lit(max(marks)) - F.expr(f"interval {delay}")) if marks else F.lit(False)
+    mark = None  # each mark holds the latest time of all batches up to its own, so the one before is enough
+    if batch_id and tables.exists(spark, f"{store}/marks/part={batch_id - 1}/_SUCCESS"):
+        mark = spark.read.schema("top timestamp").parquet(f"{store}/marks/part={batch_id - 1}").first().top
+    late = (F.col("ts") < F.lit(mark) - F.expr(f"interval {delay}")) if mark is not None else F.lit(False)
     out = rows.withColumn("late", F.coalesce(late, F.lit(False)))
     out.write.mode("overwrite").partitionBy("late").parquet(f"{store}/rows/batch={batch_id}")
-    rows.agg(F.max("ts").alias("top")).select(F.lit(batch_id).cast("long").alias("batch"), "top").coalesce(1).write.mode("overwrite").parquet(f"{store}/marks/part={batch_id}")
+    rows.agg(F.max("ts").alias("top")).select(F.greatest("top", F.lit(mark).cast("timestamp")).alias("top")).coalesce(1).write.mode("overwrite").parquet(f"{store}/marks/part={batch_id}")
