@@ -2,13 +2,12 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 from protoclust.llm import decontaminate, language, mixing, ngram_join, secrets
-from protoclust.llm.common import table
+from protoclust.llm.common import shared_folder, table
 
 #: Words of a shingle and least similarity, in percent, of near-duplicates.
 WORDS, PERCENT = 5, 80
@@ -51,10 +50,10 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over ``documents``; each result is written to the shared folder and read as the next one's input."""
-    shared = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="protoclust-")
+    shared = shared_folder(spark)
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES[:-1]:
-        path = f"{shared.rstrip('/')}/pipeline-{uuid.uuid4().hex}-{name}"
+        path = f"{shared}/pipeline-{uuid.uuid4().hex}-{name}"
         stage(spark, docs, sf_dir).write.parquet(path)
         docs = spark.read.parquet(path)
     return STAGES[-1][1](spark, docs, sf_dir)

@@ -6,8 +6,9 @@ licence sentences, alone and joined with the pieces before it in its paragraph,
 sentences wrapped over lines, behind comment marks too, and those with a full stop inside are found. A joined sentence takes
 the place of all its pieces. The identifiers found, in order, with ``?`` for each stretch of other sentences, form a sequence;
 ordered licence rules (longer and more special ones first) are matched against it, each use taking its identifiers out.
+``licenses`` names the licences found in the order of the rules. A text without known sentences has an empty sequence.
 
-Only texts that hold a word every known sentence has part in are cut at all. Row by row, so rows never move.
+Each known sentence holds one of a few words, and only texts with one are cut at all. Row by row, so rows never move.
 
 Defined results: a null or empty text has no sentences and no licence; repeated rows and null ids give a row each; extra
 columns are dropped. Known sentences that no rule takes are counted in ``n_left``.
@@ -142,7 +143,7 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     empty = F.lit("")
     out = out.select(id_col, F.when(hint, names).otherwise(empty).alias("_ids"))
     short = F.regexp_replace(F.col("_ids"), r"(<\?>)+", "<?>")
-    out = out.select(id_col, short.alias("sequence"))
+    out = out.select(id_col, F.when(short.contains("<") & (short != "<?>"), short).otherwise(empty).alias("sequence"))
     left, found = F.col("sequence"), []
     for name, ids in RULES:
         rule = "".join(f"<{i}>" for i in ids)
@@ -165,7 +166,6 @@ def op6_license_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _oracle() -> str:
     keys, ids = zip(*known().items(), strict=True)
     quoted = lambda xs: "[" + ", ".join("'" + x.replace("'", "''") + "'" for x in xs) + "]"
-    hint = " OR ".join(f"contains(low, '{h}')" for h in HINTS)
     left, found = "sequence", []
     for name, rule_ids in RULES:
         rule = "".join(f"<{i}>" for i in rule_ids)
@@ -175,10 +175,10 @@ def _oracle() -> str:
 WITH k AS MATERIALIZED (SELECT map({quoted(keys)}, {quoted(ids)}) AS m),
 a AS (SELECT doc_id, translate(coalesce(text, ''), '{_UPPER}', '{_LOWER}') AS low, row_number() OVER () AS r FROM documents),
 s AS (SELECT r, unnest(string_split(regexp_replace(low, '{_BREAK}', '\\1' || chr(10), 'g'), chr(10))) AS x,
-  generate_subscripts(string_split(regexp_replace(low, '{_BREAK}', '\\1' || chr(10), 'g'), chr(10)), 1) AS i FROM a WHERE {hint}),
+  generate_subscripts(string_split(regexp_replace(low, '{_BREAK}', '\\1' || chr(10), 'g'), chr(10)), 1) AS i FROM a),
 t AS (SELECT r, i, regexp_replace(regexp_replace(x, '{_BLANKS}', ' ', 'g'), '{_ENDS}', '', 'g') AS x FROM s),
 q AS (SELECT r, string_agg('<' || coalesce((SELECT m FROM k)[x], '?') || '>', '' ORDER BY i) AS ids FROM t WHERE x <> '' GROUP BY r),
-z AS (SELECT doc_id, coalesce(regexp_replace(ids, '(<[?]>)+', '<?>', 'g'), '') AS sequence FROM a LEFT JOIN q USING (r)),
+z AS (SELECT doc_id, CASE WHEN regexp_matches(ids, '<[^?]') THEN regexp_replace(ids, '(<[?]>)+', '<?>', 'g') ELSE '' END AS sequence FROM a LEFT JOIN q USING (r)),
 f AS (SELECT *, [{", ".join(found)}] AS f FROM z)
 SELECT doc_id, len(regexp_extract_all(sequence, '<[^?<>]+>'))::BIGINT AS n_known, sequence,
   array_to_string(list_filter(list_transform(range(1, {len(found) + 1}), lambda j: CASE WHEN list_position(f, f[j]) = j THEN f[j] END), lambda v: v IS NOT NULL), ',') AS licenses,

@@ -26,6 +26,8 @@ from .common import buffers, table
 WIDTH = 64
 TILE = (32, 32)
 HASH = (8, 8)
+#: Samples of an image that are summed up at once, whatever its size.
+BAND = 1 << 18
 
 
 def write_pgm(samples: np.ndarray) -> bytes:
@@ -118,11 +120,24 @@ def grey(image: np.ndarray) -> np.ndarray:
     return image if image.ndim == 2 else (image[..., :3] @ np.array([299, 587, 114]) + 500) // 1000
 
 
+def integral_rows(image: np.ndarray, wanted: np.ndarray) -> np.ndarray:
+    """Rows ``wanted`` (ascending, 0 to the height) of the integral image, summed up in bands of about BAND samples."""
+    h, w = image.shape
+    out, last = np.zeros((len(wanted), w + 1)), np.zeros(w + 1)
+    step = max(1, BAND // max(1, w))
+    for a in range(0, h, step):
+        band = np.zeros((min(step, h - a), w + 1))
+        np.cumsum(np.cumsum(image[a : a + step], axis=0, dtype=np.float64), axis=1, out=band[:, 1:])
+        band += last
+        here = np.flatnonzero((wanted > a) & (wanted <= a + len(band)))
+        out[here] = band[wanted[here] - a - 1]
+        last = band[-1]
+    return out
+
+
 def resize_area(image: np.ndarray, height: int, width: int) -> np.ndarray:
     """Exact area means from an integral image, with fractional edges by interpolating it."""
     h, w = image.shape
-    whole = np.zeros((h + 1, w + 1))
-    np.cumsum(np.cumsum(image, axis=0, dtype=np.float64), axis=1, out=whole[1:, 1:])
 
     def at(n: int, parts: int) -> tuple[np.ndarray, np.ndarray]:
         x = np.arange(parts + 1) * (n / parts)
@@ -130,7 +145,8 @@ def resize_area(image: np.ndarray, height: int, width: int) -> np.ndarray:
         return i, x - i
 
     (i, a), (j, b) = at(h, height), at(w, width)
-    rows = whole[i] * (1 - a)[:, None] + whole[i + 1] * a[:, None]
+    low, high = integral_rows(image, i), integral_rows(image, i + 1)
+    rows = low * (1 - a)[:, None] + high * a[:, None]
     both = rows[:, j] * (1 - b) + rows[:, j + 1] * b
     return (both[1:, 1:] - both[:-1, 1:] - both[1:, :-1] + both[:-1, :-1]) * (height * width / (h * w))
 
@@ -180,9 +196,11 @@ def store(text: bytes) -> bytes:
 
 
 def describe(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    names = ["n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
-    kinds = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
-    schema = T.StructType([T.StructField(id_col, docs.schema[id_col].dataType)] + [T.StructField(n, T.LongType() if k == pa.int64() else T.StringType()) for n, k in zip(names, kinds, strict=True)])
+    """(id, digests of payload and stored image, feature, tile as NPY bytes) for every document."""
+    names = ["n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "tile"]
+    kinds = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.binary()]
+    spark_kinds = {pa.int64(): T.LongType(), pa.string(): T.StringType(), pa.binary(): T.BinaryType()}
+    schema = T.StructType([T.StructField(id_col, docs.schema[id_col].dataType)] + [T.StructField(n, spark_kinds[k]) for n, k in zip(names, kinds, strict=True)])
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -192,9 +210,10 @@ def describe(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
                 media = store(bytes(view[a:b]))
                 image = decode(media)
                 payload = image.tobytes()
-                tile = np.load(io.BytesIO(npy_tile(image)), allow_pickle=False)
-                feature = f"{image.shape[1]}x{image.shape[0]}:{difference_hash(image)}:{difference_hash(tile)}"
-                rows.append((b - a, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-WIDTH:]), len(media), hashlib.sha256(media).hexdigest(), feature))
+                tile = npy_tile(image)
+                small = np.load(io.BytesIO(tile), allow_pickle=False)
+                feature = f"{image.shape[1]}x{image.shape[0]}:{difference_hash(image)}:{difference_hash(small)}"
+                rows.append((b - a, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-WIDTH:]), len(media), hashlib.sha256(media).hexdigest(), feature, tile))
             columns = list(zip(*rows, strict=True)) if rows else [()] * len(names)
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, k) for c, k in zip(columns, kinds, strict=True))], names=schema.names)
 

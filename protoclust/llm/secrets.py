@@ -75,9 +75,10 @@ def _keeps(kind: str, m: re.Match) -> bool:
         return base62_crc(m[1]) == m[2]
     if kind == "jwt":
         try:
-            return "alg" in json.loads(base64.urlsafe_b64decode(m[1] + b"=" * (-len(m[1]) % 4)))
-        except (ValueError, TypeError, binascii.Error):
+            header = json.loads(base64.urlsafe_b64decode(m[1] + b"=" * (-len(m[1]) % 4)))
+        except (ValueError, binascii.Error, RecursionError):  # nested without end is no header
             return False
+        return isinstance(header, dict) and "alg" in header
     return True
 
 

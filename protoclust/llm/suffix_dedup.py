@@ -41,6 +41,8 @@ PIECE, GROUP_BYTES, BUCKET_HASHES = 100, 8 << 20, 1 << 20
 #: Times that a bucket's pieces are cut to what may repeat, before they are sorted.
 TRIMS = 4
 _NO_ID = -(1 << 63)
+#: The column, of a name that no document has, that holds a document's group.
+_GROUP = "_sfx_grp"
 
 _HASHES = T.StructType([T.StructField("bucket", T.IntegerType()), T.StructField("grp", T.LongType()), T.StructField("once", T.BinaryType()), T.StructField("more", T.BinaryType())])
 _AGAIN = T.StructType([T.StructField("grp", T.LongType()), T.StructField("hashes", T.BinaryType())])
@@ -344,13 +346,13 @@ def _grouped(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, in
     size = docs.select(F.sum(F.octet_length(F.col(text_col).cast("string")))).first()[0] or 0
     groups = max(1, -(-size // GROUP_BYTES))
     buckets = max(shuffle_parts(spark), -(-size // (28 * BUCKET_HASHES)))
-    return docs.withColumn("grp", F.pmod(F.xxhash64(F.col(id_col)), F.lit(groups))), groups, buckets
+    return docs.withColumn(_GROUP, F.pmod(F.xxhash64(F.col(id_col)), F.lit(groups))), groups, buckets
 
 
 def _found(at: DataFrame, buckets: int, window: int, gram: int) -> DataFrame:
-    hashes = at.groupBy("grp").applyInArrow(_hash_stage(buckets, window, gram), _HASHES)
+    hashes = at.groupBy(_GROUP).applyInArrow(_hash_stage(buckets, window, gram), _HASHES)
     again = hashes.groupBy("bucket").applyInArrow(_again_stage, _AGAIN)
-    pieces = at.groupBy("grp").cogroup(again.groupBy("grp")).applyInArrow(_piece_stage(buckets, window, gram), _PIECES)
+    pieces = at.groupBy(_GROUP).cogroup(again.groupBy("grp")).applyInArrow(_piece_stage(buckets, window, gram), _PIECES)
     return pieces.groupBy("bucket").applyInArrow(_repeat_stage(window), _GONE)
 
 
@@ -368,7 +370,7 @@ def repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", win
         columns = list(zip(*out, strict=True)) if out else [()] * 4
         return pa.table([rows.column("doc_id"), *(pa.array(c, pa.string() if isinstance(t, T.StringType) else pa.int64()) for c, (_, t) in zip(columns, names, strict=True))], names=schema.names)
 
-    out = at.groupBy("grp").cogroup(_found(at, buckets, window, gram).groupBy("grp")).applyInArrow(work, schema)
+    out = at.groupBy(_GROUP).cogroup(_found(at, buckets, window, gram).groupBy("grp")).applyInArrow(work, schema)
     return out.withColumnRenamed("doc_id", id_col)
 
 
@@ -377,8 +379,9 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     if {"doc_id", "text"} != {id_col, text_col} and {"doc_id", "text"} & ({*docs.columns} - {id_col, text_col}):
         raise ValueError("columns doc_id and text are taken by others")
     named = docs.withColumnsRenamed({id_col: "doc_id", text_col: "text"})
+    columns = named.columns
     at, _, buckets = _grouped(named, "doc_id", "text")
-    found = _found(at.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text"), "grp"), buckets, window, gram)
+    found = _found(at.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text"), _GROUP), buckets, window, gram)
 
     def work(_key: tuple, rows: pa.Table, gone: pa.Table) -> pa.Table:
         texts: list = rows.column("text").to_pylist()
@@ -386,9 +389,9 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
             if hit.any():
                 texts[i] = text[~hit].tobytes().decode("utf-8", "ignore")
         k = rows.schema.get_field_index("text")
-        return rows.set_column(k, "text", pa.array(texts, rows.schema.field(k).type)).select(named.columns)
+        return rows.set_column(k, "text", pa.array(texts, rows.schema.field(k).type)).select(columns)
 
-    out = at.groupBy("grp").cogroup(found.groupBy("grp")).applyInArrow(work, named.schema)
+    out = at.groupBy(_GROUP).cogroup(found.groupBy("grp")).applyInArrow(work, named.schema)
     return out.withColumnsRenamed({"doc_id": id_col, "text": text_col})
 
 
