@@ -229,9 +229,11 @@ def q_count_distinct(spark, sf_dir):
     return clustered_orders(spark, sf_dir).groupBy("proto_id").agg(F.countDistinct("o_custkey").alias("customers"), F.countDistinct("o_orderpriority").alias("priorities"))
 
 
-@query()
+@query(f"WITH {O} SELECT proto_id, count(DISTINCT o_custkey) AS exact, true AS near FROM o GROUP BY proto_id")
 def q_approx_distinct(spark, sf_dir):
-    return clustered_orders(spark, sf_dir).groupBy("proto_id").agg(F.approx_count_distinct("o_custkey", 0.02).alias("customers"))
+    """Whether the sketch's count is within four of its standard errors, and the exact count."""
+    both = clustered_orders(spark, sf_dir).groupBy("proto_id").agg(F.approx_count_distinct("o_custkey", 0.02).alias("about"), F.count_distinct("o_custkey").alias("exact"))
+    return both.select("proto_id", "exact", (F.abs(F.col("about") / F.col("exact") - 1) <= 0.08).alias("near"))
 
 
 @query(f"WITH {A} SELECT proto_id, round(quantile_cont(sq_dist, 0.25), 4) AS q1, round(median(sq_dist), 4) AS q2, round(quantile_cont(sq_dist, 0.9), 4) AS p90 FROM k GROUP BY proto_id")
@@ -239,9 +241,12 @@ def q_percentiles(spark, sf_dir):
     return clustered(spark, sf_dir).groupBy("proto_id").agg(r4(F.percentile("sq_dist", 0.25)).alias("q1"), r4(F.median("sq_dist")).alias("q2"), r4(F.percentile("sq_dist", 0.9)).alias("p90"))
 
 
-@query()
+@query(f"WITH {A} SELECT proto_id, round(median(sq_dist), 4) AS exact, true AS near FROM k GROUP BY proto_id")
 def q_percentile_approx(spark, sf_dir):
-    return clustered(spark, sf_dir).groupBy("proto_id").agg(F.percentile_approx("sq_dist", 0.5, 1000).alias("q2"))
+    """Whether the sketch's median lies between the exact 49th and 51st percentiles, and the exact median."""
+    d = F.col("sq_dist")
+    each = clustered(spark, sf_dir).groupBy("proto_id").agg(F.percentile_approx(d, 0.5, 1000).alias("about"), F.median(d).alias("m"), F.percentile(d, 0.49).alias("lo"), F.percentile(d, 0.51).alias("hi"))
+    return each.select("proto_id", r4("m").alias("exact"), F.col("about").between(F.col("lo"), F.col("hi")).alias("near"))
 
 
 _REGION = f"{O}, g AS (SELECT r_name, n_name, c_mktsegment, proto_id, o_orderstatus, o_totalprice FROM o JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey)"

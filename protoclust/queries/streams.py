@@ -117,6 +117,24 @@ def q_stream_score(spark, sf_dir):
     return spark.read.schema("row_id long, proto_id int, sq_dist double").parquet(f"{at}/out")
 
 
+@query(
+    "SELECT a.event_id AS click_id, b.event_id AS purchase_id FROM events a JOIN events b ON a.user_id = b.user_id "
+    "WHERE a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 DAY"
+)
+def q_stream_join(spark, sf_dir):
+    """Two streams joined: purchases within a day after a click of the same user; rows leave the state behind both watermarks."""
+    e = table(spark, sf_dir, "events", ["event_id", "user_id", "ts", "event_type"]).withColumn("ts", F.col("ts").cast("timestamp"))
+    sides = []
+    for kind in ("click", "purchase"):
+        own = e.where(F.col("event_type") == kind).select(F.col("event_id").alias(f"{kind}_id"), F.col("user_id").alias(f"{kind}_user"), "ts")
+        stream = replay(spark, own, scratch(spark), week())
+        sides.append(stream.withColumnRenamed("ts", f"{kind}_ts").withWatermark(f"{kind}_ts", "1 hour"))
+    at = scratch(spark)
+    near = F.expr("click_user = purchase_user AND purchase_ts >= click_ts AND purchase_ts <= click_ts + INTERVAL 1 DAY")
+    rounds.sink(sides[0].join(sides[1], near).select("click_id", "purchase_id"), f"{at}/out", f"{at}/ckpt").awaitTermination()
+    return spark.read.schema("click_id long, purchase_id long").parquet(f"{at}/out")
+
+
 @query()
 def q_stream_drift(spark, sf_dir):
     """One row a week: rows, error under the centres known before, and the alarm, in a fit that forgets by a half a round."""

@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .queries import core, experiments, relational, streams
+from .queries import core, experiments, relational, streams, workloads
 
-MODULES = [core, relational, experiments, streams]
+MODULES = [core, relational, experiments, streams, workloads]
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
