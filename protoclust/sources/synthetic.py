@@ -52,8 +52,7 @@ class CloudStream(SimpleDataSourceStreamReader):
         return {"at": 0}
 
     def _range(self, start: int, end: int) -> Iterator[tuple]:
-        for batch in points(start, end, self.seed):
-            yield from batch
+        return iter([row for batch in points(start, end, self.seed) for row in batch])  # Spark copies it, so no generator
 
     def read(self, start: dict) -> tuple[Iterator[tuple], dict]:
         end = min(start["at"] + self.step, self.rows)
