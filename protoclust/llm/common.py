@@ -38,6 +38,14 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def free_name(df: DataFrame, name: str) -> str:
+    """``name``, lengthened as long as ``df`` has a column of this name."""
+    taken = {c.lower() for c in df.columns}
+    while name in taken:
+        name += "_"
+    return name
+
+
 def broadcast_if(df: DataFrame, rows: int, limit: int = 50_000) -> DataFrame:
     """A broadcast hint on a side whose row count has been measured; beyond ``limit`` Spark joins by shuffle."""
     return F.broadcast(df) if rows <= limit else df

@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import blocks, cut, mix64, table
+from .common import blocks, cut, free_name, mix64, table
 
 LANGUAGES = ("de", "en", "es", "fr")
 TABLE_BITS = 14
@@ -217,9 +217,10 @@ def keep_known(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:
     other rows of the same (or no) id have their own.
     """
     parts = [x for c in ("text", "lang", "source") for x in (F.col(c).isNull(), F.col(c))]
-    keyed = docs.withColumn("_h", F.xxhash64(*parts))
-    bad = _judged(keyed, id_col, ("_h",)).where(~F.col("accepted")).select(F.col("id").alias("_id"), F.col("_h").alias("_bad")).distinct()
-    return keyed.join(bad, F.col(id_col).eqNullSafe(F.col("_id")) & (F.col("_h") == F.col("_bad")), "left_anti").select(docs.columns)
+    own, other, bad_own = free_name(docs, "_lid_row"), free_name(docs, "_lid_id"), free_name(docs, "_lid_bad")
+    keyed = docs.withColumn(own, F.xxhash64(*parts))
+    bad = _judged(keyed, id_col, (own,)).where(~F.col("accepted")).select(F.col("id").alias(other), F.col(own).alias(bad_own)).distinct()
+    return keyed.join(bad, F.col(id_col).eqNullSafe(F.col(other)) & (F.col(own) == F.col(bad_own)), "left_anti").select(docs.columns)
 
 
 def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,7 +1,7 @@
 """URL filters: rules first, then hosts split into words by a unigram Viterbi and a multinomial naive Bayes over the tokens.
 
 1. Host and path of each address; rules (host and its subdomains, path prefix) judge by the longest that fits.
-2. Words of the pages' visible text are counted over all pages: the unigram model.
+2. Words (letters and digits of any script, lowered) of the pages' visible text are counted over all pages: the unigram model.
 3. Distinct host names' labels: their substrings meet the counts in a join, and each label is split where the product of
    word shares is largest; a stretch that is no word costs a fixed share per letter.
 4. Tokens of host words and of path parts (numbers as one token). Addresses that rules judge teach two token counts; the
@@ -25,15 +25,15 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import cut, table
+from .common import broadcast_if, cut, table
 
 # The rules (verdict, host, path).
 RULES = (("block", "net", "/"), ("allow", "example.net", "/en/"), ("block", "example.com", "/de/"), ("allow", "org", "/fr/"))
-#: Longest word of a segmentation; log-share of each letter that is part of no word; least count of a word.
-LONGEST, STRAY, LEAST = 24, -12.0, 2
+#: Longest word that is looked for, as a name's label has 63 letters at most; log-share of each letter that is part of no word.
+LONGEST, STRAY = 63, -12.0
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 _TAG = re.compile(rb"<(script|style)\b.*?</\1\s*>|<[^>]*>", re.S | re.I)
-_LETTERS = re.compile(rb"[a-z0-9]+")
+_LETTERS = re.compile(r"[^\W_]+")
 
 
 def host_of(url: Column) -> Column:
@@ -63,9 +63,9 @@ def word_counts(pages: DataFrame, html_col: str = "html") -> DataFrame:
             tally: Counter = Counter()
             for html in batch.column(0).cast(pa.binary()).to_pylist():
                 if html:
-                    tally.update(_LETTERS.findall(_TAG.sub(b" ", html).lower()))
+                    tally.update(_LETTERS.findall(_TAG.sub(b" ", html).decode("utf-8", "replace").lower()))
             if tally:
-                yield pa.RecordBatch.from_arrays([pa.array([w.decode() for w in tally]), pa.array(list(tally.values()), pa.int64())], names=schema.names)
+                yield pa.RecordBatch.from_arrays([pa.array(list(tally)), pa.array(list(tally.values()), pa.int64())], names=schema.names)
 
     return pages.select(html_col).mapInArrow(work, schema).groupBy("word").agg(F.sum("n").alias("n"))
 
@@ -91,7 +91,7 @@ def viterbi(label: str, known: list[tuple[int, int, float]]) -> list[str]:
 
 def segment(labels: DataFrame, counts: DataFrame) -> DataFrame:
     """(label, words) for distinct ``label``; substrings of up to LONGEST letters meet the counts in a join."""
-    words = counts.where((F.col("n") >= LEAST) & (F.length("word") > 1))
+    words = counts.where(F.length("word").between(2, LONGEST))
     total = counts.agg(F.sum("n").cast("double").alias("total"))
     n = F.length("label")
     at = labels.select("label", F.explode_outer(F.when(n > 0, F.sequence(F.lit(1), n))).alias("start"))
@@ -117,7 +117,7 @@ def tokens(addresses: DataFrame, counts: DataFrame) -> DataFrame:
     parts = F.filter(F.split("host", r"\."), lambda x: x != "")
     hosts = addresses.select("host").distinct()
     labels = cut(hosts.select(F.explode(parts).alias("label")).distinct())
-    words = segment(labels, counts)
+    words = broadcast_if(segment(labels, counts), labels.count())  # "com" stands in very many hosts
     exploded = hosts.select("host", F.posexplode(parts).alias("i", "label")).join(words, "label")
     by_host = exploded.groupBy("host").agg(F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("i", "words"))), lambda x: x["words"])).alias("hw"))
     out = addresses.join(by_host, "host", "left")
@@ -142,7 +142,7 @@ def judge(pages: DataFrame, rules=RULES, id_col: str = "page_id", url_col: str =
     base_odds = log((rows_b + 1) / (rows_a + 1)) if rows_a + rows_b else 0.0
     odds = taught.select("token", (F.ln((F.col("b") + 1) / F.lit(b + types)) - F.ln((F.col("a") + 1) / F.lit(a + types))).alias("w"))
     open_ = at.join(seen.where(F.col("ruled").isNull()), ["host", "path"], "left_semi")
-    scored = open_.select("host", "path", F.explode("tokens").alias("token")).join(odds, "token")
+    scored = open_.select("host", "path", F.explode("tokens").alias("token")).join(broadcast_if(odds, types), "token")
     scored = scored.groupBy("host", "path").agg(F.round(F.sum("w"), 9).alias("s"))
     out = base.join(scored, ["host", "path"], "left")
     score = F.when(F.col("ruled").isNull(), F.coalesce("s", F.lit(0.0)) + F.lit(base_odds))

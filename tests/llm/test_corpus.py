@@ -1,12 +1,14 @@
 """The corpus operators against brute force, SQL twins and edge cases."""
 
+import base64
 import hashlib
 import io
+import math
 import random
 import re
 import textwrap
 import zlib
-from collections import defaultdict
+from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
@@ -238,6 +240,50 @@ def test_urls(spark):
     assert got[11].score > got[13].score
 
 
+def test_urls_brute_force(spark):
+    """Scores and verdicts of all pages from counts, splits and odds computed anew."""
+    pages = [(r.page_id, r.url, r.html) for r in spark.read.parquet(f"{TINY}/pages.parquet").collect()]
+    tally = Counter(w for _, _, html in pages if html for w in re.findall(r"[^\W_]+", re.sub(r"(?is)<(script|style)\b.*?</\1\s*>|<[^>]*>", " ", html).lower()))
+    shares = {w: math.log(n / sum(tally.values())) for w, n in tally.items() if len(w) > 1}
+
+    def parts(url):
+        m = re.match(r"(?s).*?://([^/?#]*)([^?#]*)", url or "")
+        return (re.sub("[A-Z]", lambda c: c[0].lower(), m[1]), m[2]) if m else ("", "")
+
+    def ruled(host, path):
+        fit = [(len(h + p), v) for v, h, p in url_filter.RULES if (host == h or host.endswith("." + h)) and path.startswith(p)]
+        return max(fit)[1] if fit else None
+
+    splits = {}
+    sides, classes, open_ = {"block": Counter(), "allow": Counter()}, Counter(), []
+    for i, url, _ in pages:
+        host, path = parts(url)
+        toks = []
+        for label in filter(None, host.split(".")):
+            if label not in splits:
+                known = [(x, y - x, shares[label[x:y]]) for x in range(len(label)) for y in range(x + 1, len(label) + 1) if label[x:y] in shares]
+                splits[label] = url_filter.viterbi(label, known)
+            toks += splits[label]
+        toks += ["/<n>" if re.fullmatch("[0-9]+", x) else "/" + x for x in re.split(r"[^\w]+|_", path.lower()) if x]
+        verdict = ruled(host, path)
+        if verdict:
+            classes[verdict] += 1
+            sides[verdict].update(toks)
+        else:
+            open_.append((i, toks))
+    types = len(set(sides["block"]) | set(sides["allow"]))
+    size = {v: sum(c.values()) + types for v, c in sides.items()}
+    odds = lambda t: math.log((sides["block"][t] + 1) / size["block"]) - math.log((sides["allow"][t] + 1) / size["allow"])
+    seen = set(sides["block"]) | set(sides["allow"])
+    want = {i: math.log((classes["block"] + 1) / (classes["allow"] + 1)) + sum(odds(t) for t in toks if t in seen) for i, toks in open_}
+    got = {r.page_id: r for r in url_filter.op4_url_filters(spark, TINY).collect()}
+    judged = url_filter.judge(spark.read.parquet(f"{TINY}/pages.parquet")).where("score is not null").collect()
+    assert {r.page_id for r in judged} == set(want) and len(want) > 10
+    for r in judged:
+        assert r.score == pytest.approx(want[r.page_id], abs=1e-6)
+        assert got[r.page_id].verdict == ("block" if want[r.page_id] > 1e-9 else "allow") or abs(want[r.page_id]) < 1e-6
+
+
 # 5 near-duplicates
 
 
@@ -418,6 +464,36 @@ def test_quality_edges(spark):
         assert (out.held_out == [zlib.crc32((str(int(i)) if i == i else "null").encode()) % 5 == 0 for i in out.doc_id]).all()
 
 
+def test_quality_brute_force(spark):
+    """Scores from explicit densities, determinants and inverses of the same statistics."""
+    docs = [(r.doc_id, (r.text or "").encode()) for r in spark.read.parquet(f"{SMALL}/documents.parquet").collect()]
+    labels = {}
+    for r in spark.read.parquet(f"{SMALL}/labels.parquet").collect():
+        if r.quality is not None:
+            labels[r.doc_id] = max(labels.get(r.doc_id, 0), r.quality)
+    x = {i: np.array(quality.statistics(t)) for i, t in docs}
+    train = [i for i, _ in docs if i in labels and zlib.crc32(str(i).encode()) % 5]
+    by = {c: np.array([x[i] for i in train if labels[i] == c]) for c in (0, 1)}
+    spread = {c: np.cov(v.T, bias=True) for c, v in by.items()}
+    pooled = sum(len(by[c]) * spread[c] for c in by) / len(train)
+    log = {}
+    for c, v in by.items():
+        s = (1 - quality.TO_POOLED) * spread[c] + quality.TO_POOLED * pooled
+        s = (1 - quality.TO_DIAGONAL) * s + quality.TO_DIAGONAL * np.diag(np.diag(s)) + quality.LEAST * np.eye(len(s))
+        inverse, level = np.linalg.inv(s), np.log(len(v)) - 0.5 * np.linalg.slogdet(s)[1]
+        log[c] = {i: level - 0.5 * (f - v.mean(axis=0)) @ inverse @ (f - v.mean(axis=0)) for i, f in x.items()}
+    for r in quality.op7_quality_classifier(spark, SMALL).collect():
+        want = 1 / (1 + math.exp(min(500, max(-500, (log[0][r.doc_id] - log[1][r.doc_id]) / quality.TEMPERATURE))))
+        assert r.score == pytest.approx(want, abs=1e-6) and r.predicted == int(r.score >= 0.3)
+
+
+def test_statistics_by_hand():
+    f = dict(zip(quality.NAMES, quality.statistics(b"AB cd 12\ncd !!\ncd !!\n"), strict=True))
+    assert f["log_bytes"] == pytest.approx(math.log(22)) and f["log_words"] == pytest.approx(math.log(8))
+    assert f["repeated_lines"] == pytest.approx((1 / 3) ** 0.5) and f["top_word"] == pytest.approx((3 / 7) ** 0.5)
+    assert f["symbol_ends"] == pytest.approx((2 / 7) ** 0.5) and f["capital_words"] == pytest.approx((1 / 7) ** 0.5)
+
+
 # 8 decontamination
 
 
@@ -480,6 +556,14 @@ def test_media_round_trip(spark):
     assert np.load(io.BytesIO(out[4].tile)).shape == media.TILE and out[4].width == 9
 
 
+def test_integral_in_bands(monkeypatch):
+    """A large image summed up in bands gives the same tile and hash as at once."""
+    image = np.random.default_rng(0).integers(0, 256, (5000, 64)).astype(np.uint8)
+    whole = media.npy_tile(image), media.difference_hash(image)
+    monkeypatch.setattr(media, "BAND", 640)
+    assert (media.npy_tile(image), media.difference_hash(image)) == whole
+
+
 def test_media_query(spark):
     d = docs_of(spark, edge_rows())
     texts = defaultdict(list)
@@ -491,6 +575,7 @@ def test_media_query(spark):
         r = texts[i][0]
         assert (r.n_bytes, r.payload_bytes) == (len(raw), len(payload)) and r.payload_sha256 == hashlib.sha256(payload).hexdigest()
         assert r.tail_crc32 == zlib.crc32(payload[-64:]) and r.media_bytes > len(payload)
+        assert np.load(io.BytesIO(r.tile)).shape == media.TILE
     assert texts[1][0][1:] == texts[2][0][1:] == texts[2][1][1:]
 
 
@@ -541,3 +626,104 @@ def test_language_rejects_what_fits_none(spark):
     assert not any(out[10**9 + i].accepted for i in range(len(odd)))
     assert all(out[2 * 10**9 + i].language == "xq" and out[2 * 10**9 + i].accepted for i in range(len(ours)))
     assert all(r.accepted for i, r in out.items() if i < 10**9)
+
+
+def brute_posteriors(rows, levels):
+    """{place: (language, probability)} of (declared, text, host parts..) rows, from dictionaries."""
+    langs, size = language.LANGUAGES, 1 << language.TABLE_BITS
+
+    def grams(text):
+        raw = bytes(b + 32 if 65 <= b <= 90 else b for b in (text or "").encode())
+        letter = lambda i: 0 <= i < len(raw) and (97 <= raw[i] <= 122 or raw[i] >= 128)
+        at = lambda i: raw[i] if letter(i) else 32
+        codes = [(at(i - 1) << 16) | (at(i) << 8) | at(i + 1) for i in range(len(raw)) if letter(i)]
+        return [language.mix64(np.array([c], np.uint64))[0] >> np.uint64(64 - language.TABLE_BITS) for c in codes]
+
+    each = [Counter(int(g) for g in grams(text)) for _, text, *_ in rows]
+    counts = {x: Counter() for x in langs}
+    for (declared, *_), c in zip(rows, each, strict=True):
+        if declared in counts:
+            counts[declared].update(c)
+    total = {x: sum(c.values()) + size for x, c in counts.items()}
+    ll = []
+    for c in each:
+        n = sum(c.values())
+        weight = min(n, language.EVIDENCE) / max(n, 1)
+        ll.append([weight * sum(k * math.log((counts[x][g] + 1) / total[x]) for g, k in c.items()) for x in langs])
+    best = [int(np.argmax(v)) if c else None for v, c in zip(ll, each, strict=True)]
+
+    def tally(keys):
+        out = defaultdict(lambda: np.zeros(len(langs)))
+        for key, b in zip(keys, best, strict=True):
+            if b is not None:
+                out[key][b] += 1
+        return out
+
+    smooth = lambda c, above: (c + language.SMOOTH * above) / (c.sum() + language.SMOOTH)
+    everything = tally([()] * len(rows))[()]
+    prior = [smooth(everything, np.full(len(langs), 1 / len(langs)))] * len(rows)
+    for depth in range(1, levels + 1):
+        at = tally([tuple(r[2 : 2 + depth]) for r in rows])
+        prior = [smooth(at[tuple(r[2 : 2 + depth])], p) for r, p in zip(rows, prior, strict=True)]
+    given = tally([r[0] for r in rows])
+    ends = tally([r[2] for r in rows])
+    out = {}
+    for i, r in enumerate(rows):
+        s = np.array(ll[i]) + np.log(prior[i])
+        if r[0] is not None:
+            s += np.log((given[r[0]] + 1) / (everything + language.SMOOTH))
+        if levels > 1 and r[2] is not None:
+            s += np.log((ends[r[2]] + 1) / (everything + language.SMOOTH))
+        p = np.exp(s - s.max())
+        out[i] = (langs[int(s.argmax())], float(p.max() / p.sum())) if each[i] else (None, None)
+    return out
+
+
+def test_language_brute_force(spark):
+    docs = spark.read.parquet(f"{TINY}/documents.parquet").orderBy("doc_id").collect()
+    want = brute_posteriors([(r.lang, r.text, r.source) for r in docs], 1)
+    got = {r.doc_id: r for r in language.op10_language_id(spark, TINY).collect()}
+    for i, r in enumerate(docs):
+        assert got[r.doc_id].language == want[i][0] and got[r.doc_id].probability == pytest.approx(want[i][1], abs=1e-9)
+
+
+def test_page_language_brute_force(spark):
+    pages = spark.read.parquet(f"{TINY}/pages.parquet").orderBy("page_id").collect()
+    rows = []
+    for r in pages:
+        text = re.sub(r"(?is)<(script|style)\b.*?</\1\s*>|<[^>]*>", " ", r.html or "")
+        declared = re.search(r"""(?is)<html[^>]*\slang\s*=\s*["']?([a-z]+)""", r.html or "")
+        host = re.search(r"://([^/?#]*)", r.url or "")
+        host = host[1].lower() if host and host[1] else None
+        bits = host.split(".") if host else []
+        rows.append((declared[1].lower() if declared else None, text, bits[-1] if bits else None, ".".join(bits[-2:]) if bits else None, host))
+    want = brute_posteriors(rows, 3)
+    got = {r.page_id: r for r in language.op10_language_id_pages(spark, TINY).collect()}
+    for i, r in enumerate(pages):
+        assert got[r.page_id].language == want[i][0] and got[r.page_id].probability == pytest.approx(want[i][1], abs=1e-9)
+
+
+def test_language_without_declaration(spark):
+    """Documents whose declaration is hidden, and which taught nothing, get the language they had declared."""
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", "text", "lang", "source")
+    hidden = docs.withColumn("lang", F.when(F.col("doc_id") % 2 == 0, F.col("lang")))
+    out = language.identify_documents(hidden).where("doc_id % 2 = 1").join(docs.select("doc_id", "lang"), "doc_id").where("length(lang) = 2").toPandas()
+    assert len(out) > 400 and (out.language == out.lang).mean() > 0.99
+
+
+def test_working_names_stay_free(spark):
+    """Columns named like the operators' own come through untouched."""
+    names = ("_njj_row", "_lid_row", "_lid_id", "_lid_bad", "row", "component", "_sfx_grp_")
+    d = docs_of(spark, edge_rows()).withColumns({n: F.lit(f"own {n}") for n in names})
+    for out in (ngram_join.keep_first(d), language.keep_known(d)):
+        assert out.columns == d.columns
+        assert {tuple(r[n] for n in names) for r in out.collect()} == {tuple(f"own {n}" for n in names)}
+
+
+def test_headers_nested_without_end():
+    deep = base64.urlsafe_b64encode(b'{"a":' + b"[" * 200000).rstrip(b"=")
+    listed = base64.urlsafe_b64encode(b'["alg"]').rstrip(b"=")
+    good = base64.urlsafe_b64encode(b'{"alg":"none"}').rstrip(b"=")
+    machine = secrets.automaton()
+    kinds = lambda head: [k for _, _, k in secrets.find(b"x " + head + b".abc.def y", machine) if secrets.KINDS[k] == "jwt"]
+    assert not kinds(deep) and not kinds(listed) and kinds(good)
