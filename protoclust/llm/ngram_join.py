@@ -42,6 +42,8 @@ from .shingles import set_keys, shingle_sets
 WORDS, PERCENT = 4, 85
 #: Signatures of a bucket.
 BUCKET_SIGNATURES = 1 << 20
+#: Bytes of a signature that are kept beside its bucket.
+SIGNATURE_BYTES = 6
 #: Bytes of maps or sets, and members, of a block that a task holds; a task has two blocks at most.
 GROUP_BYTES, GROUP_ROWS = 8 << 20, 2048
 #: Cells of a set's parity map for each element that a linked set may differ in.
@@ -186,16 +188,20 @@ def class_keys(docs: DataFrame, id_col: str, text_col: str, words: int, percent:
 
 
 def _runs(docs: DataFrame, text_col: str, plan: list[Band], words: int) -> DataFrame:
-    """(run, key): classes that share a signature; runs of the same classes are one."""
+    """(run, head): classes, by the first half of their name, that share a signature; runs of the same classes are one.
+
+    What moves is 6 bytes a signature, beside 12 for a class and bucket. Heads and cut signatures that fall together only
+    make more candidates.
+    """
     spark = docs.sparkSession
     edges = np.array([b.low for b in plan] + [plan[-1].high])
     about = sum(2 * b.signatures() * b.sets for b in plan)
     buckets = max(shuffle_parts(spark), int(about // BUCKET_SIGNATURES))
-    blob = T.StructType([T.StructField("bucket", T.IntegerType())] + [T.StructField(c, T.BinaryType()) for c in ("sig", "owner", "k1", "k2")])
+    blob = T.StructType([T.StructField("bucket", T.IntegerType())] + [T.StructField(c, T.BinaryType()) for c in ("sig", "count", "head")])
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sig, owner, k1, k2 = [], [], [], []
+            sig, owner, head = [], [], []
             base, seen = 0, set()
             for _, _, raw, off in blocks(batch, "text"):
                 values, at = shingle_sets(raw, off, words)
@@ -216,37 +222,33 @@ def _runs(docs: DataFrame, text_col: str, plan: list[Band], words: int) -> DataF
                     s, o = signatures(own, size[pick], plan[g], g)
                     sig.append(s)
                     owner.append((base + pick[o]).astype(np.int32))
-                k1.append(a)
-                k2.append(b)
+                head.append(a)
                 base += len(size)
             if not sig:
                 continue
-            sig, owner, k1, k2 = (np.concatenate(x) for x in (sig, owner, k1, k2))
+            sig, owner, head = (np.concatenate(x) for x in (sig, owner, head))
             to = (sig % np.uint64(buckets)).astype(np.int32)
-            order = np.lexsort((sig, to)) if buckets > 1 else np.argsort(sig)
+            order = np.lexsort((owner, to))
+            sig = sig.view(np.uint8).reshape(-1, 8)[:, :SIGNATURE_BYTES]
             edge = np.searchsorted(to[order], np.arange(buckets + 1))
             rows = []
             for j in np.flatnonzero(np.diff(edge)).tolist():
                 k = order[edge[j] : edge[j + 1]]
-                used, small = np.unique(owner[k], return_inverse=True)
-                rows.append((j, sig[k].tobytes(), small.astype(np.int32).tobytes(), k1[used].tobytes(), k2[used].tobytes()))
+                used, count = np.unique(owner[k], return_counts=True)
+                rows.append((j, sig[k].tobytes(), count.astype(np.uint32).tobytes(), head[used].tobytes()))
             for x in range(0, len(rows), 64):
                 part = list(zip(*rows[x : x + 64], strict=True))
                 yield pa.RecordBatch.from_arrays([pa.array(part[0], pa.int32()), *(pa.array(c, pa.binary()) for c in part[1:])], names=blob.names)
 
-    out = T.StructType([T.StructField("run", T.LongType()), T.StructField("key", T.BinaryType())])
+    out = T.StructType([T.StructField("run", T.LongType()), T.StructField("head", T.BinaryType())])
 
     def gather(_key: tuple, rows: pa.Table) -> pa.Table:
-        parts = [[np.frombuffer(x, t) for x in rows.column(c).to_pylist()] for c, t in (("sig", np.uint64), ("owner", np.int32), ("k1", np.uint64), ("k2", np.uint64))]
-        shift = np.cumsum([0] + [len(x) for x in parts[2]])
-        sig = np.concatenate(parts[0])
-        owner = np.concatenate([o + s for o, s in zip(parts[1], shift, strict=False)])
-        k1, k2 = np.concatenate(parts[2]), np.concatenate(parts[3])
-        _, sets = np.unique(np.stack([k1, k2]), axis=1, return_inverse=True)
-        sets = sets.reshape(-1)
-        where = np.zeros(sets.max() + 1, np.int64)
-        where[sets] = np.arange(len(sets))
-        member = sets[owner]
+        short, count, head = (np.concatenate([np.frombuffer(x, t) for x in rows.column(c).to_pylist()]) for c, t in (("sig", np.uint8), ("count", np.uint32), ("head", np.uint64)))
+        sig = np.zeros((len(short) // SIGNATURE_BYTES, 8), np.uint8)
+        sig[:, :SIGNATURE_BYTES] = short.reshape(-1, SIGNATURE_BYTES)
+        sig = sig.view(np.uint64).reshape(-1)
+        head, sets = np.unique(head, return_inverse=True)
+        member = np.repeat(sets, count)
         order = np.lexsort((member, sig))
         sig, member = sig[order], member[order]
         keep = np.concatenate([[True], (sig[1:] != sig[:-1]) | (member[1:] != member[:-1])])
@@ -258,12 +260,10 @@ def _runs(docs: DataFrame, text_col: str, plan: list[Band], words: int) -> DataF
         if not len(size):
             return pa.table([pa.array([], pa.int64()), pa.array([], pa.binary())], names=out.names)
         start = np.cumsum(size) - size
-        key = mix64(k1[where[member]] ^ np.uint64(0xA0761D6478BD642F)) + k2[where[member]]
-        name = mix64(np.add.reduceat(mix64(key), start) + size.astype(np.uint64))
+        name = mix64(np.add.reduceat(mix64(head[member] ^ np.uint64(0xA0761D6478BD642F)), start) + size.astype(np.uint64))
         _, one = np.unique(name, return_index=True)
         take = np.isin(np.repeat(np.arange(len(size)), size), one)
-        got = where[member[take]]
-        return pa.table([pa.array(np.repeat(name, size)[take].view(np.int64)), _key_column(k1[got], k2[got])], names=out.names)
+        return pa.table([pa.array(np.repeat(name, size)[take].view(np.int64)), _binary(head[member[take]], 8)], names=out.names)
 
     return docs.select(_text(text_col)).mapInArrow(emit, blob).groupBy("bucket").applyInArrow(gather, out).distinct()
 
@@ -455,7 +455,8 @@ def _with_components(keys: DataFrame, docs: DataFrame, id_col: str, text_col: st
 
 def _components(docs: DataFrame, classes: DataFrame, plan: list[Band], id_col: str, text_col: str, words: int, percent: int) -> DataFrame:
     """(node, component) of the classes that are linked with another."""
-    runs = cut(_runs(docs, text_col, plan, words).join(classes.select("key", "n"), "key").select("run", "key", "n"))
+    named = classes.select(F.substring("key", 1, 8).alias("head"), "key", "n")
+    runs = cut(_runs(docs, text_col, plan, words).join(named, "head").select("run", "key", "n"))
     company = runs.groupBy("run").agg(F.count("*").alias("members"))
     degree = runs.join(company, "run").groupBy("key").agg(F.sum("members").alias("degree"))
     top = F.max(F.struct("degree", "n", "key")).alias("p")
