@@ -106,10 +106,10 @@ def sliced_ng(x, m, carry: tuple | None, w, lambdas_of, epochs: int, hard: int,
     The centres move and the range falls after every slice, so a pass takes as many annealing steps as it has slices, at the
     cost of one pass. Carried points (centres, masses) are in each slice with their share of the mass. The last epochs take
     the whole block under the last range. ``lambdas_of(n)`` is the schedule over n steps; slices hold SLICE_ROWS or more, and
-    twice the carried points.
+    four times the carried points.
     """
     cx, cm = (carry[0], carry[1]) if carry is not None and len(carry[0]) else (np.empty((0, x.shape[1])), np.empty(0))
-    slices, hard = max(1, min(slices, len(x) // max(SLICE_ROWS, 2 * len(cx)))), min(hard, epochs)
+    slices, hard = max(1, min(slices, len(x) // max(SLICE_ROWS, 4 * len(cx)))), min(hard, epochs)
     steps, seen = (epochs - hard) * slices, 0
     lambdas = lambdas_of(steps) or lambdas_of(1)
     parts = [(np.vstack([x[a::slices], cx]), np.concatenate([m[a::slices], cm / slices])) for a in range(slices)]

@@ -40,7 +40,8 @@ OUT = T.StructType([T.StructField(name, from_arrow_type(kind)) for name, kind in
 PATCH_ROWS, MAX_ROWS = 100_000, 20_000_000
 #: Ways of a fit that hold at ten epochs a patch: the range falls along slices of a patch, a first patch is tried from several
 #: starts, and a later one also from the carried centres; the least error over rows and carried points, labels unseen, wins.
-STEADY = {"slices": 30, "starts": 2, "guard": True}
+#: The range ends at a tenth, where a second rank already weighs nothing, so that no steps are spent below.
+STEADY = {"slices": 30, "starts": 2, "guard": True, "lam_end": 0.1}
 
 
 @dataclass(frozen=True)

@@ -14,7 +14,7 @@ from ..sources import features, fixtures
 
 K, PATCHES, WORKERS, FOLDS = 11, 20, (1, 2, 3, 4, 5, 6), 10
 #: The batch baseline: 15 epochs over all rows as one patch, annealed along slices like the patches.
-BATCH = {"epochs": 15, "slices": STEADY["slices"], "starts": STEADY["starts"]}
+BATCH = {"epochs": 15, "slices": STEADY["slices"], "starts": STEADY["starts"], "lam_end": STEADY["lam_end"]}
 QUERIES: dict = {}
 ORACLES: dict = {}
 

@@ -5,6 +5,8 @@ Each query is a DataFrame plan; its twin is DuckDB SQL over the same tables.
 
 from __future__ import annotations
 
+import re
+
 import math
 
 from pyspark.sql import functions as F
@@ -535,6 +537,7 @@ def q_write_bucketed(spark, sf_dir):
     """A table stored in buckets by key, read back and aggregated without an exchange."""
     from ..sources.tables import write
 
-    write(table(spark, sf_dir, "orders", ["o_custkey", "o_totalprice"]), "protoclust_orders_by_customer", mode="overwrite", bucket_by=(8, "o_custkey"))
-    return spark.table("protoclust_orders_by_customer").groupBy("o_custkey").agg(F.count("*").alias("n"))
+    name = "protoclust_orders_" + re.sub("[^0-9a-z]", "_", spark.sparkContext.applicationId.lower())  # folders of other sessions may be left over
+    write(table(spark, sf_dir, "orders", ["o_custkey", "o_totalprice"]), name, mode="overwrite", bucket_by=(8, "o_custkey"))
+    return spark.table(name).groupBy("o_custkey").agg(F.count("*").alias("n"))
 
