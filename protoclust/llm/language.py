@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import blocks, cut, free_name, mix64, table
+from .common import blocks, broadcast_if, cut, free_name, mix64, table
 
 LANGUAGES = ("de", "en", "es", "fr")
 TABLE_BITS = 14
@@ -134,8 +134,8 @@ def _smoothed(counts: Column, above: Column) -> Column:
 def fuse(seen: DataFrame, levels: list[str], suffix: str | None = "suffix", languages=LANGUAGES) -> DataFrame:
     """Adds ``posterior`` (by language), ``language``, ``probability`` and ``accepted`` to rows of ``text_evidence``.
 
-    ``levels``: columns of the host's hierarchy, general ones first. Small tables of counts are joined on, by broadcast
-    where Spark finds them small.
+    ``levels``: columns of the host's hierarchy, general ones first. Tables of counts, a row a value, are joined on, by
+    broadcast up to a number of rows that is counted first: values may be hot.
     """
     langs = len(languages)
     seen = cut(seen.withColumn("best", F.when(F.col("letters") > 0, _argmax(F.col("ll")))))
@@ -154,7 +154,8 @@ def fuse(seen: DataFrame, levels: list[str], suffix: str | None = "suffix", lang
             table_ = counts.join(table_.withColumnsRenamed({level_: f"_{level_}" for level_ in on[:-1]}), [F.col(x).eqNullSafe(F.col(f"_{x}")) for x in on[:-1]]).drop(*[f"_{x}" for x in on[:-1]])
         table_ = table_.select(*on, _smoothed(F.col("c"), F.col(f"p{i}")).alias(f"p{i + 1}"))
     if table_ is not None:
-        host = table_.withColumnsRenamed({x: f"_{x}" for x in levels}).withColumnRenamed(f"p{len(levels)}", "host_p")
+        host = cut(table_.withColumnsRenamed({x: f"_{x}" for x in levels}).withColumnRenamed(f"p{len(levels)}", "host_p"))
+        host = broadcast_if(host, host.count())
         out = out.join(host, [F.col(x).eqNullSafe(F.col(f"_{x}")) for x in levels], "left").drop(*[f"_{x}" for x in levels])
     else:
         out = out.withColumn("host_p", F.col("p0"))
@@ -163,7 +164,8 @@ def fuse(seen: DataFrame, levels: list[str], suffix: str | None = "suffix", lang
         share = _counts(seen.where(F.col(name).isNotNull()), [name], langs).crossJoin(F.broadcast(prior.select("c0")))
         # of the texts of a language, the share that has this value, against an even chance for values never met
         given = F.zip_with("c", "c0", lambda c, n: F.ln((c + 1.0) / (n + SMOOTH)))
-        out = out.join(share.select(F.col(name).alias(f"_{name}"), given.alias(f"{name}_l")), F.col(name) == F.col(f"_{name}"), "left").drop(f"_{name}")
+        share = cut(share.select(F.col(name).alias(f"_{name}"), given.alias(f"{name}_l")))
+        out = out.join(broadcast_if(share, share.count()), F.col(name) == F.col(f"_{name}"), "left").drop(f"_{name}")
         parts.append(F.coalesce(F.col(f"{name}_l"), zero))
     score = parts[0]
     for p in parts[1:]:
@@ -220,6 +222,8 @@ def keep_known(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:
     own, other, bad_own = free_name(docs, "_lid_row"), free_name(docs, "_lid_id"), free_name(docs, "_lid_bad")
     keyed = docs.withColumn(own, F.xxhash64(*parts))
     bad = _judged(keyed, id_col, (own,)).where(~F.col("accepted")).select(F.col("id").alias(other), F.col(own).alias(bad_own)).distinct()
+    bad = cut(bad)
+    bad = broadcast_if(bad, bad.count())
     return keyed.join(bad, F.col(id_col).eqNullSafe(F.col(other)) & (F.col(own) == F.col(bad_own)), "left_anti").select(docs.columns)
 
 

@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import blocks, broadcast_if, cut, mix64, mix64_int, shuffle_parts, table
+from .common import blocks, broadcast_if, cut, free_name, mix64, mix64_int, shuffle_parts, table
 from .components import components
 from .shingles import set_keys, shingle_sets
 
@@ -48,7 +48,7 @@ SIGNATURE_BYTES = 6
 GROUP_BYTES, GROUP_ROWS = 8 << 20, 2048
 #: Cells of a set's parity map for each element that a linked set may differ in.
 CELLS = 16
-#: Row keys (8 bytes each) that are broadcast to fetch sets; beyond them the texts are joined by shuffle.
+#: Row keys (8 bytes each) that are broadcast to fetch or drop rows; beyond them the texts are joined by shuffle.
 BROADCAST_ROWS = 1_000_000
 
 
@@ -487,10 +487,13 @@ def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     first = same.groupBy("component").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "row")).alias("first"))
     gone = same.select("row").distinct().join(first.select(F.col("first.row").alias("row")), "row", "left_anti")
     again = cut(same.groupBy("row").count().where("count > 1").select("row"))
-    row = "_njj_row"
+    gone = cut(gone)
+    gone = broadcast_if(gone, gone.count(), BROADCAST_ROWS)
+    row = free_name(docs, "_njj_row")
     left = docs.withColumn(row, _row_key(id_col, text_col)).join(gone.withColumnRenamed("row", row), row, "left_anti")
-    if not again.isEmpty():
-        twice = again.withColumnRenamed("row", row)
+    repeated = again.count()
+    if repeated:
+        twice = broadcast_if(again.withColumnRenamed("row", row), repeated, BROADCAST_ROWS)
         left = left.join(twice, row, "left_anti").unionByName(left.join(twice, row, "left_semi").dropDuplicates([row]))
     return left.select(docs.columns)
 
