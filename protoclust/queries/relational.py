@@ -5,9 +5,8 @@ Each query is a DataFrame plan; its twin is DuckDB SQL over the same tables.
 
 from __future__ import annotations
 
-import re
-
 import math
+import re
 
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
