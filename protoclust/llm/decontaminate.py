@@ -1,7 +1,8 @@
 """Benchmark decontamination: a generalised suffix automaton over the words of the test items, fed with training words.
 
-The automaton of all items is built once on the driver (in blocks of ITEM_WORDS words, so that what is broadcast has a
-bound) and each text is streamed through it. The state and matched length at a word give the longest suffix that occurs in
+The automaton of all items is built once on the driver, in blocks of ITEM_WORDS words, so that what is broadcast has a
+bound. Several automata are sent as bytes, and a Python worker holds one at a time, running CHUNK_BYTES of texts through it
+before the next. Each text is streamed through. The state and matched length at a word give the longest suffix that occurs in
 an item. A matched length of 13 or more marks those words and names the items that hold the last 13 of them; an item of
 fewer words is marked where it occurs as a whole.
 
@@ -12,7 +13,8 @@ benchmark hits nothing; extra columns are kept by ``clean``.
 
 from __future__ import annotations
 
-import hashlib
+import pickle
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,6 +30,8 @@ WINDOW = 13
 COVER = 20
 #: Words of the items in one automaton; more items make more automata, each run over all texts.
 ITEM_WORDS = 1_000_000
+#: Bytes of texts that several automata take in turn.
+CHUNK_BYTES = 32 << 20
 
 _TO_WORDS = bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c <= 57 or 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
 
@@ -150,8 +154,45 @@ def merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out]
 
 
+_HELD: dict = {}
+
+
+def _machine(name: str, sent) -> Automaton:
+    """The automaton of a broadcast; a worker keeps the last one only."""
+    if _HELD.get("name") != name:
+        _HELD.clear()
+        _HELD.update(name=name, machine=pickle.loads(sent.value))
+    return _HELD["machine"]
+
+
+def _matches(batches: Iterator[pa.RecordBatch], column: int, machines: list) -> Iterator[tuple[pa.RecordBatch, list]]:
+    """Each batch with (words, hit stretches of all automata, items) of its texts, in order."""
+
+    def run(chunk: list[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatch, list]]:
+        found = [[(0, [], set())] * b.num_rows for b in chunk]
+        for name, sent in machines:
+            machine = _machine(name, sent)
+            for b, rows in zip(chunk, found, strict=True):
+                raw, off = buffers(b.column(column))
+                view = memoryview(raw)
+                for i, (x, y) in enumerate(zip(off[:-1].tolist(), off[1:].tolist(), strict=True)):
+                    words = words_of(bytes(view[x:y]))
+                    spans, names = machine.match(words)
+                    rows[i] = (len(words), rows[i][1] + spans, rows[i][2] | names)
+        yield from zip(chunk, found, strict=True)
+
+    chunk, size = [], 0
+    for b in batches:
+        chunk.append(b)
+        size += b.column(column).nbytes
+        if len(machines) == 1 or size >= CHUNK_BYTES:
+            yield from run(chunk)
+            chunk, size = [], 0
+    yield from run(chunk)
+
+
 def _automata(benchmark: DataFrame, window: int) -> list:
-    """One broadcast automaton for each block of items."""
+    """(name, broadcast bytes) of an automaton for each block of items."""
     spark = benchmark.sparkSession
     rows = benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("null")), F.coalesce(F.col("text").cast("string"), F.lit("")))
     out, block, size = [], [], 0
@@ -160,10 +201,11 @@ def _automata(benchmark: DataFrame, window: int) -> list:
         block.append(item)
         size += len(words_of(item[1]))
         if size >= ITEM_WORDS:
-            out.append(spark.sparkContext.broadcast(Automaton(block, window)))
+            out.append(Automaton(block, window))
+            out[-1] = (uuid.uuid4().hex, spark.sparkContext.broadcast(pickle.dumps(out[-1])))
             block, size = [], 0
     if block or not out:
-        out.append(spark.sparkContext.broadcast(Automaton(block, window)))
+        out.append((uuid.uuid4().hex, spark.sparkContext.broadcast(pickle.dumps(Automaton(block, window)))))
     return out
 
 
@@ -182,20 +224,10 @@ def hits(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col
     kind = pa.list_(pa.struct([("first", pa.int64()), ("end", pa.int64())]))
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            n_words, spans, items = [], [], []
-            raw, off = buffers(batch.column(1))
-            view = memoryview(raw)
-            for a, b in zip(off[:-1].tolist(), off[1:].tolist(), strict=True):
-                words = words_of(bytes(view[a:b]))
-                found, names = [], set()
-                for m in machines:
-                    s, k = m.value.match(words)
-                    found += s
-                    names |= k
-                n_words.append(len(words))
-                spans.append([{"first": x, "end": y} for x, y in merged(found)])
-                items.append(sorted(names))
+        for batch, found in _matches(batches, 1, machines):
+            n_words = [n for n, _, _ in found]
+            spans = [[{"first": x, "end": y} for x, y in merged(s)] for _, s, _ in found]
+            items = [sorted(names) for _, _, names in found]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n_words, pa.int64()), pa.array(spans, kind), pa.array(items, pa.list_(pa.string()))], names=schema.names)
 
     return docs.select(id_col, text_col).mapInArrow(work, schema)
@@ -207,20 +239,15 @@ def clean(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", window:
     names = docs.columns
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            k = names.index(text_col)
-            raw, off = buffers(batch.column(k))
-            view, keep, texts = memoryview(raw), [], {}
-            for i, (a, b) in enumerate(zip(off[:-1].tolist(), off[1:].tolist(), strict=True)):
-                text = bytes(view[a:b])
-                words, found = words_of(text), []
-                for m in machines:
-                    found += m.value.match(words)[0]
-                spans = merged(found)
-                bad = bool(spans) and cover * sum(y - x for x, y in spans) >= len(words)
+        k = names.index(text_col)
+        for batch, found in _matches(batches, k, machines):
+            keep, texts = [], {}
+            for i, (words, stretches, _) in enumerate(found):
+                spans = merged(stretches)
+                bad = bool(spans) and cover * sum(y - x for x, y in spans) >= words
                 keep.append(cut_out or not bad)
                 if bad and cut_out:
-                    texts[i] = _without(text, spans)
+                    texts[i] = _without(batch.column(k)[i].as_py().encode(), spans)
             if texts:
                 columns = list(batch.columns)
                 columns[k] = pa.array([texts.get(i, t) for i, t in enumerate(batch.column(k).to_pylist())], batch.schema.field(k).type)

@@ -535,6 +535,19 @@ def test_decontamination_blocks_and_cut(spark, monkeypatch):
     assert {r.doc_id: r.text for r in decontaminate.clean(d, bench, cut_out=True).collect()} == {1: "Keep, ! rest", 2: "clean", 3: None}
 
 
+def test_many_automata(spark, monkeypatch):
+    """Items over several automata, a few texts at a time, give what one automaton gives."""
+    docs = spark.read.parquet(f"{TINY}/documents.parquet")
+    items = spark.read.parquet(f"{TINY}/benchmark.parquet")
+    rows = lambda df: sorted(map(str, df.collect()))
+    one = rows(decontaminate.hits(docs, items)), rows(decontaminate.clean(docs, items).select("doc_id", "text"))
+    monkeypatch.setattr(decontaminate, "ITEM_WORDS", 300)
+    assert len(decontaminate._automata(items, 13)) > 3
+    assert (rows(decontaminate.hits(docs, items)), rows(decontaminate.clean(docs, items).select("doc_id", "text"))) == one
+    monkeypatch.setattr(decontaminate, "CHUNK_BYTES", 5000)
+    assert rows(decontaminate.hits(docs.repartition(3), items)) == one[0]
+
+
 # 9 media
 
 
