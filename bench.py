@@ -14,7 +14,7 @@ from pyspark.sql import SparkSession
 
 from protoclust import registry
 
-HEADLINE = ("q_parallel_ng_flagship", "q_parallel_round_concat", "q_patch_ng_chain3", "q_batch_ng_3", "q_assign", "q_accuracy", "q_cluster_stats", "q_orders56_raw", "q_letters39", "q_rollup_region_cluster", "q_interval_join")
+HEADLINE = ("q_parallel_ng_flagship", "q_parallel_round_concat", "q_patch_ng_chain", "q_batch_ng_3", "q_assign", "q_accuracy", "q_cluster_stats", "q_orders56_raw", "q_letters39", "q_rollup_region_cluster", "q_interval_join")
 
 
 def main() -> None:

@@ -351,100 +351,54 @@ def q_patch_sizes(spark, sf_dir):
     return each[0].unionByName(each[1]).unionByName(each[2])
 
 
-def _first(p: DataFrame, patches: int) -> DataFrame:
-    return p.where(F.col("patch_id") < patches)
-
-
-def _fit(spark, sf_dir, workers: int, rounds: int, engine: str = "rounds", **options) -> parallel.Fit:
-    p = _first(clouds(spark, sf_dir), workers * rounds)
-    return parallel.fit_parallel_patch_ng(p, K, workers, engine=engine, key="row_key", order="given", **options)
-
-
-def _fit_all(spark, sf_dir, workers: int, engine: str = "rounds", **options) -> parallel.Fit:
+def _fit(spark, sf_dir, workers: int, engine: str = "rounds", **options) -> parallel.Fit:
     """The fit over every patch; the last round is short where the workers don't divide their number."""
     return parallel.fit_parallel_patch_ng(clouds(spark, sf_dir), K, workers, engine=engine, key="row_key", order="given", **options)
 
 
-def _rounds_oracle(workers: int, rounds: int, lams: list[float], scale: bool = True) -> str:
-    text, last = rounds_sql(workers, rounds, lams, scale)
-    return f"WITH {text} SELECT g::INT AS run_id, proto_id::INT AS proto_id, round(s1, 4) AS s1, round(s2, 4) AS s2, round(n, 4) AS n FROM {last} WHERE n > 0"
+def _rounds_oracle(workers: int, lams: list[float], scale: bool = True, part: str = "1") -> str:
+    """The last round's statistics, all rounds unrolled; sums and masses are divided by ``part``."""
+    text, last = rounds_sql(workers, -(-PATCHES // workers), lams, scale)
+    return f"WITH {text} SELECT g::INT AS run_id, proto_id::INT AS proto_id, round(s1 / {part}, 4) AS s1, round(s2 / {part}, 4) AS s2, round(n / {part}, 4) AS n FROM {last} WHERE n > 0"
 
 
-@query(_rounds_oracle(1, 3, neighborhood.schedule()))
-def q_patch_ng_chain3(spark, sf_dir):
-    return stats_rows(spark, _fit(spark, sf_dir, 1, 3).stats)
+@query(_rounds_oracle(1, neighborhood.schedule()))
+def q_patch_ng_chain(spark, sf_dir):
+    return stats_rows(spark, _fit(spark, sf_dir, 1).stats)
 
 
-@query(_rounds_oracle(1, 3, [0.0] * 5))
-def q_patch_kmeans_chain3(spark, sf_dir):
-    return stats_rows(spark, _fit(spark, sf_dir, 1, 3, kernel=kernel.KMeansKernel(5)).stats)
+@query(_rounds_oracle(1, [0.0] * 5))
+def q_patch_kmeans_chain(spark, sf_dir):
+    return stats_rows(spark, _fit(spark, sf_dir, 1, kernel=kernel.KMeansKernel(5)).stats)
 
 
-@query(_rounds_oracle(3, 2, neighborhood.schedule()))
+@query(_rounds_oracle(3, neighborhood.schedule()))
 def q_parallel_round_concat(spark, sf_dir):
-    return stats_rows(spark, _fit(spark, sf_dir, 3, 2).stats)
+    return stats_rows(spark, _fit(spark, sf_dir, 3).stats)
 
 
-@query(_rounds_oracle(3, 2, neighborhood.schedule(), scale=False))
+@query(_rounds_oracle(3, neighborhood.schedule(), scale=False))
 def q_merge_unscaled(spark, sf_dir):
-    return stats_rows(spark, _fit(spark, sf_dir, 3, 2, merge="unscaled").stats)
+    return stats_rows(spark, _fit(spark, sf_dir, 3, merge="unscaled").stats)
 
 
-@query(_rounds_oracle(3, 2, neighborhood.schedule()))
+@query(_rounds_oracle(3, neighborhood.schedule()))
 def q_barrier_ng(spark, sf_dir):
-    return stats_rows(spark, _renumber(_fit(spark, sf_dir, 3, 2, engine="barrier").stats, 3))
+    return stats_rows(spark, _renumber(_fit(spark, sf_dir, 3, engine="barrier").stats, 3))
 
 
-@query(_rounds_oracle(3, 2, neighborhood.schedule(epochs=4)))
+@query(_rounds_oracle(3, neighborhood.schedule(epochs=4)))
 def q_expr_ng(spark, sf_dir):
-    return stats_rows(spark, _fit(spark, sf_dir, 3, 2, engine="expr", epochs=4).stats)
-
-
-# the same fits over the whole table: SQL that unrolls all rounds is too slow, so these have no twin; tests have brute force
-
-
-@query()
-def q_patch_ng_chain_all(spark, sf_dir):
-    return stats_rows(spark, _fit_all(spark, sf_dir, 1).stats)
-
-
-@query()
-def q_patch_kmeans_chain_all(spark, sf_dir):
-    return stats_rows(spark, _fit_all(spark, sf_dir, 1, kernel=kernel.KMeansKernel(5)).stats)
-
-
-@query()
-def q_parallel_round_concat_all(spark, sf_dir):
-    return stats_rows(spark, _fit_all(spark, sf_dir, 3).stats)
-
-
-@query()
-def q_merge_unscaled_all(spark, sf_dir):
-    return stats_rows(spark, _fit_all(spark, sf_dir, 3, merge="unscaled").stats)
-
-
-@query()
-def q_barrier_ng_all(spark, sf_dir):
-    return stats_rows(spark, _renumber(_fit_all(spark, sf_dir, 3, engine="barrier").stats, 3))
-
-
-@query()
-def q_expr_ng_all(spark, sf_dir):
-    return stats_rows(spark, _fit_all(spark, sf_dir, 3, engine="expr", epochs=4).stats)
+    return stats_rows(spark, _fit(spark, sf_dir, 3, engine="expr", epochs=4).stats)
 
 
 def _renumber(st: merge.Stats, workers: int) -> merge.Stats:
     return merge.Stats(st.vsum, st.n, st.run % workers)
 
 
-@query(f"WITH {rounds_sql(3, 1, neighborhood.schedule())[0]} SELECT g::INT AS run_id, proto_id::INT AS proto_id, round(s1 / 3, 4) AS s1, round(s2 / 3, 4) AS s2, round(n / 3, 4) AS n FROM t0_s")
+@query(_rounds_oracle(3, neighborhood.schedule(), part="3"))
 def q_merge_concat(spark, sf_dir):
-    return stats_rows(spark, merge.concat(_fit(spark, sf_dir, 3, 1).stats, 3))
-
-
-@query()
-def q_merge_concat_all(spark, sf_dir):
-    return stats_rows(spark, merge.concat(_fit_all(spark, sf_dir, 3).stats, 3))
+    return stats_rows(spark, merge.concat(_fit(spark, sf_dir, 3).stats, 3))
 
 
 _NEXT = f"c1 AS MATERIALIZED (SELECT 1 AS g, o - {K} - 1 AS proto_id, x1 AS c1, x2 AS c2 FROM (SELECT *, row_number() OVER (ORDER BY md5(row_key)) AS o FROM p) WHERE o > {K} AND o <= {2 * K})"
@@ -469,19 +423,13 @@ def q_merge_greedy(spark, sf_dir):
 
 @query()
 def q_merge_recluster(spark, sf_dir):
-    out = merge.recluster(_fit_all(spark, sf_dir, 3).stats, K)
+    out = merge.recluster(_fit(spark, sf_dir, 3).stats, K)
     return stats_rows(spark, out)
 
 
 @query()
 def q_parallel_2rounds_greedy(spark, sf_dir):
-    return book(spark, _fit_all(spark, sf_dir, 3, merge="greedy").centers)
-
-
-@query(f"WITH {P} SELECT 1::INT AS rounds, count(*)::DOUBLE AS mass, count(*)::DOUBLE AS rows_seen FROM p WHERE patch_id < 4 UNION ALL SELECT 2, count(*), count(*) FROM p WHERE patch_id < 8")
-def q_mass_invariant(spark, sf_dir):
-    """After each round the statistics weigh as much as the rows seen."""
-    return _mass_rows(spark, _fit(spark, sf_dir, 4, 2))
+    return book(spark, _fit(spark, sf_dir, 3, merge="greedy").centers)
 
 
 def _mass_rows(spark: SparkSession, fit: parallel.Fit) -> DataFrame:
@@ -490,19 +438,15 @@ def _mass_rows(spark: SparkSession, fit: parallel.Fit) -> DataFrame:
 
 
 @query(f"WITH {P}, n AS (SELECT patch_id // 4 + 1 AS rounds, count(*) AS n FROM p GROUP BY 1) SELECT rounds::INT AS rounds, (sum(n) OVER (ORDER BY rounds))::DOUBLE AS mass, (sum(n) OVER (ORDER BY rounds))::DOUBLE AS rows_seen FROM n")
-def q_mass_invariant_all(spark, sf_dir):
-    return _mass_rows(spark, _fit_all(spark, sf_dir, 4))
+def q_mass_invariant(spark, sf_dir):
+    """After each round the statistics weigh as much as the rows seen."""
+    return _mass_rows(spark, _fit(spark, sf_dir, 4))
 
 
-@query(f"WITH {P} SELECT round(sum(x1), 3) AS s1, round(sum(x2), 3) AS s2 FROM p WHERE patch_id < 8")
+@query(f"WITH {P} SELECT round(sum(x1), 3) AS s1, round(sum(x2), 3) AS s2 FROM p")
 def q_moment_invariant(spark, sf_dir):
     """Sums over all final clusters are the sums over all rows."""
-    return _moment_row(spark, _fit(spark, sf_dir, 4, 2))
-
-
-@query(f"WITH {P} SELECT round(sum(x1), 3) AS s1, round(sum(x2), 3) AS s2 FROM p")
-def q_moment_invariant_all(spark, sf_dir):
-    return _moment_row(spark, _fit_all(spark, sf_dir, 4))
+    return _moment_row(spark, _fit(spark, sf_dir, 4))
 
 
 def _moment_row(spark: SparkSession, fit: parallel.Fit) -> DataFrame:
@@ -611,15 +555,8 @@ def q_grow(spark, sf_dir):
     return spark.createDataFrame([(t["round"], t["k"], float(t["error"])) for t in trace], "round_id int, k int, error double")
 
 
-@query(f"WITH {P} SELECT round(sum(n * power(0.9, 2 - round_id)), 4) AS mass FROM (SELECT patch_id // 3 AS round_id, count(*) AS n FROM p WHERE patch_id < 9 GROUP BY 1)")
-def q_decay(spark, sf_dir):
-    """The mass left after three rounds that forget a tenth each."""
-    st = _fit(spark, sf_dir, 3, 3, gamma=0.9).stats
-    return spark.createDataFrame([(round(float(st.n.sum()), 4),)], "mass double")
-
-
 @query(f"WITH {P} SELECT round(sum(n * power(0.9, 6 - round_id)), 6) AS mass FROM (SELECT patch_id // 3 AS round_id, count(*) AS n FROM p GROUP BY 1)")
-def q_decay_all(spark, sf_dir):
+def q_decay(spark, sf_dir):
     """The mass left after the seven rounds over all patches, each forgetting a tenth of what came before."""
-    st = _fit_all(spark, sf_dir, 3, gamma=0.9).stats
+    st = _fit(spark, sf_dir, 3, gamma=0.9).stats
     return spark.createDataFrame([(round(float(st.n.sum()), 6),)], "mass double")

@@ -12,7 +12,7 @@ from protoclust.operators import merge
 from protoclust.plans import parallel
 from protoclust.queries import core
 
-TWINS = ("q_clouds11", "q_ranks_hof", "q_rank_weight", "q_assign", "q_accuracy", "q_patch_ng_chain3", "q_parallel_round_concat", "q_mass_invariant", "q_grouping_sets", "q_asof_model")
+TWINS = ("q_clouds11", "q_ranks_hof", "q_rank_weight", "q_assign", "q_accuracy", "q_parallel_round_concat", "q_merge_concat", "q_mass_invariant", "q_moment_invariant", "q_decay", "q_grouping_sets", "q_asof_model")
 
 
 def test_ranks_of_ties(spark):
@@ -43,11 +43,6 @@ def test_query_and_twin(spark, name):
     same(got, pd.DataFrame(twin.fetchall(), columns=names, dtype=object), 4)
 
 
-@pytest.mark.parametrize("name", ("q_mass_invariant_all", "q_moment_invariant_all", "q_decay_all"))
-def test_whole_table_and_twin(spark, name):
-    test_query_and_twin(spark, name)
-
-
 def brute_rounds(rows, workers: int, lams, scale=True, k=11):
     """Rounds over all patches in plain numpy: {run: (sums, masses)} of the last one."""
     stats = {}
@@ -78,12 +73,12 @@ def brute_rounds(rows, workers: int, lams, scale=True, k=11):
 @pytest.mark.parametrize(
     ("name", "workers", "lams", "scale"),
     [
-        ("q_patch_ng_chain_all", 1, neighborhood.schedule(), True),
-        ("q_patch_kmeans_chain_all", 1, [0.0] * 5, True),
-        ("q_parallel_round_concat_all", 3, neighborhood.schedule(), True),
-        ("q_merge_unscaled_all", 3, neighborhood.schedule(), False),
-        ("q_barrier_ng_all", 3, neighborhood.schedule(), True),
-        ("q_expr_ng_all", 3, neighborhood.schedule(epochs=4), True),
+        ("q_patch_ng_chain", 1, neighborhood.schedule(), True),
+        ("q_patch_kmeans_chain", 1, [0.0] * 5, True),
+        ("q_parallel_round_concat", 3, neighborhood.schedule(), True),
+        ("q_merge_unscaled", 3, neighborhood.schedule(), False),
+        ("q_barrier_ng", 3, neighborhood.schedule(), True),
+        ("q_expr_ng", 3, neighborhood.schedule(epochs=4), True),
     ],
 )
 def test_fit_over_all_patches(spark, name, workers, lams, scale):
@@ -110,6 +105,6 @@ def test_grow_sees_every_patch(spark):
 
 
 def test_all_members(spark):
-    test_query_and_twin(spark, "q_collect_members_all")
-    got = [key for r in registry.queries()["q_collect_members_all"](spark, TINY).collect() for key in r.members.split(",")]
+    test_query_and_twin(spark, "q_collect_members")
+    got = [key for r in registry.queries()["q_collect_members"](spark, TINY).collect() for key in r.members.split(",")]
     assert sorted(got) == sorted(r.row_key for r in core.clouds(spark, TINY).collect())
