@@ -2,7 +2,8 @@
 
 import duckdb
 import pandas as pd
-from conftest import same
+import test_core
+from conftest import TINY, same
 
 from protoclust import registry
 
@@ -19,3 +20,9 @@ def test_week_by_nearest_second(spark, tmp_path):
     got = registry.queries()["q_range_frame_7d"](spark, str(tmp_path)).toPandas()
     assert dict(zip(got.event_id, got.week, strict=True))[1] == 3.0
     same(got, want, 3)
+
+
+def test_nearest_prototypes_stay_in_their_row(spark):
+    test_core.test_query_and_twin(spark, "q_lateral_topk_proto")
+    plan = registry.queries()["q_lateral_topk_proto"](spark, TINY)._jdf.queryExecution().executedPlan().toString()
+    assert "Join" not in plan and "Exchange" not in plan
