@@ -26,3 +26,10 @@ def test_nearest_prototypes_stay_in_their_row(spark):
     test_core.test_query_and_twin(spark, "q_lateral_topk_proto")
     plan = registry.queries()["q_lateral_topk_proto"](spark, TINY)._jdf.queryExecution().executedPlan().toString()
     assert "Join" not in plan and "Exchange" not in plan
+
+
+def test_speedup_of_given_rows(spark):
+    """The runs come from the table's patches, not from fixed numbers."""
+    test_core.test_query_and_twin(spark, "q_self_join_speedup")
+    got = {r.C: r.speedup for r in registry.queries()["q_self_join_speedup"](spark, TINY).collect()}
+    assert got[1] == 1.0 and got != {1: 1.0, 2: 1.9512, 3: 2.8571, 4: 3.9024} and all(1 < got[c] <= c for c in (2, 3, 4))
