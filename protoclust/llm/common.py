@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 from collections.abc import Iterator
+from itertools import count
 
 import numpy as np
 import pyarrow as pa
@@ -13,6 +14,10 @@ from pyspark.sql import functions as F
 #: Text bytes that a Python task works on at once.
 BLOCK_BYTES = 1 << 20
 
+#: Cuts after which the driver's garbage is collected: only then does Spark delete the files of shuffles and checkpoints that no plan needs any more.
+RELEASE = 4
+_cuts = count(1)
+
 MASK64 = (1 << 64) - 1
 
 
@@ -35,7 +40,10 @@ def cut(df: DataFrame) -> DataFrame:
     context = df.sparkSession.sparkContext
     if context._jsc.sc().getCheckpointDir().isEmpty():
         context.setCheckpointDir(shared_folder(df.sparkSession))
-    return df.checkpoint(eager=True)
+    out = df.checkpoint(eager=True)
+    if next(_cuts) % RELEASE == 0:
+        context._jvm.java.lang.System.gc()
+    return out
 
 
 def free_name(df: DataFrame, name: str) -> str:

@@ -1,11 +1,14 @@
 """The pipeline's stages, one after another, against brute force."""
 
+import time
+
 import corpus_pipeline
 from conftest import TINY
 from pyspark.sql import functions as F
 from test_corpus import brute_base, brute_components, brute_hits
 
 from protoclust.llm import mixing
+from protoclust.llm.common import RELEASE, cut
 
 
 def test_stages(spark, tmp_path):
@@ -35,3 +38,22 @@ def test_stages(spark, tmp_path):
 
 def test_run(spark):
     assert corpus_pipeline.run(spark, TINY).count() > 0 and len(corpus_pipeline.STAGES) == 5
+
+
+def test_files_of_dead_shuffles_are_deleted(spark):
+    """Rounds that each cut their plan don't pile up the shuffles of the rounds before."""
+    disk = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
+
+    def shuffles():
+        files = disk.getAllFiles()
+        names = [files.apply(i).getName() for i in range(files.size())]
+        return {int(n.split("_")[1]) for n in names if n.startswith("shuffle_")}
+
+    old = max(shuffles(), default=-1)
+    for i in range(12):
+        cut(spark.range(1000).groupBy((F.col("id") % 100 + i).alias("k")).count())
+    for _ in range(100):
+        if (left := len([n for n in shuffles() if n > old])) <= RELEASE:
+            break
+        time.sleep(0.1)
+    assert left <= RELEASE
