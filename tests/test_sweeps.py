@@ -5,6 +5,7 @@ import pytest
 from conftest import TINY
 from pyspark.sql import functions as F
 
+from protoclust.functions.neighborhood import schedule
 from protoclust.operators import kernel
 from protoclust.plans import experiments, parallel
 from protoclust.sources import fixtures
@@ -53,3 +54,17 @@ def test_weights_by_columns():
             for shift in ("row", "one", "none"):
                 d = kernel.sq_distances(x, w)
                 assert np.allclose(kernel._column_weights(kernel._columns(x, w), lam, mode, shift).T, kernel.weights(d, lam, mode, shift), atol=0, rtol=1e-12)
+
+
+def test_settled_ranks_need_no_passes(monkeypatch):
+    """A long schedule stops looking at rows once no rank changes any more, and ends where all its passes would end."""
+    rnd = np.random.default_rng(0)
+    x = np.array(fixtures.CENTERS)[rnd.integers(0, 11, 4000)] + rnd.standard_normal((4000, 2)) / 3
+    m, lambdas, passes = rnd.integers(1, 4, 4000).astype(float), schedule(epochs=64), []
+    want = x[:11]
+    for lam in lambdas:
+        want = kernel.step(*kernel.partial_sums(x, m, want, lam), want)
+    sums = kernel.partial_sums
+    monkeypatch.setattr(kernel, "partial_sums", lambda *a: passes.append(1) or sums(*a))
+    assert np.allclose(kernel.batch_ng(x, m, x[:11], lambdas), want, rtol=0, atol=1e-9)
+    assert len(passes) < 48
