@@ -1,5 +1,7 @@
 """Sweeps at size: fits over all rows without a task that holds them, patches moved once for settings alike."""
 
+import tracemalloc
+
 import numpy as np
 import pytest
 from conftest import TINY
@@ -68,3 +70,18 @@ def test_settled_ranks_need_no_passes(monkeypatch):
     monkeypatch.setattr(kernel, "partial_sums", lambda *a: passes.append(1) or sums(*a))
     assert np.allclose(kernel.batch_ng(x, m, x[:11], lambdas), want, rtol=0, atol=1e-9)
     assert len(passes) < 48
+
+
+def test_passes_take_the_same_memory_again():
+    """A pass over many rows takes new memory for small arrays alone, and two calls don't mix their distances up."""
+    rnd = np.random.default_rng(0)
+    x, w = rnd.standard_normal((kernel.ROWS * 4, 2)), rnd.standard_normal((11, 2))
+    m = np.ones(len(x))
+    want = kernel.weights(kernel.sq_distances(x, w), 1.0).T
+    top, low = kernel.partial_sums(x, m, w, 1.0)
+    assert np.allclose(top, want @ x) and np.allclose(low, want.sum(axis=1))
+    tracemalloc.start()
+    kernel.partial_sums(x, m, w, 1.0)
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert most < 2 * 8 * 11 * kernel.ROWS
