@@ -8,6 +8,8 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition, SimpleDataSourceStreamReader
 
 from .fixtures import CENTERS
@@ -26,6 +28,11 @@ def points(start: int, end: int, seed: int) -> Iterator[list[tuple]]:
         yield [(i, x[i - block * BLOCK].tolist(), int(label[i - block * BLOCK])) for i in range(low, high)]
 
 
+def numbers(df: DataFrame, key: str) -> DataFrame:
+    """(row_id): for each row of a table with an integer key the number of a point, below the table's count of rows."""
+    return df.select(F.pmod(F.col(key).cast("long"), F.lit(max(1, df.count()))).alias("row_id"))
+
+
 class Range(InputPartition):
     def __init__(self, start: int, end: int):
         super().__init__((start, end))

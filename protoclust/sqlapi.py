@@ -66,6 +66,14 @@ class SynthClouds:
             yield from batch
 
 
+class SynthBlock:
+    """``synth_block(start, end, seed)``: those of the same points whose numbers lie in a range, so that many tasks can make them up."""
+
+    def eval(self, start: int, end: int, seed: int) -> Iterator[tuple]:
+        for batch in synthetic.points(start, end, seed):
+            yield from batch
+
+
 def nearest(centers: list):
     """A vectorised function of a point column: the position of the nearest of ``centers``."""
     w = np.array(centers, float)
@@ -84,6 +92,7 @@ def register(spark: SparkSession, sf_dir: str | None = None) -> None:
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}({parameters}) RETURNS {kind} RETURN {body}")
     spark.udtf.register("patch_cluster", F.udtf(PatchCluster))
     spark.udtf.register("synth_clouds", F.udtf(SynthClouds, returnType="row_id long, x array<double>, label int"))
+    spark.udtf.register("synth_block", F.udtf(SynthBlock, returnType="row_id long, x array<double>, label int"))
     spark.dataSource.register(synthetic.CloudSource)
     if sf_dir:
         fixtures.stored_clouds11(spark, sf_dir, 20).createOrReplaceTempView("pc_clouds11")

@@ -6,6 +6,7 @@ import test_core
 from conftest import TINY, same
 
 from protoclust import registry
+from protoclust.sources import synthetic
 
 
 def test_week_by_nearest_second(spark, tmp_path):
@@ -33,3 +34,20 @@ def test_speedup_of_given_rows(spark):
     test_core.test_query_and_twin(spark, "q_self_join_speedup")
     got = {r.C: r.speedup for r in registry.queries()["q_self_join_speedup"](spark, TINY).collect()}
     assert got[1] == 1.0 and got != {1: 1.0, 2: 1.9512, 3: 2.8571, 4: 3.9024} and all(1 < got[c] <= c for c in (2, 3, 4))
+
+
+def test_made_up_points_by_given_keys(spark):
+    """Each order has the point of its number, by both ways, and Spark reads the table of orders."""
+    by = {}
+    got = registry.queries()["q_synthetic_source"](spark, TINY)
+    assert any("orders.parquet" in f for f in got.inputFiles())
+    for r in got.collect():
+        by.setdefault(r["by"], {})[r.label] = (r.n, r.m1)
+    given = [r[0] for r in spark.read.parquet(f"{TINY}/orders.parquet").select("o_orderkey").collect()]
+    keys = [k % len(given) for k in given]
+    made = {i: (label, x) for block in synthetic.points(0, max(keys) + 1, 3) for i, x, label in block}
+    want = {}
+    for k in keys:
+        want.setdefault(made[k][0], []).append(made[k][1][0])
+    assert by["source"] == by["function"] and {c: n for c, (n, _) in by["source"].items()} == {c: len(v) for c, v in want.items()}
+    assert all(abs(by["source"][c][1] - sum(v) / len(v)) < 1e-5 for c, v in want.items())
