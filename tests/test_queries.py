@@ -1,11 +1,13 @@
 """Single queries on cases where they once differed from their SQL or didn't hold at size."""
 
 import duckdb
+import numpy as np
 import pandas as pd
 import test_core
 from conftest import TINY, same
 
 from protoclust import registry
+from protoclust.operators import kernel
 from protoclust.sources import synthetic
 
 
@@ -36,6 +38,21 @@ def test_speedup_of_given_rows(spark):
     assert got[1] == 1.0 and got != {1: 1.0, 2: 1.9512, 3: 2.8571, 4: 3.9024} and all(1 < got[c] <= c for c in (2, 3, 4))
 
 
+def test_relational_sums_by_products(monkeypatch):
+    """The dissimilarities between a prototype's own rows come from the product with all rows, not from a sum over all pairs of its own."""
+    plain = np.einsum
+
+    def two(text, *a):
+        assert len(a) < 3
+        return plain(text, *a)
+
+    monkeypatch.setattr(np, "einsum", two)
+    x = np.random.default_rng(0).standard_normal((200, 2))
+    d, lams = kernel.sq_distances(x, x), [3.0, 1.0, 0.3]
+    coef, _ = kernel.relational_ng(d, np.ones(200), np.eye(200)[:5], lams)
+    assert np.allclose(coef @ x, kernel.batch_ng(x, np.ones(200), x[:5], lams), atol=1e-6)
+
+
 def test_made_up_points_by_given_keys(spark):
     """Each order has the point of its number, by both ways, and Spark reads the table of orders."""
     by = {}
