@@ -1,6 +1,7 @@
 """Sweeps at size: fits over all rows without a task that holds them, patches moved once for settings alike."""
 
 import tracemalloc
+from hashlib import md5
 
 import numpy as np
 import pytest
@@ -8,7 +9,7 @@ from conftest import TINY
 from pyspark.sql import functions as F
 
 from protoclust.functions.neighborhood import schedule
-from protoclust.operators import kernel
+from protoclust.operators import batch, kernel
 from protoclust.plans import experiments, parallel
 from protoclust.sources import fixtures
 
@@ -85,3 +86,24 @@ def test_passes_take_the_same_memory_again():
     most = tracemalloc.get_traced_memory()[1]
     tracemalloc.stop()
     assert most < 2 * 8 * 11 * kernel.ROWS
+
+
+def test_online_steps_are_those_of_single_rows():
+    """Runs of rows at once end where a step a row ends, with far fewer looks at ranks than rows."""
+    rnd = np.random.default_rng(0)
+    x = np.array(fixtures.CENTERS)[rnd.integers(0, 11, 20000)] + rnd.standard_normal((20000, 2)) / 3**0.5
+    s = np.arange(len(x)) / (len(x) - 1)
+    for eps0 in (0.5, 1.0):
+        lam, eps, w = 10 * 0.001**s, eps0 * 0.01**s, x[:11].copy()
+        for row, a, e in zip(x, lam, eps, strict=True):
+            w += (e * kernel.weights(((w - row) ** 2).sum(axis=1)[None], a)[0])[:, None] * (row - w)
+        assert np.allclose(kernel.online_ng(x, x[:11], lam, eps), w, rtol=0, atol=1e-9)
+
+
+def test_online_fit_sorts_in_many_tasks(spark):
+    """All rows once, in hashed order, whatever the tasks that sorted them."""
+    pts = points(spark)
+    rows = sorted((md5(r.row_id.encode()).hexdigest(), list(r.x)) for r in pts.collect())
+    x, s = np.array([v for _, v in rows]), np.arange(len(rows)) / (len(rows) - 1)
+    want = kernel.online_ng(x, x[:11], 10 * 0.001**s, 0.5 * 0.01**s)
+    assert np.allclose(batch.fit_online_ng(pts, 11, passes=1), want, rtol=0, atol=1e-9)
