@@ -107,3 +107,18 @@ def test_online_fit_sorts_in_many_tasks(spark):
     x, s = np.array([v for _, v in rows]), np.arange(len(rows)) / (len(rows) - 1)
     want = kernel.online_ng(x, x[:11], 10 * 0.001**s, 0.5 * 0.01**s)
     assert np.allclose(batch.fit_online_ng(pts, 11, passes=1), want, rtol=0, atol=1e-9)
+
+
+def test_starts_sort_no_more_rows_than_needed():
+    """Start rows are those that a sort of all rows as records gave, without its memory."""
+    rnd = np.random.default_rng(0)
+    for x in (rnd.integers(0, 3, (5000, 2)).astype(float), rnd.standard_normal((200_000, 2)), np.zeros((50, 2))):
+        distinct = x[np.sort(np.unique(x, axis=0, return_index=True)[1])]
+        for seed in (0, 1):
+            want = distinct[np.random.default_rng(seed).permutation(len(distinct))] if seed else distinct
+            tracemalloc.start()
+            got = parallel.start_centers(x, None, 7, None, None, seed)
+            most = tracemalloc.get_traced_memory()[1]
+            tracemalloc.stop()
+            assert np.array_equal(got, want[:7][np.arange(7) % len(want[:7])])
+            assert len(x) < 200_000 or most < (x.nbytes * 3 if seed else x.nbytes // 10)
