@@ -11,8 +11,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Text bytes that a Python task works on at once.
-BLOCK_BYTES = 1 << 20
+#: Text bytes that a Python task works on at once: of long windows, and of a block of rows.
+BLOCK_BYTES, TEXT_BYTES = 1 << 20, 1 << 18
 
 #: Cuts after which the driver's garbage is collected: only then does Spark delete the files of shuffles and checkpoints that no plan needs any more.
 RELEASE = 4
@@ -95,7 +95,7 @@ def buffers(column: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]
     return raw, off
 
 
-def blocks(batch: pa.RecordBatch, name: str = "text", most: int = BLOCK_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+def blocks(batch: pa.RecordBatch, name: str = "text", most: int = TEXT_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """Cut a batch in runs of rows of about ``most`` text bytes: (first row, end row, bytes, offsets from 0)."""
     raw, off = buffers(batch.column(batch.schema.get_field_index(name)))
     n, a = len(off) - 1, 0
@@ -106,6 +106,13 @@ def blocks(batch: pa.RecordBatch, name: str = "text", most: int = BLOCK_BYTES) -
         a = b
 
 
+def sliced(batches: Iterator[pa.RecordBatch], name: str = "text", most: int = BLOCK_BYTES) -> Iterator[pa.RecordBatch]:
+    """All rows of the batches, in runs of about ``most`` text bytes."""
+    for batch in batches:
+        for a, b, _, _ in blocks(batch, name, most):
+            yield batch.slice(a, b - a)
+
+
 def doc_of(off: np.ndarray) -> np.ndarray:
     """For each byte of a block the row that holds it."""
     return np.repeat(np.arange(len(off) - 1), np.diff(off))

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import buffers, table
+from .common import buffers, sliced, table
 
 WINDOW = 13
 #: A text is contaminated when hit words times this reach its words.
@@ -240,7 +240,7 @@ def clean(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", window:
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         k = names.index(text_col)
-        for batch, found in _matches(batches, k, machines):
+        for batch, found in _matches(sliced(batches, text_col), k, machines):
             keep, texts = [], {}
             for i, (words, stretches, _) in enumerate(found):
                 spans = merged(stretches)

@@ -42,8 +42,11 @@ from .shingles import set_keys, shingle_sets
 WORDS, PERCENT = 4, 85
 #: Signatures of a bucket.
 BUCKET_SIGNATURES = 1 << 20
+#: Signatures that a task holds before it hands them over.
+HELD_SIGNATURES = 1 << 19
 #: Bytes of a signature that are kept beside its bucket.
 SIGNATURE_BYTES = 6
+BLOB = ["bucket", "sig", "count", "head"]
 #: Bytes of maps or sets, and members, of a block that a task holds; a task has two blocks at most.
 GROUP_BYTES, GROUP_ROWS = 8 << 20, 2048
 #: Cells of a set's parity map for each element that a linked set may differ in.
@@ -187,6 +190,56 @@ def class_keys(docs: DataFrame, id_col: str, text_col: str, words: int, percent:
     return docs.select(F.col(id_col).alias("id"), _row_key(id_col, text_col).alias("row"), _text(text_col)).mapInArrow(work, schema)
 
 
+def _packed(sig: np.ndarray, owner: np.ndarray, head: np.ndarray, buckets: int) -> Iterator[pa.RecordBatch]:
+    """BLOB rows, one a bucket: its signatures by owner, and the owners' numbers of them and heads."""
+    to = (sig % np.uint64(buckets)).astype(np.int32)
+    order = np.lexsort((owner, to))
+    edge = np.searchsorted(to[order], np.arange(buckets + 1))
+    sig = sig.view(np.uint8).reshape(-1, 8)[:, :SIGNATURE_BYTES]
+    used_by = np.flatnonzero(np.diff(edge)).tolist()
+    for x in range(0, len(used_by), 64):
+        rows = []
+        for j in used_by[x : x + 64]:
+            k = order[edge[j] : edge[j + 1]]
+            used, count = np.unique(owner[k], return_counts=True)
+            rows.append((j, sig[k].tobytes(), count.astype(np.uint32).tobytes(), head[used].tobytes()))
+        part = list(zip(*rows, strict=True))
+        yield pa.RecordBatch.from_arrays([pa.array(part[0], pa.int32()), *(pa.array(c, pa.binary()) for c in part[1:])], names=BLOB)
+
+
+def signature_rows(batches: Iterator[pa.RecordBatch], plan: list[Band], words: int, buckets: int) -> Iterator[pa.RecordBatch]:
+    """BLOB rows of the texts' signatures, handed over whenever a task holds HELD_SIGNATURES; a batch's equal sets file once."""
+    edges = np.array([b.low for b in plan] + [plan[-1].high])
+    for batch in batches:
+        sig, owner, head = [], [], []
+        base, held, seen = 0, 0, set()
+        for _, end, raw, off in blocks(batch, "text"):
+            values, at = shingle_sets(raw, off, words)
+            size = np.diff(at)
+            a, b = set_keys(values, at)
+            fresh = np.zeros(len(size), bool)
+            for i, key in enumerate(zip(a.tolist(), b.tolist(), strict=True)):
+                fresh[i] = size[i] > 0 and key not in seen
+                seen.add(key)
+            band = np.searchsorted(edges, size, side="right") - 1
+            for g in np.unique(np.concatenate([band[fresh], band[fresh] - 1])).tolist():
+                if g < 0 or not plan[g].most:
+                    continue
+                pick = np.flatnonzero(fresh & ((band == g) | (band == g + 1)) & (size <= plan[g].top))
+                if not len(pick):
+                    continue
+                own = np.concatenate([values[at[i] : at[i + 1]] for i in pick.tolist()])
+                s, o = signatures(own, size[pick], plan[g], g)
+                sig.append(s)
+                owner.append((base + pick[o]).astype(np.int32))
+                held += len(s)
+            head.append(a)
+            base += len(size)
+            if held and (held >= HELD_SIGNATURES or end == batch.num_rows):
+                yield from _packed(*(np.concatenate(x) for x in (sig, owner, head)), buckets)
+                sig, owner, head, base, held = [], [], [], 0, 0
+
+
 def _runs(docs: DataFrame, text_col: str, plan: list[Band], words: int) -> DataFrame:
     """(run, head): classes, by the first half of their name, that share a signature; runs of the same classes are one.
 
@@ -194,51 +247,12 @@ def _runs(docs: DataFrame, text_col: str, plan: list[Band], words: int) -> DataF
     make more candidates.
     """
     spark = docs.sparkSession
-    edges = np.array([b.low for b in plan] + [plan[-1].high])
     about = sum(2 * b.signatures() * b.sets for b in plan)
     buckets = max(shuffle_parts(spark), int(about // BUCKET_SIGNATURES))
-    blob = T.StructType([T.StructField("bucket", T.IntegerType())] + [T.StructField(c, T.BinaryType()) for c in ("sig", "count", "head")])
+    blob = T.StructType([T.StructField("bucket", T.IntegerType())] + [T.StructField(c, T.BinaryType()) for c in BLOB[1:]])
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            sig, owner, head = [], [], []
-            base, seen = 0, set()
-            for _, _, raw, off in blocks(batch, "text"):
-                values, at = shingle_sets(raw, off, words)
-                size = np.diff(at)
-                a, b = set_keys(values, at)
-                fresh = np.zeros(len(size), bool)
-                for i, key in enumerate(zip(a.tolist(), b.tolist(), strict=True)):
-                    fresh[i] = size[i] > 0 and key not in seen
-                    seen.add(key)
-                band = np.searchsorted(edges, size, side="right") - 1
-                for g in np.unique(np.concatenate([band[fresh], band[fresh] - 1])).tolist():
-                    if g < 0 or not plan[g].most:
-                        continue
-                    pick = np.flatnonzero(fresh & ((band == g) | (band == g + 1)) & (size <= plan[g].top))
-                    if not len(pick):
-                        continue
-                    own = np.concatenate([values[at[i] : at[i + 1]] for i in pick.tolist()])
-                    s, o = signatures(own, size[pick], plan[g], g)
-                    sig.append(s)
-                    owner.append((base + pick[o]).astype(np.int32))
-                head.append(a)
-                base += len(size)
-            if not sig:
-                continue
-            sig, owner, head = (np.concatenate(x) for x in (sig, owner, head))
-            to = (sig % np.uint64(buckets)).astype(np.int32)
-            order = np.lexsort((owner, to))
-            sig = sig.view(np.uint8).reshape(-1, 8)[:, :SIGNATURE_BYTES]
-            edge = np.searchsorted(to[order], np.arange(buckets + 1))
-            rows = []
-            for j in np.flatnonzero(np.diff(edge)).tolist():
-                k = order[edge[j] : edge[j + 1]]
-                used, count = np.unique(owner[k], return_counts=True)
-                rows.append((j, sig[k].tobytes(), count.astype(np.uint32).tobytes(), head[used].tobytes()))
-            for x in range(0, len(rows), 64):
-                part = list(zip(*rows[x : x + 64], strict=True))
-                yield pa.RecordBatch.from_arrays([pa.array(part[0], pa.int32()), *(pa.array(c, pa.binary()) for c in part[1:])], names=blob.names)
+        return signature_rows(batches, plan, words, buckets)
 
     out = T.StructType([T.StructField("run", T.LongType()), T.StructField("head", T.BinaryType())])
 
@@ -248,9 +262,11 @@ def _runs(docs: DataFrame, text_col: str, plan: list[Band], words: int) -> DataF
         sig[:, :SIGNATURE_BYTES] = short.reshape(-1, SIGNATURE_BYTES)
         sig = sig.view(np.uint64).reshape(-1)
         head, sets = np.unique(head, return_inverse=True)
-        member = np.repeat(sets, count)
+        member = np.repeat(sets.astype(np.int32), count)
+        del short, count, sets
         order = np.lexsort((member, sig))
         sig, member = sig[order], member[order]
+        del order
         keep = np.concatenate([[True], (sig[1:] != sig[:-1]) | (member[1:] != member[:-1])])
         sig, member = sig[keep], member[keep]
         start = np.flatnonzero(np.concatenate([[True], sig[1:] != sig[:-1]]))
@@ -344,7 +360,7 @@ def _close_pairs(n: np.ndarray, part: np.ndarray, label: np.ndarray, maps: list[
             if not len(long):
                 continue
             right = _folded(np.stack([maps[j] for j in long.tolist()]), w)
-            step = max(1, (4 << 20) // (len(long) * w))
+            step = max(1, (1 << 20) // (len(long) * w))
             for rare in (True, False):
                 left = short[(label[short] != common) == rare]
                 pick = slice(None) if rare else np.flatnonzero(label[long] != common)

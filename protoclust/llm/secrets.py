@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
 
-from .common import buffers, table
+from .common import buffers, sliced, table
 
 # Patterns of the base kinds and of public token formats.
 ASSIGN = re.compile(rb"""(?:password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.IGNORECASE)
@@ -170,7 +170,7 @@ def redact(docs: DataFrame, text_col: str = "text", length_col: str | None = "n_
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         machine = automaton()
-        for batch in batches:
+        for batch in sliced(batches, text_col):
             texts = list(_texts(batch, text_col))
             hit = {i: s for i, t in enumerate(texts) if (s := find(t, machine))}
             if hit:

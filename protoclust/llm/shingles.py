@@ -37,7 +37,7 @@ def word_hashes(raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarra
     start = np.flatnonzero(word & (~before | edge[:-1]))
     after = np.concatenate([word[1:], [False]])
     end = np.flatnonzero(word & (~after | edge[1:])) + 1
-    up, down = _powers(1 << max(20, int(n - 1).bit_length()))
+    up, down = _powers(1 << max(18, int(n - 1).bit_length()))
     run = np.zeros(n + 1, np.uint64)
     np.cumsum((text.astype(np.uint64) + np.uint64(1)) * up[:n], out=run[1:])
     h = mix64((run[end] - run[start]) * down[start] + (end - start).astype(np.uint64))

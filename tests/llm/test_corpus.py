@@ -7,16 +7,18 @@ import math
 import random
 import re
 import textwrap
+import tracemalloc
 import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from conftest import SMALL, TINY, duck, same
 from pyspark.sql import Row
 from pyspark.sql import functions as F
 
-from protoclust.llm import collection_bwt, components, decontaminate, language, licenses, media, mixing, ngram_join, quality, registry, secrets, suffix_dedup, url_filter
+from protoclust.llm import collection_bwt, common, components, decontaminate, language, licenses, media, mixing, ngram_join, quality, registry, secrets, suffix_dedup, url_filter
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, size long, grp string, key int"
 
@@ -368,6 +370,40 @@ def test_near_copies_beside_the_pivot(spark, monkeypatch, group_rows):
     assert got == want and 2 < len({c for _, c in want.values()}) < len(rows)
 
 
+def test_signatures_of_a_large_batch_are_handed_over(monkeypatch):
+    """What a task holds of a batch's signatures doesn't grow with the batch; no signature gets lost by that."""
+    monkeypatch.setattr(ngram_join, "HELD_SIGNATURES", 1 << 15, raising=False)
+    rnd = random.Random(13)
+    batch = pa.RecordBatch.from_arrays([pa.array([" ".join(f"w{rnd.randint(0, 10**6)}" for _ in range(300)) for _ in range(4000)])], names=["text"])
+    plan = ngram_join.plan_bands(dict.fromkeys(range(40), 4000), 300)
+
+    def run(rows, step):
+        """(signatures, heads) by bucket and the most bytes held, of the first rows in batches of ``step``."""
+        made = Counter()
+        tracemalloc.start()
+        for part in ngram_join.signature_rows((batch.slice(k, step) for k in range(0, rows, step)), plan, 4, 12):
+            for bucket, sig, count, head in zip(*(c.to_pylist() for c in part.columns), strict=True):
+                count = np.frombuffer(count, np.uint32)
+                assert len(sig) == ngram_join.SIGNATURE_BYTES * count.sum() and len(head) == 8 * len(count)
+                made[bucket] += int(count.sum())
+        most = tracemalloc.get_traced_memory()[1]
+        tracemalloc.stop()
+        return made, most
+
+    run(500, 500)
+    (_, few), (made, many) = run(1000, 1000), run(4000, 4000)
+    assert sum(made.values()) > 8 * ngram_join.HELD_SIGNATURES
+    assert made == run(4000, 100)[0]
+    assert many < 1.3 * few, (few, many)
+
+
+def test_sliced_batches_keep_all_rows():
+    texts = ["a" * 50, None, "", "b" * 500, "c", None, "d" * 99, ""]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(8)), pa.array(texts)], names=["id", "text"]).slice(1)
+    parts = list(common.sliced(iter([batch, batch.slice(0, 0)]), "text", 100))
+    assert [r for p in parts for r in p.to_pylist()] == batch.to_pylist() and len(parts) > 2
+
+
 def test_links_through_rows_without_id(spark):
     """A text that only rows of null id hold still links its neighbours."""
     w = [f"w{i}" for i in range(100)]
