@@ -122,3 +122,33 @@ def test_starts_sort_no_more_rows_than_needed():
             tracemalloc.stop()
             assert np.array_equal(got, want[:7][np.arange(7) % len(want[:7])])
             assert len(x) < 200_000 or most < (x.nbytes * 3 if seed else x.nbytes // 10)
+
+
+def test_grid_ranks_few_rows(monkeypatch):
+    """Sums of a grid are those of all rows, also with outliers, masses and equal centres, and few rows are ranked one by one."""
+    rnd = np.random.default_rng(0)
+    x = np.vstack([np.array(fixtures.CENTERS)[rnd.integers(0, 11, 60_000)] + rnd.standard_normal((60_000, 2)) / 2, rnd.standard_normal((50, 2)) * 1e4, np.zeros((3000, 2))])
+    m, w, seen = rnd.integers(1, 4, len(x)).astype(float), x[:11], []
+    grid, ordered = kernel.Grid(x, m), kernel._ordered
+    line = np.array([[i, 0.0] for i in range(11)])
+    for at in (w, w * 1e-3 + 5, w[[0] * 5 + list(range(6))], line, line[:, ::-1], np.vstack([w[:10], w[:1] + 1e-14])):
+        for lam in (10.0, 0.5, 0.1, 0.02):
+            want, got = kernel.partial_sums(x, m, at, lam), grid.partial_sums(at, lam)
+            assert all(np.allclose(a, b, rtol=1e-9, atol=1e-6) for a, b in zip(got, want, strict=True))
+    monkeypatch.setattr(kernel, "_ordered", lambda v, c: seen.append(len(v)) or ordered(v, c))
+    grid.partial_sums(np.array(fixtures.CENTERS), 1.0)
+    assert 0 < sum(seen) < len(x) * 0.7
+
+
+def test_long_schedules_end_when_nothing_moves(monkeypatch):
+    """A codebook that a step of the nearest rows leaves as it is ends the fit, where all its steps would end."""
+    rnd = np.random.default_rng(0)
+    x = np.array(fixtures.CENTERS)[rnd.integers(0, 11, 60_000)] + rnd.standard_normal((60_000, 2)) / 3
+    m, lambdas, steps = np.ones(len(x)), schedule(epochs=120), []
+    want = x[:11]
+    for lam in lambdas:
+        want = kernel.step(*kernel.partial_sums(x, m, want, lam), want)
+    one = kernel.step
+    monkeypatch.setattr(kernel, "step", lambda *a: steps.append(1) or one(*a))
+    assert np.allclose(kernel.batch_ng(x, m, x[:11], lambdas), want, rtol=0, atol=1e-9)
+    assert len(steps) < 90
