@@ -2,6 +2,7 @@
 
 import tracemalloc
 from hashlib import md5
+from threading import Barrier
 
 import numpy as np
 import pytest
@@ -11,7 +12,7 @@ from pyspark.sql import functions as F
 from protoclust.functions.neighborhood import schedule
 from protoclust.operators import batch, kernel
 from protoclust.plans import experiments, parallel
-from protoclust.sources import fixtures
+from protoclust.sources import fixtures, tables
 
 
 def points(spark):
@@ -152,3 +153,32 @@ def test_long_schedules_end_when_nothing_moves(monkeypatch):
     monkeypatch.setattr(kernel, "step", lambda *a: steps.append(1) or one(*a))
     assert np.allclose(kernel.batch_ng(x, m, x[:11], lambdas), want, rtol=0, atol=1e-9)
     assert len(steps) < 90
+
+
+def test_whole_fits_and_rounds_go_side_by_side(spark, monkeypatch):
+    """Steps over all rows don't wait for the rounds of patches nor these for them, and a step's few folders make work for several tasks."""
+    pts, began = points(spark).repartition(8), Barrier(2)
+    each = [experiments.Setting("a", 1, 1, options={"epochs": 2}), experiments.Setting("b", 4, 4, options={"epochs": 2})]
+    want = experiments.fit_many(pts, each, 11)
+    staged, path = experiments.stage(pts, each)
+    files = [f for f in staged.inputFiles() if "stage=7/" in f]
+    tables.remove(spark, path)
+    assert len(files) > 1
+    monkeypatch.setattr(experiments, "WHOLE_ROWS", 0)
+    for name in ("fit_whole", "_in_rounds"):
+        monkeypatch.setattr(experiments, name, lambda *a, f=getattr(experiments, name): began.wait(60) is None or f(*a))
+    got = experiments.fit_many(pts, each, 11)
+    assert [sum(f.masses) for f in got] == [sum(f.masses) for f in want] and np.allclose(got[1].centers, want[1].centers)
+
+
+def test_sums_of_many_values_by_products(monkeypatch):
+    """Hard sums of 56 values take no pass a value, ties go to the first centre, and a second rank too light to be seen isn't ranked."""
+    rnd = np.random.default_rng(0)
+    x, m = rnd.standard_normal((3000, 56)), rnd.integers(1, 4, 3000).astype(float)
+    w = np.vstack([x[:9], x[:1]])
+    own = kernel.sq_distances(x, w[:9]).argmin(axis=1)
+    monkeypatch.setattr(np, "bincount", None)
+    top, low = kernel.stats(x, m, w)
+    assert low[9] == 0 and np.allclose(low[:9], [m[own == j].sum() for j in range(9)]) and np.allclose(top[:9], [(x * m[:, None])[own == j].sum(axis=0) for j in range(9)])
+    monkeypatch.setattr(kernel, "_column_ranks", None)
+    assert np.allclose(kernel.partial_sums(x, m, x[:9], 0.1)[1], low[:9])
